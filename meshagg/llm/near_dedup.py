@@ -117,25 +117,43 @@ def _verifier(shingle: int, percent: int):
 
 
 def _blocks(least: float):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        left, right = pdf[pdf["left"]], pdf[pdf["right"]]
-        out = [[], []]
-        if len(left) and len(right):
-            regs = [np.frombuffer(b"".join(x["regs"]), np.uint16).reshape(-1, BUCKETS) for x in (left, right)]
-            ids, comps, n = ([x[c].to_numpy() for x in (left, right)] for c in ("doc_id", "component", "n_shingles"))
-            for i in range(len(left)):
-                j = np.flatnonzero((comps[1] != comps[0][i]) & (ids[1] > ids[0][i] if pdf["same"].iloc[0] else True))
-                if len(j):
-                    j = j[estimate(np.broadcast_to(regs[0][i], (len(j), BUCKETS)), regs[1][j], n[0][i], n[1][j]) >= least]
-                    out[0] += [ids[0][i]] * len(j)
-                    out[1] += list(ids[1][j])
-        pair = pd.DataFrame({"a": np.array(out[0], np.int64), "b": np.array(out[1], np.int64)})
-        return pd.DataFrame({"a": pair.min(axis=1), "b": pair.max(axis=1)}).drop_duplicates()
+    """Pairs across components in each (band, x, y) tile; rows come sorted by tile."""
+
+    def tile(pdf: pd.DataFrame) -> tuple[list, list]:
+        out: tuple[list, list] = ([], [])
+        ids, comp, n, (left, right) = pdf["doc_id"].to_numpy(), pdf["component"].to_numpy(), pdf["n_shingles"].to_numpy(), (np.flatnonzero(pdf[c].to_numpy()) for c in ("left", "right"))
+        regs = np.frombuffer(b"".join(pdf["regs"]), np.uint16).reshape(-1, BUCKETS)
+        same = pdf["x"].iloc[0] == pdf["y"].iloc[0]
+        for i in left:
+            j = right[(comp[right] != comp[i]) & ((ids[right] > ids[i]) | (not same))]
+            if len(j):
+                j = j[estimate(regs[i][None, :], regs[j], n[i], n[j]) >= least]
+                out[0].extend(np.minimum(ids[i], ids[j]))
+                out[1].extend(np.maximum(ids[i], ids[j]))
+        return out
+
+    def run(batches):
+        rest = None
+        for pdf in batches:
+            pdf = pdf if rest is None else pd.concat([rest, pdf], ignore_index=True)
+            if not len(pdf):
+                continue
+            key = pdf[["band", "x", "y"]].to_numpy()
+            cut = np.flatnonzero((key[1:] != key[:-1]).any(1)) + 1
+            rest = pdf.iloc[cut[-1] if len(cut) else 0 :]
+            pairs: tuple[list, list] = ([], [])
+            for lo, hi in zip([0, *cut[:-1]], cut, strict=False):
+                for have, new in zip(pairs, tile(pdf.iloc[lo:hi]), strict=True):
+                    have += new
+            yield pd.DataFrame({"a": np.array(pairs[0], np.int64), "b": np.array(pairs[1], np.int64)}).drop_duplicates()
+        if rest is not None:
+            a, b = tile(rest)
+            yield pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)}).drop_duplicates()
 
     return run
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 256) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 64) -> DataFrame:
     """``docs(doc_id, text, ...)`` -> ``(doc_id, n_shingles, component_id, kept, n_links)`` for every row.
 
     Words are split at ASCII white space and A-Z is lower-cased; a document's set holds its distinct word shingles, or
@@ -177,14 +195,16 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     found = connected_components(links)
 
     # Bands that hold members of more than one component: compare across components, in blocks of bounded size.
-    of = busy.join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    mixed = of.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("band")
+    # A band of two was settled above; of bands with the same members one is enough.
+    of = busy.where("size > 2").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    mixed = of.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"), F.sum(F.xxhash64("doc_id").cast("decimal(20,0)")).alias("who")).where("lo <> hi")
+    mixed = mixed.groupBy("n", "who").agg(F.min("band").alias("band")).select("band")
     open_ = materialise(of.join(mixed, "band").select("band", "doc_id", "component", "size"), "open")
-    dealt = open_.withColumn("n", F.greatest(F.lit(1), F.ceil(F.col("size") / block)).cast("int")).withColumn("i", F.pmod(F.xxhash64("doc_id", "band"), F.col("n")).cast("int"))
+    # Tiles of a band grow with the root of its size, so that both their number and their size stay moderate.
+    dealt = open_.withColumn("n", F.ceil(F.col("size") / F.greatest(F.lit(block), 2 * F.sqrt("size"))).cast("int")).withColumn("i", F.pmod(F.xxhash64("doc_id", "band"), F.col("n")).cast("int"))
     tiles = dealt.select("band", "doc_id", "component", "i", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("j"))
-    tiles = tiles.select("band", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "doc_id", "component", (F.col("i") <= F.col("j")).alias("left"), (F.col("i") >= F.col("j")).alias("right"), (F.col("i") == F.col("j")).alias("same"))
-    tiles = tiles.withColumn("same", F.col("x") == F.col("y"))
-    more = tiles.join(regs, "doc_id").groupBy("band", "x", "y").applyInPandas(_blocks(least), "a long, b long").distinct()
+    tiles = tiles.select("band", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "doc_id", "component", (F.col("i") <= F.col("j")).alias("left"), (F.col("i") >= F.col("j")).alias("right"))
+    more = tiles.join(regs, "doc_id").repartition("band", "x", "y").sortWithinPartitions("band", "x", "y").mapInPandas(_blocks(least), "a long, b long").distinct()
     more = materialise(more.join(star, ["a", "b"], "left_anti"), "stars")
     extra = materialise(confirmed(more), "links")
     links = links.union(extra)
