@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from meshagg.llm import exact_dedup, secrets, warc
+from meshagg.llm import exact_dedup, mixing, secrets, warc
 from meshagg.llm.exact_dedup import op8_exact_duplicates
+from meshagg.llm.mixing import op4_mixed_sources
 from meshagg.llm.near_dedup import op1_near_duplicates
 from meshagg.llm.secrets import op3_secret_spans
 from meshagg.llm.warc import op10_web_archive
 
-QUERIES = {f.__name__: f for f in (op1_near_duplicates, op3_secret_spans, op8_exact_duplicates, op10_web_archive)}
-SQL = {"op3_secret_spans": secrets.SQL, "op8_exact_duplicates": exact_dedup.SQL, "op10_web_archive": warc.SQL}
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op3_secret_spans, op4_mixed_sources, op8_exact_duplicates, op10_web_archive)}
+SQL = {"op3_secret_spans": secrets.SQL, "op4_mixed_sources": mixing.SQL, "op8_exact_duplicates": exact_dedup.SQL, "op10_web_archive": warc.SQL}

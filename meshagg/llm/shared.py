@@ -43,6 +43,15 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+PRIME = 2**31 - 1
+SPREAD = 1_103_515_245
+
+
+def spread(key: Column, buckets: int) -> Column:
+    """A bucket for a whole number by plain arithmetic, which any SQL engine can repeat."""
+    return F.pmod(F.pmod(F.pmod(key, F.lit(PRIME)) * F.lit(SPREAD), F.lit(PRIME)), F.lit(buckets)).cast("int")
+
+
 def running_offset(df: DataFrame, order: str, size: str, out: str, group: list[str] | None = None, rows_a_bucket: int = 2048) -> DataFrame:
     """Add ``out``: the sum of ``size`` over the rows before this one, within ``group``; the order is a hash bucket of ``order``, then ``order``.
 
@@ -53,7 +62,7 @@ def running_offset(df: DataFrame, order: str, size: str, out: str, group: list[s
     group = group or []
     rows = df.count()
     buckets = max(1, min(65536, -(-rows // rows_a_bucket)))
-    dealt = df.withColumn("_bucket", F.pmod(F.xxhash64(order), F.lit(buckets)).cast("int"))
+    dealt = df.withColumn("_bucket", spread(F.col(order), buckets))
     sums = dealt.groupBy(*group, "_bucket").agg(F.sum(size).alias("_sum"))
     before = Window.partitionBy(*group).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     sums = sums.select(*[F.col(g).alias(f"_g{i}") for i, g in enumerate(group)], F.col("_bucket").alias("_b"), F.coalesce(F.sum("_sum").over(before), F.lit(0)).alias("_base"))
