@@ -116,20 +116,34 @@ def _verifier(shingle: int, percent: int):
     return run
 
 
-def _blocks(least: float):
-    """Pairs across components in each (band, x, y) tile; rows come sorted by tile."""
+def _tiles(shingle: int, percent: int, least: float):
+    """Verified links across components in each (band, x, y) tile, no more than join its members together; rows come sorted by tile."""
 
     def tile(pdf: pd.DataFrame) -> tuple[list, list]:
         out: tuple[list, list] = ([], [])
-        ids, comp, n, (left, right) = pdf["doc_id"].to_numpy(), pdf["component"].to_numpy(), pdf["n_shingles"].to_numpy(), (np.flatnonzero(pdf[c].to_numpy()) for c in ("left", "right"))
+        ids, n, (left, right) = pdf["doc_id"].to_numpy(), pdf["n_shingles"].to_numpy(), (np.flatnonzero(pdf[c].to_numpy()) for c in ("left", "right"))
+        comp = np.unique(pdf["component"].to_numpy(), return_inverse=True)[1]
         regs = np.frombuffer(b"".join(pdf["regs"]), np.uint16).reshape(-1, BUCKETS)
-        same = pdf["x"].iloc[0] == pdf["y"].iloc[0]
+        exact = None
         for i in left:
-            j = right[(comp[right] != comp[i]) & ((ids[right] > ids[i]) | (not same))]
-            if len(j):
-                j = j[estimate(regs[i][None, :], regs[j], n[i], n[j]) >= least]
-                out[0].extend(np.minimum(ids[i], ids[j]))
-                out[1].extend(np.maximum(ids[i], ids[j]))
+            j = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
+            j = j[estimate(regs[i][None, :], regs[j], n[i], n[j]) >= least] if len(j) else j
+            if not len(j):
+                continue
+            if exact is None:
+                parts = [(h, np.diff(bounds)) for _, _, h, bounds in shingle_sets(pa.array(pdf["text"], pa.string()), shingle)]
+                local = np.unique(np.concatenate([x[0] for x in parts]), return_inverse=True)[1]
+                exact = local, np.concatenate([[0], np.cumsum(np.concatenate([x[1] for x in parts]))]), np.zeros(local.max() + 1, np.int64)
+            local, at, mark = exact
+            own = local[at[i] : at[i + 1]]
+            mark[own] = 1
+            common = np.array([mark[local[at[k] : at[k + 1]]].sum() for k in j])
+            mark[own] = 0
+            for k in j[100 * common >= percent * (n[i] + n[j] - common)]:
+                if comp[k] != comp[i]:
+                    comp[comp == comp[k]] = comp[i]
+                    out[0].append(min(ids[i], ids[k]))
+                    out[1].append(max(ids[i], ids[k]))
         return out
 
     def run(batches):
@@ -153,7 +167,7 @@ def _blocks(least: float):
     return run
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 64) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 256) -> DataFrame:
     """``docs(doc_id, text, ...)`` -> ``(doc_id, n_shingles, component_id, kept, n_links)`` for every row.
 
     Words are split at ASCII white space and A-Z is lower-cased; a document's set holds its distinct word shingles, or
@@ -164,7 +178,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     are ignored. An empty table gives no rows. Four of 128 registers make a band: a pair at 0.85 shares a filled band with
     probability 1 - 5e-11 (0.8: 1 - 5e-8).
     """
-    least = percent / 100 - 0.2
+    least = percent / 100 - 0.15  # more than four standard deviations of 128 registers
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sketch = materialise(docs.mapInArrow(_sketcher(shingle), "doc_id long, n_shingles long, print_a long, print_b long, regs binary, bands array<long>"), "sketches")
     same = ["n_shingles", "print_a", "print_b"]
@@ -200,13 +214,12 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     mixed = of.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"), F.sum(F.xxhash64("doc_id").cast("decimal(20,0)")).alias("who")).where("lo <> hi")
     mixed = mixed.groupBy("n", "who").agg(F.min("band").alias("band")).select("band")
     open_ = materialise(of.join(mixed, "band").select("band", "doc_id", "component", "size"), "open")
-    # Tiles of a band grow with the root of its size, so that both their number and their size stay moderate.
+    # Tiles of a band grow with the root of its size, so that both their number and their size stay moderate. A tile sends on verified links only, as many as join its members.
     dealt = open_.withColumn("n", F.ceil(F.col("size") / F.greatest(F.lit(block), 2 * F.sqrt("size"))).cast("int")).withColumn("i", F.pmod(F.xxhash64("doc_id", "band"), F.col("n")).cast("int"))
     tiles = dealt.select("band", "doc_id", "component", "i", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("j"))
     tiles = tiles.select("band", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "doc_id", "component", (F.col("i") <= F.col("j")).alias("left"), (F.col("i") >= F.col("j")).alias("right"))
-    more = tiles.join(regs, "doc_id").repartition("band", "x", "y").sortWithinPartitions("band", "x", "y").mapInPandas(_blocks(least), "a long, b long").distinct()
-    more = materialise(more.join(star, ["a", "b"], "left_anti"), "stars")
-    extra = materialise(confirmed(more), "links")
+    rows = tiles.join(regs, "doc_id").join(texts, "doc_id")
+    extra = materialise(rows.repartition("band", "x", "y").sortWithinPartitions("band", "x", "y").mapInPandas(_tiles(shingle, percent, least), "a long, b long").distinct(), "links")
     links = links.union(extra)
     if not extra.isEmpty():
         found = connected_components(links)
