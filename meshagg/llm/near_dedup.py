@@ -53,6 +53,7 @@ def band_keys(regs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Keys of the bands with any register filled: (row, key)."""
     words = np.ascontiguousarray(regs).view(np.uint64).reshape(len(regs), BUCKETS // ROWS_A_BAND)
     keys = mix(words ^ mix(np.arange(1, words.shape[1] + 1, dtype=np.uint64))[None, :])
+    keys = keys & ~np.uint64(31) | np.arange(words.shape[1], dtype=np.uint64)  # the last bits number the band
     row, band = np.nonzero(words)
     return row, keys[row, band].view(np.int64)
 
@@ -167,7 +168,7 @@ def _tiles(shingle: int, percent: int, least: float):
     return run
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 256) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 1024) -> DataFrame:
     """``docs(doc_id, text, ...)`` -> ``(doc_id, n_shingles, component_id, kept, n_links)`` for every row.
 
     Words are split at ASCII white space and A-Z is lower-cased; a document's set holds its distinct word shingles, or
@@ -209,8 +210,10 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     found = connected_components(links)
 
     # Bands that hold members of more than one component: compare across components, in blocks of bounded size.
-    # A band of two was settled above; of bands with the same members one is enough.
-    of = busy.where("size > 2").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    # A band of two was settled above; of bands with the same members one is enough. Sets of 64 and more fill nearly all
+    # registers, and half the bands serve for what is left of them: a pair at 0.85 shares one with probability 1 - 7e-6.
+    short = regs.select("doc_id", (F.col("n_shingles") < 64).alias("short"))
+    of = busy.where("size > 2").join(short, "doc_id", "left").where("band & 1 = 0 or short").drop("short").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     mixed = of.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"), F.sum(F.xxhash64("doc_id").cast("decimal(20,0)")).alias("who")).where("lo <> hi")
     mixed = mixed.groupBy("n", "who").agg(F.min("band").alias("band")).select("band")
     open_ = materialise(of.join(mixed, "band").select("band", "doc_id", "component", "size"), "open")
