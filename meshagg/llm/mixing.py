@@ -32,7 +32,7 @@ def source_targets(sized: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: in
     """``(source, nth, source_size, target)``; a row a source.
 
     Targets share all sizes by weight, stop at ``cap`` times the source, and what is left over is shared again. With
-    sources in the order of cap * size / weight, the share per weight is settled at the first source that stays below its cap.
+    sources in the order of cap * size / weight, the share per weight, were all before a source full, is largest where it is true.
     """
     own = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
     every = Window.orderBy(F.col("source").asc_nulls_last())
@@ -44,7 +44,7 @@ def source_targets(sized: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: in
     own = own.withColumn("open", F.sum("weight").over(line.rowsBetween(0, Window.unboundedFollowing)))
     own = own.withColumn("total", F.sum("source_size").over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
     own = own.withColumn("level", (F.col("total") - F.col("full")) / F.col("open"))
-    own = own.withColumn("share", F.min(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
+    own = own.withColumn("share", F.max("level").over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
     return own.select("source", "nth", "source_size", F.least(cap * F.col("source_size").cast("double"), F.col("share") * F.col("weight")).alias("target"))
 
 
@@ -121,7 +121,7 @@ def op4_mixed_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _scramble_sql(a: str, b: str) -> str:
-    mod = lambda x: f"((({x}) % {PRIME} + {PRIME}) % {PRIME})"
+    mod = lambda x: f"((({x})::BIGINT % {PRIME} + {PRIME}) % {PRIME})"
     y = f"(({mod(a)} * {SPREAD} + {mod(b)} * 12345 + 7) % {PRIME})"
     return f"((({y} * {y} + {y}) % {PRIME} * 48271 + 11) % {PRIME})"
 
@@ -138,7 +138,7 @@ WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^
 s0 AS (SELECT source, sum(size)::BIGINT AS source_size, row_number() OVER (ORDER BY encode(source) NULLS LAST) - 1 AS nth FROM d GROUP BY source),
 s1 AS (SELECT *, {weight} AS w, {CAP} * source_size / ({weight}) AS ratio FROM s0),
 s2 AS (SELECT *, (sum(source_size) OVER () - coalesce(sum({CAP} * source_size) OVER (ORDER BY ratio, nth ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / sum(w) OVER (ORDER BY ratio, nth ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level FROM s1),
-s3 AS (SELECT *, least({CAP} * source_size::DOUBLE, min(CASE WHEN level <= ratio THEN level END) OVER () * w) AS target FROM s2),
+s3 AS (SELECT *, least({CAP} * source_size::DOUBLE, max(level) OVER () * w) AS target FROM s2),
 p0 AS (SELECT *, floor(target + 0.5)::BIGINT AS want, (source_size + {BLOCK - 1}) // {BLOCK} AS blocks FROM s3 WHERE source_size > 0 AND target > 0),
 p1 AS (SELECT *, want // source_size AS rounds, want % source_size AS rest FROM p0),
 p2 AS (SELECT *, rounds * blocks + (rest + {BLOCK - 1}) // {BLOCK} AS slots FROM p1),
