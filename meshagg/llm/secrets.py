@@ -158,7 +158,8 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     some = hits.select("doc_id", *[flag[r.kind].alias(f"may_{r.kind}") for r in able])
     if able:
         some = some.where(" or ".join(f"may_{r.kind}" for r in able))
-    rows = docs.join(some, "doc_id", "left").withColumn("text", F.coalesce("text", F.lit("")))
+    rows = docs.join(some.hint("merge"), "doc_id", "left")  # one plan at every size: texts are sorted by id, never broadcast against
+    rows = rows.withColumn("text", F.coalesce("text", F.lit("")))
     none = F.array().cast("array<struct<start:int,nth:int,end:int,kind:string>>")
     for i, r in enumerate(rules):
         spans = _spans(F.col("text"), r, i)
