@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,6 +26,15 @@ def _uuid(page_id: Column) -> Column:
     return F.concat(F.lit("<urn:uuid:"), F.concat_ws("-", *[F.substring(h, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))]), F.lit(">"))
 
 
+def _name(path: str, part: str) -> str:
+    return f"archive_{hashlib.md5(path.encode()).hexdigest()}_{part}"
+
+
+def _parts(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame]:
+    """Headers and payloads of an archive: as bucketed tables where this session wrote it, as files elsewhere."""
+    return tuple(spark.table(_name(path, p)) if spark.catalog.tableExists(_name(path, p)) else spark.read.parquet(f"{path}/{p}") for p in ("headers", "payloads"))
+
+
 def write_archive(pages: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z") -> None:
     """Write ``pages(page_id, url, html)`` as ``path/headers`` (a row per record) and ``path/payloads`` (a row per digest).
 
@@ -50,22 +61,26 @@ def write_archive(pages: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z
         line("Content-Length", (F.octet_length("http") + F.when(F.col("revisit"), F.lit(0)).otherwise(F.col("bytes"))).cast("string")),
         F.lit(CRLF),
     )
-    role.withColumn("http", http).select("page_id", "digest", "revisit", "first_id", F.concat(head, "http").cast("binary").alias("header")).write.parquet(f"{path}/headers")
-    src.select("page_id", "digest", "payload").join(first.select(F.col("first_id").alias("page_id")), "page_id", "left_semi").select("digest", "payload").write.parquet(f"{path}/payloads")
+    buckets = int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    headers = role.withColumn("http", http).select("first_id", "page_id", "digest", "revisit", F.concat(head, "http").cast("binary").alias("header"))
+    payloads = src.join(first.select("first_id"), F.col("page_id") == F.col("first_id"), "left_semi").select(F.col("page_id").alias("first_id"), "digest", "payload")
+    for part, rows in (("headers", headers), ("payloads", payloads)):
+        # Bucketed by the response's page, so that records are rebuilt without moving payloads again.
+        rows.write.option("path", f"{path}/{part}").option("compression", "zstd").bucketBy(buckets, "first_id").saveAsTable(_name(path, part))
 
 
 def read_records(spark: SparkSession, path: str) -> DataFrame:
     """``(page_id, record)``: the bytes of every WARC record of an archive, a revisit without payload, as such records are."""
-    headers, payloads = spark.read.parquet(f"{path}/headers"), spark.read.parquet(f"{path}/payloads")
+    headers, payloads = _parts(spark, path)
     end = F.lit(CRLF + CRLF).cast("binary")
-    full = headers.where("not revisit").join(payloads, "digest").select("page_id", F.concat("header", "payload", end).alias("record"))
+    full = headers.where("not revisit").join(payloads.hint("merge"), ["first_id", "digest"]).select("page_id", F.concat("header", "payload", end).alias("record"))
     return full.union(headers.where("revisit").select("page_id", F.concat("header", end).alias("record")))
 
 
 def restore_pages(spark: SparkSession, path: str) -> DataFrame:
     """``(page_id, html)``: every page with its payload, revisits through the digest; hot digests are split by the skew join."""
-    headers, payloads = spark.read.parquet(f"{path}/headers"), spark.read.parquet(f"{path}/payloads")
-    return headers.select("page_id", "digest").join(payloads, "digest").select("page_id", F.decode("payload", "UTF-8").alias("html"))
+    headers, payloads = _parts(spark, path)
+    return headers.select("page_id", "digest").join(payloads.select("digest", "payload"), "digest").select("page_id", F.decode("payload", "UTF-8").alias("html"))
 
 
 def parse_records(records: DataFrame) -> DataFrame:
