@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-SQL: dict[str, str] = {}
+from meshagg.queries import relational  # noqa: F401
+from meshagg.registry import QUERIES, SQL
+
+__all__ = ["QUERIES", "SQL"]
