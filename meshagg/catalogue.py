@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meshagg.queries import relational  # noqa: F401
+from meshagg.queries import network, relational  # noqa: F401
 from meshagg.registry import QUERIES, SQL
 
 __all__ = ["QUERIES", "SQL"]

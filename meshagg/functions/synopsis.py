@@ -117,6 +117,6 @@ def fm_count_sql(*key: str) -> list[str]:
 
 
 def fm_estimate_sql() -> str:
-    ones = lambda x: f"bit_count({x} & ~({x} + 1))"
+    ones = lambda x: f"bit_count({x} & ~({x} + 1))::INT"
     runs = [ones(x) for c in COLUMNS for x in (f"({c} & 4294967295)", f"(({c} >> 32) & 4294967295)")]
     return f"pow(2.0, ({' + '.join(runs)}) / {float(MAPS)}) / {PHI}"
