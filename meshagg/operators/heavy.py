@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meshagg.functions import synopsis
@@ -254,8 +254,7 @@ def quantile_heavy(local: DataFrame, net, eps: float) -> tuple[DataFrame, DataFr
     h = net.heights.agg(F.max("height")).first()[0]
     b = math.ceil(2 * h / eps)
     root, n, load = quantile_tree(local.select("node", F.col("item").cast("double").alias("value"), "cnt"), net.tree, net.heights, [b] * h)
-    line = Window.orderBy("value")
-    est = root.withColumn("before", F.coalesce(F.lag("rmax").over(line), F.lit(0.0))).select(F.col("value").cast("long").alias("item"), (F.col("rmin") - F.col("before")).alias("est"))
+    est = root.select(F.col("value").cast("long").alias("item"), ((F.col("rmin") + F.col("rmax") - F.col("bmin") - F.col("bmax")) / 2).alias("est"))
     return est.where("est > 0"), n, load
 
 
