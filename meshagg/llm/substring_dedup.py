@@ -10,6 +10,7 @@ range), each value once a chunk, so that a passage shared by a third of all docu
 from __future__ import annotations
 
 import hashlib
+import math
 import uuid
 
 import ahocorasick
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 from meshagg.llm.shared import materialise, table
 from meshagg.llm.tokens import Words, grams
 
-CHUNK, RANGE = 4 << 20, 8 << 20
+CHUNK, RANGE, DIGIT = 4 << 20, 8 << 20, 32
 _BLOCK = pa.schema([("part", pa.int32()), ("chunk", pa.int64()), ("kind", pa.int32()), ("hashes", pa.binary()), ("extra", pa.binary())])
 _BLOCK_DDL = "part int, chunk long, kind int, hashes binary, extra binary"
 _OUT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string())])
@@ -81,24 +82,27 @@ class Chunk:
     def located(self, recurring: np.ndarray) -> np.ndarray:
         """Places of the words where an occurrence of a recurring phrase starts, by the automaton of this shard.
 
-        Words are numbered within the shard and a number is one character, so phrases and texts become short strings
-        and matches are exact in words.
+        Words are numbered within the shard and written with few digits of a small alphabet, since a node of the automaton
+        searches its branches one by one; matches are exact in words.
         """
         own = np.unique(self.anchor)
         hit = own[np.isin(self.phrases[own], recurring)]
         if not len(hit):
             return hit
         hit = hit[np.unique(self.phrases[hit], return_index=True)[1]]
-        number = np.unique(self.words.hash, return_inverse=True)[1].astype(np.uint32) + 1
-        if len(number) and number.max() > 0x10F000:
-            raise ValueError("a shard holds more different words than there are characters")
-        number = np.where(number >= 0xD800, number + 0x800, number)  # surrogates are no characters
-        text = number.astype("<u4").tobytes().decode("utf-32-le")
+        number = np.unique(self.words.hash, return_inverse=True)[1]
+        digits = max(1, math.ceil(math.log(max(2, int(number.max()) + 1), DIGIT)))
+        letters = np.empty((len(number), digits), np.uint8)
+        for k in range(digits):  # each place of the number has letters of its own, so that matches start at words
+            letters[:, k] = number % DIGIT + DIGIT * (k + 1)
+            number = number // DIGIT
+        text = letters.tobytes().decode("latin-1")
         machine = ahocorasick.Automaton(ahocorasick.STORE_LENGTH)
         for i in hit.tolist():
-            machine.add_word(text[i : i + self.phrase])
+            machine.add_word(text[i * digits : (i + self.phrase) * digits])
         machine.make_automaton()
-        ends = np.fromiter((end for d in range(len(self.words.first) - 1) for end, _ in machine.iter(text, int(self.words.first[d]), int(self.words.first[d + 1]))), np.int64)
+        bounds = (self.words.first * digits).tolist()
+        ends = np.fromiter((a + end for a, b in zip(bounds[:-1], bounds[1:], strict=True) if a < b for end, _ in machine.iter(text[a:b])), np.int64) // digits
         return ends - self.phrase + 1
 
     def windows(self, recurring: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -198,6 +202,25 @@ def _emit_windows(span: int, parts: int):
     return run
 
 
+def _joined(w: Words, keep: np.ndarray):
+    """The kept words of each text, joined by one space."""
+    texts = len(w.first) - 1
+    doc = np.repeat(np.arange(texts), np.diff(w.first))[keep]
+    start, end = w.start[keep], w.end[keep]
+    last = np.ones(len(doc), bool)
+    last[:-1] = doc[1:] != doc[:-1]
+    data, edge = w.data.copy(), np.zeros(len(w.data) + 2, np.int8)
+    stop = np.where(last, end, end + 1)  # what follows a word is white space unless the text ends
+    data[end[~last]] = 32
+    edge[start] += 1
+    np.add.at(edge, stop, -1)
+    taken = data[np.cumsum(edge)[: len(data)] > 0].tobytes()
+    size = np.bincount(doc, weights=stop - start, minlength=texts).astype(np.int64)
+    ends = np.cumsum(size)
+    for a, b in zip((ends - size).tolist(), ends.tolist(), strict=True):
+        yield taken[a:b]
+
+
 def _finish(span: int):
     def run(texts: pa.Table, found: pa.Table) -> pa.Table:
         if not texts.num_rows:
@@ -215,14 +238,11 @@ def _finish(span: int):
             np.add.at(gone, start[later], 1)
             np.add.at(gone, start[later] + span, -1)
         keep = np.cumsum(gone)[:-1] == 0
-        w = chunk.words
-        n, cut = np.diff(w.first), []
-        for d in range(len(n)):
-            own = np.flatnonzero(keep[w.first[d] : w.first[d + 1]]) + w.first[d]
-            digest = hashlib.sha256(b" ".join([w.word(i) for i in own.tolist()]))
-            cut.append((len(own), digest.hexdigest()))
-        left = np.array([c[0] for c in cut], np.int64)
-        return pa.table([pa.array(ids), pa.array(n.astype(np.int64)), pa.array(n - left), pa.array([c[1] for c in cut], pa.string())], schema=_OUT)
+        n = np.diff(chunk.words.first)
+        kept = _joined(chunk.words, keep)
+        left = np.bincount(chunk.doc[keep], minlength=len(n)).astype(np.int64)
+        digests = [hashlib.sha256(text).hexdigest() for text in kept]
+        return pa.table([pa.array(ids), pa.array(n.astype(np.int64)), pa.array(n - left), pa.array(digests, pa.string())], schema=_OUT)
 
     return run
 
