@@ -47,4 +47,4 @@ def heard(loss: str, epochs: int, attempts: int = 1) -> str:
 alive AS (SELECT range::BIGINT AS epoch, 0::BIGINT AS node FROM range({epochs}) UNION SELECT d.epoch, d.src FROM alive a JOIN delivered d ON d.epoch = a.epoch AND d.dst = a.node)"""
 
 
-READINGS = "(SELECT epoch(ts)::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node, count(*) AS cnt, sum(round(value)::BIGINT)::BIGINT AS total, min(round(value)::BIGINT) AS lo, max(round(value)::BIGINT) AS hi FROM events GROUP BY 1, 2)"
+READINGS = "(SELECT floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node, count(*) AS cnt, sum(round(value)::BIGINT)::BIGINT AS total, min(round(value)::BIGINT) AS lo, max(round(value)::BIGINT) AS hi FROM events GROUP BY 1, 2)"

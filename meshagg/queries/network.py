@@ -282,13 +282,13 @@ for _scheme in ("tree", "multipath", "hybrid"):
         w = Window.partitionBy("epoch").orderBy(draw("bk", F.col("event_id")), "event_id")
         return rows.withColumn("rn", F.row_number().over(w)).where("rn <= 10").select("epoch", "event_id")
 
-    query(f"agg_sample_{_scheme}", _base + f" SELECT a.epoch, e.event_id FROM alive a JOIN (SELECT event_id, epoch(ts)::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node QUALIFY row_number() OVER (PARTITION BY a.epoch ORDER BY {draw_sql(repr('bk'), 'e.event_id')}, e.event_id) <= 10")(_sample)
+    query(f"agg_sample_{_scheme}", _base + f" SELECT a.epoch, e.event_id FROM alive a JOIN (SELECT event_id, floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node QUALIFY row_number() OVER (PARTITION BY a.epoch ORDER BY {draw_sql(repr('bk'), 'e.event_id')}, e.event_id) <= 10")(_sample)
 
     def _distinct(spark, d, scheme=_scheme):
         e = table(spark, d, "events").select("user_id", (F.floor(F.unix_timestamp("ts") / 21600) - 78888).alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
         return e.join(contributors(spark, networks.lab54(spark, d), scheme), ["epoch", "node"]).groupBy("epoch").agg(F.countDistinct("user_id").alias("users"))
 
-    query(f"agg_distinct_{_scheme}", _base + " SELECT a.epoch, count(DISTINCT e.user_id) AS users FROM alive a JOIN (SELECT user_id, epoch(ts)::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node GROUP BY a.epoch")(_distinct)
+    query(f"agg_distinct_{_scheme}", _base + " SELECT a.epoch, count(DISTINCT e.user_id) AS users FROM alive a JOIN (SELECT user_id, floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node GROUP BY a.epoch")(_distinct)
 
 
 @query("agg_sum_retransmit", network("lab54") + edges("tree") + heard(str(LOSS), EPOCHS, 3) + f" SELECT a.epoch, sum(r.total)::BIGINT AS held FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")

@@ -194,7 +194,7 @@ def fn_bits(spark, d):
     return table(spark, d, "events").select("event_id", F.bit_count(e).cast("long").alias("ones"), e.bitwiseAND(255).alias("low"), e.bitwiseOR(1).alias("odd"), F.shiftleft(e, 3).alias("shifted"))
 
 
-@query("fn_date", "SELECT event_id, epoch(date_trunc('hour', ts))::BIGINT AS hour, epoch(ts)::BIGINT // 21600 AS epoch, dayofweek(ts)::BIGINT + 1 AS dow FROM events")
+@query("fn_date", "SELECT event_id, epoch(date_trunc('hour', ts))::BIGINT AS hour, floor(epoch(ts))::BIGINT // 21600 AS epoch, dayofweek(ts)::BIGINT + 1 AS dow FROM events")
 def fn_date(spark, d):
     return table(spark, d, "events").select("event_id", F.unix_timestamp(F.date_trunc("hour", "ts")).alias("hour"), F.floor(F.unix_timestamp("ts") / 21600).alias("epoch"), F.dayofweek("ts").cast("long").alias("dow"))
 

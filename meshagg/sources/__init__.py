@@ -1 +1 @@
-"""Part of meshagg: sources."""
+"""Readers with explicit schemas, sinks, and a simulated sensor source."""

@@ -1 +1 @@
-"""Part of meshagg: streaming."""
+"""Continuous aggregation with Structured Streaming."""
