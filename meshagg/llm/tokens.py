@@ -91,7 +91,7 @@ def grams(hashes: np.ndarray, k: int) -> np.ndarray:
     n = len(hashes)
     out = np.zeros(n, np.uint64)
     with np.errstate(over="ignore"):
-        for j in range(k):
+        for j in range(min(k, n)):
             out[: n - j] = out[: n - j] * np.uint64(0xD6E8FEB86659FD93) + hashes[j:]
         return mix(out + np.uint64(k))
 
