@@ -25,7 +25,7 @@ def permuted(index: Column, size: Column, key: Column) -> Column:
         swap = F.shiftright(_scramble(F.greatest(x, mirror) * 2 + 1, key * 31 + r), 15).bitwiseAND(1) == 1
         return F.when(swap, mirror).otherwise(x)
 
-    return F.aggregate(F.sequence(F.lit(1).cast("long"), F.lit(ROUNDS).cast("long")), index.cast("long"), turn)
+    return F.coalesce(F.aggregate(F.sequence(F.lit(1).cast("long"), F.lit(ROUNDS).cast("long")), index.cast("long"), turn), F.lit(0).cast("long"))  # never null, so that a join on it needs no filter that computes it twice
 
 
 def source_targets(sized: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) -> DataFrame:
@@ -56,6 +56,7 @@ def draw_slots(targets: DataFrame, block: int = BLOCK, shard: int = SHARD) -> Da
     sources in a shard are a multinomial draw given the totals.
     """
     size = F.col("source_size")
+    parts = int(targets.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a number, for a few narrow rows that become many would be coalesced into one task
     plan = targets.where("source_size > 0 and target > 0").withColumn("want", F.floor(F.col("target") + 0.5).cast("long"))
     plan = plan.withColumn("blocks", F.ceil(size / block).cast("long")).withColumn("rounds", F.floor(F.col("want") / size).cast("long"))
     plan = plan.withColumn("rest", F.col("want") - F.col("rounds") * size)
@@ -63,7 +64,7 @@ def draw_slots(targets: DataFrame, block: int = BLOCK, shard: int = SHARD) -> Da
     line = Window.orderBy("nth")
     plan = plan.withColumn("base", F.coalesce(F.sum("slots").over(line.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     plan = plan.withColumn("all", F.sum("slots").over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
-    runs = plan.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("slots") - 1) / shard)))).repartition("nth", "run")
+    runs = plan.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("slots") - 1) / shard)))).repartition(parts, "nth", "run")
     one = runs.withColumn("slot", F.explode(F.sequence(F.col("run") * shard, F.least((F.col("run") + 1) * shard, F.col("slots")) - 1)))
     one = one.withColumn("epoch", F.floor(F.col("slot") / F.col("blocks")).cast("long"))
     one = one.withColumn("at", permuted(F.col("slot") % F.col("blocks"), F.col("blocks"), F.col("nth") * 8 + F.col("epoch")))
