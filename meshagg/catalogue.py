@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meshagg.queries import experiments, items, network, relational, streams  # noqa: F401
+from meshagg.queries import experiments, extras, items, network, relational, streams  # noqa: F401
 from meshagg.registry import QUERIES, SQL
 
 __all__ = ["QUERIES", "SQL"]
