@@ -267,11 +267,11 @@ for _scheme in ("tree", "multipath", "hybrid"):
 
     query(f"agg_sum_{_scheme}", _base + f" SELECT a.epoch, sum(r.total)::BIGINT AS held, coalesce(sum(r.total) FILTER (NOT {_flag}), 0)::BIGINT AS exact FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")(_sum)
 
-    for _agg, _expr, _sql in (("avg", F.round(F.sum("total") / F.sum("cnt"), 6), "round(sum(r.total) / sum(r.cnt), 6)"), ("min", F.min("lo"), "min(r.lo)"), ("max", F.max("hi"), "max(r.hi)")):
+    for _agg, _expr, _sql in (("avg", "round(sum(total) / sum(cnt), 6)", "round(sum(r.total) / sum(r.cnt), 6)"), ("min", "min(lo)", "min(r.lo)"), ("max", "max(hi)", "max(r.hi)")):
 
         def _one(spark, d, scheme=_scheme, expr=_expr):
             rows = contributors(spark, networks.lab54(spark, d), scheme).join(readings(spark, d), ["epoch", "node"])
-            return rows.groupBy("epoch").agg(expr.alias("answer"))
+            return rows.groupBy("epoch").agg(F.expr(expr).alias("answer"))
 
         query(f"agg_{_agg}_{_scheme}", _base + f" SELECT a.epoch, {_sql} AS answer FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")(_one)
 
