@@ -70,11 +70,21 @@ class Seeds:
 
     def __init__(self, ids: list[int], items: list[np.ndarray], least: int):
         self.ids, self.items, self.least = ids, items, least
-        found = [(int(g), n) for n, w in enumerate(items) if len(w) for g in set(grams(w, min(least, len(w)))[: max(1, len(w) - least + 1)].tolist())]
+        self.windows = [grams(w, min(least, len(w)))[: max(1, len(w) - least + 1)] if len(w) else np.zeros(0, np.uint64) for w in items]
+        found = [(int(g), n) for n, w in enumerate(self.windows) for g in set(w.tolist())]
         found.sort()
         self.gram, self.item = np.array([f[0] for f in found], np.uint64), np.array([f[1] for f in found], np.int64)
         self.sizes = sorted({min(least, len(w)) for w in items if len(w)})
 
+    def reach(self, n: int, held: np.ndarray) -> int:
+        """Words of item ``n``, repeats counted, inside a window whose fingerprint is ``held``; tiles cover no more."""
+        words = len(self.items[n])
+        at = np.flatnonzero(np.isin(self.windows[n], held))
+        edge = np.zeros(words + 1, np.int64)
+        np.add.at(edge, at, 1)
+        np.add.at(edge, at + min(self.least, words), -1)
+        return int((np.cumsum(edge)[:-1] > 0).sum())
+
 
 def item_words(texts: list[str | None]) -> list[np.ndarray]:
     out: list[np.ndarray] = []
@@ -103,8 +113,9 @@ def _scan(seeds: Seeds, coverage: float):
                     continue
                 doc = np.repeat(np.arange(last - first), np.diff(w.first))
                 pairs: dict[tuple[int, int], list[int]] = {}
+                windows = {}
                 for size in seeds.sizes:
-                    g = grams(w.hash, size)
+                    g = windows[size] = grams(w.hash, size)
                     lo, hi = np.searchsorted(seeds.gram, g, "left"), np.searchsorted(seeds.gram, g, "right")
                     for at in np.flatnonzero(hi > lo):
                         if at + size <= w.first[doc[at] + 1]:
@@ -112,7 +123,7 @@ def _scan(seeds: Seeds, coverage: float):
                                 pairs.setdefault((int(doc[at]), int(n)), []).append(int(at))
                 for (d, n), at in pairs.items():
                     item = seeds.items[n]
-                    if len(set(w.hash[np.unique(np.concatenate([np.arange(a, min(a + seeds.least, w.first[d + 1])) for a in at]))].tolist()) & set(item.tolist())) < coverage * len(set(item.tolist())):
+                    if seeds.reach(n, windows[min(seeds.least, len(item))][at]) < coverage * len(item):
                         continue
                     text = w.hash[w.first[d] : w.first[d + 1]]
                     starts, ends = near(np.array(at) - w.first[d], len(item), text)

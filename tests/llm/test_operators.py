@@ -127,6 +127,20 @@ def test_tiles_take_reordered_passages(spark, docs, nothing):
     assert decontaminate.contaminated(nothing, bench).count() == decontaminate.contaminated(docs, bench.limit(0)).count() == 0
 
 
+def test_items_that_repeat_words_count_them_all(spark):
+    # 20 words, of which the first 16 ('the' five times, 12 distinct) are copied: 16/20 = 0.8, but 12/16 distinct.
+    short = "the a1 a2 the a3 a4 the a5 a6 the a7 a8 the a9 a10 a11".split()
+    # 45 words with 'the' seven times: 37/45 = 0.82, 31/39 distinct.
+    long = [x for i in range(6) for x in ["the", *(f"b{5 * i + k}" for k in range(5))]] + ["the"]
+    items = [[*short, *(f"y{i}" for i in range(4))], [*long, *(f"z{i}" for i in range(8))]]
+    assert [len(x) for x in items] == [20, 45] and [len(set(x)) for x in items] == [16, 39]
+    rows = [(1, " ".join(["o1 o2", *short, "o3"])), (2, " ".join(["o1", *long, "o2"])), (3, " ".join(["o1", *long[:35], "o2"])), (4, " ".join([*short[:15], "o1"]))]
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
+    for limit in (10**6, 0):
+        got = decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), bench, broadcast_words=limit).collect()
+        assert {(r.doc_id, r.item_id, r.n_words, r.n_covered) for r in got} == {(1, 0, 20, 16), (2, 1, 45, 37)}
+
+
 def test_trigram_queries():
     assign, access, run = (secrets.trigram_query(r) for r in secrets.RULES)
     assert run == secrets.ALL and secrets.trigrams(access) == {"AKI", "KIA"} and {"tok", "oke", "ken", "pas", "key"} <= secrets.trigrams(assign)
