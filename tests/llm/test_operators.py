@@ -77,6 +77,32 @@ def test_near_duplicates_of_a_large_group(spark):
     assert {r.doc_id: r.component_id for r in got} == dict(enumerate(root))
 
 
+def test_near_duplicates_that_share_one_odd_band(spark):
+    def bands(text):
+        _, _, hashes, bounds = next(tokens.shingle_sets(pa.array([text]), 1))
+        return set(near_dedup.band_keys(near_dedup.registers(hashes, bounds))[1].tolist())
+
+    def place(word):
+        h = int(next(tokens.shingle_sets(pa.array([word]), 1))[2][0])
+        return h >> 57, h
+
+    for seed in range(500):
+        a, b = ([f"c{seed}x{i}" for i in range(330)] + [f"{s}{seed}x{i}" for i in range(140)] for s in "ab")
+        common = bands(" ".join(a)) & bands(" ".join(b))
+        if len(common) == 1 and min(common) & 1:
+            break
+    nth = min(common) & 31
+    least = {}
+    for bucket, h, word in sorted((*place(w), w) for w in a):
+        if bucket // near_dedup.ROWS_A_BAND == nth:
+            least.setdefault(bucket, word)
+    centre = " ".join(least.values())  # the smallest id of the band, and like neither of the two
+    assert bands(centre) == common
+    rows = [(0, centre), (1, " ".join(a)), (2, " ".join(b))]
+    got = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 1, 50).collect()
+    assert {r.doc_id: r.component_id for r in got} == {0: 0, 1: 1, 2: 1}
+
+
 def test_register_estimates():
     rng = np.random.default_rng(5)
     common, a, b = (np.sort(rng.integers(0, 2**63, n, dtype=np.uint64) * np.uint64(2)) for n in (8000, 1000, 1000))
