@@ -105,8 +105,15 @@ def held_out(key: str = "doc_id") -> Column:
     return F.crc32(F.col(key).cast("string").cast("binary")) % 4 == 2
 
 
-def _features(batches):
+def _slices(batches, size: int = 1000):
+    """Batches of at most ``size`` rows, which bound the counts that a worker holds."""
     for batch in batches:
+        for at in range(0, batch.num_rows, size):
+            yield batch.slice(at, size)
+
+
+def _features(batches):
+    for batch in _slices(batches):
         seen: dict[tuple[str, int], list[int]] = {}
         for text, toxic in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), strict=True):
             last, own = "", set()
@@ -128,6 +135,35 @@ def hash_of(word: str) -> int:
     return zlib.crc32(word.encode())
 
 
+def _phrases(weights: dict[str, float]):
+    """Two and three words around each word that an entry hits, by the words next to them."""
+
+    def run(batches):
+        for batch in _slices(batches):
+            seen: dict[tuple[str, int], list[int]] = {}
+            for text, toxic in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), strict=True):
+                words, own = fold(text or "").split(), set()
+                for i, word in enumerate(words):
+                    if word in weights or any(f"{word[:n]}*" in weights for n in range(4, min(8, len(word)))):
+                        for lo, hi in ((i - 1, i + 1), (i, i + 2), (i - 1, i + 2)):
+                            if lo >= 0 and hi <= len(words):
+                                own.add((" ".join(words[lo:hi]), hash_of(" ".join([*words[max(0, lo - 1) : lo], "", *words[hi : hi + 1]]))))
+                for key in own:
+                    seen.setdefault(key, [0, 0])[toxic] += 1
+            keys = list(seen)
+            yield pa.record_batch([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int64()), pa.array([seen[k][0] for k in keys], pa.int64()), pa.array([seen[k][1] for k in keys], pa.int64())], names=["phrase", "around", "clean", "toxic"])
+
+    return run
+
+
+def _learn_exceptions(rows: DataFrame, weights: dict[str, float], least: int, most: int) -> tuple[str, ...]:
+    """Phrases around entries that clean rows hold between enough different words and toxic rows never; those within which a shorter one lies are left out."""
+    seen = rows.select("text", "toxic").mapInArrow(_phrases(weights), "phrase string, around long, clean long, toxic long").groupBy("phrase", "around").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    seen = seen.groupBy("phrase").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"), F.count("*").alias("contexts")).where((F.col("toxic") == 0) & (F.col("contexts") >= least))
+    found = {r.phrase for r in seen.orderBy(F.desc("clean"), "phrase").limit(most).collect()}
+    return tuple(sorted(p for p in found if len(w := p.split()) < 3 or not {" ".join(w[:2]), " ".join(w[1:])} & found))
+
+
 def _measure(lexicon: Lexicon, *keep: str):
     def run(batches):
         for batch in batches:
@@ -153,6 +189,7 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 6000, least_
     An entry is a word or the first 4 to 7 letters of one. It must occur in enough of the toxic texts, after enough
     different words (so that copied passages don't pass for many texts), and hardly in clean ones; its weight is the
     log-odds. Longer entries under an accepted prefix are left out. Which rows are taken depends on their ids alone.
+    Phrases around entries that only clean rows hold are learned as exceptions, beside those given.
     """
     want = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic").where("toxic in (0, 1)").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     part = [want.where(F.col("toxic") == t).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for t, n in ((1, sample), (0, 2 * sample))]
@@ -170,6 +207,8 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 6000, least_
     for r in sorted(found, key=lambda r: (len(r.entry.rstrip("*")), r.entry)):
         if not any(f"{r.entry[:n]}*" in weights for n in range(4, len(r.entry))):
             weights[r.entry] = math.log((r.toxic + 0.5) / (toxic + 1)) - math.log((r.clean + 0.5) / (clean + 1))
+    if weights:
+        exceptions = (*exceptions, *_learn_exceptions(rows, weights, least_contexts, most_entries))
     lexicon = Lexicon(weights, exceptions)
     fit = rows.mapInArrow(_measure(lexicon, "toxic"), "toxic int, total double, words long, score double").collect()  # 3 * sample rows of four numbers
     x = np.array([[1, math.log1p(r.total), math.log1p(100 * r.total / max(1, r.words))] for r in fit])

@@ -244,6 +244,22 @@ def test_toxicity(spark, nothing):
     assert toxicity.score_toxicity(nothing, toxicity.learn_lexicon(nothing, labels)).count() == 0
 
 
+def test_toxicity_learns_exceptions(spark):
+    rows = []
+    for i in range(600):
+        benign = i % 4 and i % 30 == 1
+        inner = ["idiot"] if i % 4 == 0 else ["idiot", "savant"] if benign else []
+        rows.append((i, " ".join([*words(i, 20), *inner, *words(i + 900, 20)]), int(i % 4 == 0)))
+    df = spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int")
+    learned = toxicity.learn_lexicon(df, labels)
+    assert "idiot savant" in learned.exceptions and learned.weights
+    new = [(1, " ".join([*words(7001, 20), "Idiot, Savant", *words(7002, 20)])), (2, " ".join([*words(7001, 20), "idiot", *words(7002, 20)]))]
+    got = {r.doc_id: r.predicted for r in toxicity.score_toxicity(spark.createDataFrame(new, "doc_id long, text string"), learned).collect()}
+    assert got == {1: 0, 2: 1}
+    assert toxicity.learn_lexicon(df, labels, exceptions=("given phrase",)).exceptions == ("given phrase", *learned.exceptions)
+
+
 def test_tokens_round_trip(spark, docs, nothing, texts, tmp_path):
     out = token_output.token_sequences(docs, length=16, shard=8).persist()
     rows = out.collect()
