@@ -57,6 +57,8 @@ def grid600(spark: SparkSession, sf_dir: str, seed: str = "") -> Net:
 
 
 def supply(spark: SparkSession, sf_dir: str) -> Net:
-    """Up to 600 suppliers in a square of twenty, range 3."""
-    keys = lambda: table(spark, sf_dir, "supplier").where("s_suppkey < 600").select((F.col("s_suppkey") + 1).alias("node"))
-    return _net(spark, (sf_dir, "supply"), lambda: deploy.place_nodes(keys(), 20.0, 20.0), 3.0 if table(spark, sf_dir, "supplier").count() >= 100 else 8.0)
+    """Every supplier, in a square of twenty that grows beyond 600 to keep their density, range 3."""
+    keys = table(spark, sf_dir, "supplier").select((F.col("s_suppkey") + 1).alias("node"))
+    m = keys.count()
+    side = 20 * math.sqrt(max(m, 600) / 600)
+    return _net(spark, (sf_dir, "supply"), lambda: deploy.place_nodes(keys, side, side), 3.0 if m >= 100 else 8.0)

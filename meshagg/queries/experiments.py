@@ -196,7 +196,7 @@ def exp_load_lab(spark, d):
 def exp_load_disjoint(spark, d):
     """Items that no two nodes share."""
     net = networks.supply(spark, d)
-    x = table(spark, d, "lineitem").where("l_suppkey < 600").select((F.col("l_suppkey") + 1).alias("node"), (F.col("l_suppkey") * 100 + F.col("l_quantity").cast("long")).alias("item"))
+    x = table(spark, d, "lineitem").select((F.col("l_suppkey") + 1).alias("node"), (F.col("l_suppkey") * 100 + F.col("l_quantity").cast("long")).alias("item"))
     return _loads(spark, once(spark, (d, "disjoint"), lambda: heavy.local_items(x)), net, 0.05)
 
 

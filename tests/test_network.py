@@ -1,5 +1,6 @@
 from pyspark.sql import functions as F
 
+from meshagg import networks
 from meshagg.functions import synopsis
 from meshagg.functions.draws import draw
 from meshagg.networks import Net
@@ -153,3 +154,9 @@ def test_class_boundary():
 def test_draws_ignore_partitioning(spark):
     a, b = (spark.range(0, 50, 1, k).select("id", draw("z", F.col("id")).alias("u")).collect() for k in (1, 7))
     assert sorted(a) == sorted(b) and all(0 <= r.u < 1 for r in a)
+
+
+def test_every_supplier_is_a_node(spark, tmp_path):
+    spark.range(650).select(F.col("id").alias("s_suppkey")).write.parquet(str(tmp_path / "supplier.parquet"))
+    nodes = networks.supply(spark, str(tmp_path)).nodes
+    assert sorted(r.node for r in nodes.collect()) == list(range(651))
