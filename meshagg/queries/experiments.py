@@ -17,7 +17,7 @@ from meshagg.queries.network import SCHEDULE, readings
 from meshagg.registry import query
 from meshagg.store import once, settle, table
 
-RATES = (0.0, 0.05, 0.1, 0.2, 0.3, 0.4)
+RATES = (0.0, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.8)
 SCHEMES = ("tree", "multipath", "uniform", "targeted")
 
 
@@ -112,14 +112,14 @@ def metric_zone_shape(spark, d):
 
 @query("exp_timeline")
 def exp_timeline(spark, d):
-    """Count over 400 epochs whose losses change every 100, adapted every 20: mean relative error by scheme and phase."""
+    """Count over 400 epochs whose losses change every 100: mean relative error by scheme and phase."""
     net = networks.grid600(spark, d)
 
     def loss(first):
         _, _, p_in, p_out = next(s for s in SCHEDULE if s[0] <= first < s[1])
         return deploy.loss_regional(p_in, p_out)
 
-    answers = once(spark, (d, "timeline"), lambda: count_answers(spark, net, *four_schemes(spark, net, (0.0,), loss, 400, period=20)[:2]))
+    answers = once(spark, (d, "timeline"), lambda: count_answers(spark, net, *four_schemes(spark, net, (0.0,), loss, 400)[:2]))
     return metrics.relative_error(answers).groupBy("scheme", F.floor(F.col("epoch") / 100).alias("phase")).agg(F.avg("error").alias("error"), F.avg(F.col("contributing") / net.m).alias("contributing"))
 
 
@@ -137,7 +137,7 @@ def metric_control(spark, d):
     """Nodes that switch at each adaptation."""
     net = networks.grid600(spark, d)
     runs = spark.createDataFrame([(s, s, 0.2) for s in ("uniform", "targeted")], "run string, strategy string, p double")
-    _, labels = adaptive.run_adaptive(net, runs, GLOBAL, 30)
+    _, labels = adaptive.run_adaptive(net, runs, GLOBAL, 50)
     labels = settle(labels, "labels")
     before = labels.select("run", "node", (F.col("block") + 1).alias("block"), F.col("mode").alias("old"))
     return labels.join(before, ["run", "node", "block"]).groupBy("run", "block").agg(F.count_if(F.col("mode") != F.col("old")).alias("switched"), F.lit(1).alias("broadcasts"))
@@ -168,12 +168,12 @@ def _sweep(spark, cases):
 
 @query("exp_domination_density")
 def exp_domination_density(spark, d):
-    return _sweep(spark, [(f"m{m}", m, 20.0, 20.0) for m in (200, 600)])
+    return _sweep(spark, [(f"m{m}", m, 20.0, 20.0) for m in (100, 200, 400, 800, 1600)])
 
 
 @query("exp_domination_width")
 def exp_domination_width(spark, d):
-    return _sweep(spark, [(f"w{w}", 20 * w, float(w), 20.0) for w in (10, 30)])
+    return _sweep(spark, [(f"w{w}", 20 * w, float(w), 20.0) for w in (5, 10, 20, 50, 100)])
 
 
 def _loads(spark, local, net, eps):
@@ -272,12 +272,12 @@ def abl_combine(spark, d):
 
 @query("abl_target")
 def abl_target(spark, d):
-    """Contributing share after 20 epochs by the heuristic of the targeted strategy and by who reports."""
+    """Contributing share after 50 epochs by the heuristic of the targeted strategy and by who reports."""
     net = networks.grid600(spark, d)
     out = None
     for target, reporters in (("max", "switchable"), ("max", "frontier"), ("half_max", "frontier"), ("top_k", "frontier")):
         runs = spark.createDataFrame([("a", "targeted", 0.2)], "run string, strategy string, p double")
-        heard, _ = adaptive.run_adaptive(net, runs, GLOBAL, 30, target=target, reporters=reporters)
-        row = settle(heard.where("epoch >= 20").agg((F.count("*") / (10 * net.m)).alias("contributing")).select(F.lit(target).alias("target"), F.lit(reporters).alias("reporters"), "contributing"), "share")
+        heard, _ = adaptive.run_adaptive(net, runs, GLOBAL, 60, target=target, reporters=reporters)
+        row = settle(heard.where("epoch >= 50").agg((F.count("*") / (10 * net.m)).alias("contributing")).select(F.lit(target).alias("target"), F.lit(reporters).alias("reporters"), "contributing"), "share")
         out = row if out is None else out.union(row)
     return out

@@ -7,6 +7,7 @@ from meshagg.networks import Net
 from meshagg.operators import deploy, heavy, topology
 from meshagg.operators import modes as zones
 from meshagg.plans import adaptive, sweep
+from meshagg.queries import experiments
 from meshagg.store import settle
 
 
@@ -160,3 +161,10 @@ def test_every_supplier_is_a_node(spark, tmp_path):
     spark.range(650).select(F.col("id").alias("s_suppkey")).write.parquet(str(tmp_path / "supplier.parquet"))
     nodes = networks.supply(spark, str(tmp_path)).nodes
     assert sorted(r.node for r in nodes.collect()) == list(range(651))
+
+
+def test_workloads_are_whole(monkeypatch):
+    assert experiments.RATES == (0.0, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.8)
+    monkeypatch.setattr(experiments, "_sweep", lambda spark, cases: cases)
+    assert [c[1] for c in experiments.exp_domination_density(None, "")][::4] == [100, 1600]
+    assert [c[2] for c in experiments.exp_domination_width(None, "")][::4] == [5.0, 100.0]
