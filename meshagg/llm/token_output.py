@@ -3,13 +3,13 @@
 from __future__ import annotations
 
 import base64
+import json
 import math
 import os
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -17,8 +17,8 @@ from meshagg.llm.shared import materialise, scratch_path, table
 from meshagg.llm.tokens import mix
 
 TOKENIZERS = "/opt/tokenizers"
-#: Tokens a sequence, sequences a shard, the token that ends a document and fills up its last sequence.
-LENGTH, SHARD, END = 512, 4096, 50256
+#: Tokens a sequence, sequences a shard; rows a bucket of the training order, and most buckets.
+LENGTH, SHARD, ROWS_A_BUCKET, BUCKETS = 512, 4096, 2048, 65_536
 
 
 @lru_cache(4)
@@ -51,28 +51,36 @@ def feistel(index: np.ndarray, size: int, key: int, rounds: int = 6) -> np.ndarr
     return x.astype(np.int64)
 
 
+def end_of(folder: str, name: str) -> tuple[int, int]:
+    """(the token that ends a document, bytes an id): the first id after the vocabulary, two bytes where all ids fit."""
+    end = _encoding(folder, name).max_token_value + 1
+    return end, 2 if end < 1 << 16 else 4
+
+
 def _tokenise(folder: str, name: str, length: int):
     def run(batches):
-        coder = _encoding(folder, name)
-        before: dict[tuple, int] = {}
+        coder, (end, width) = _encoding(folder, name), end_of(folder, name)
+        bucket, held = None, 0  # rows come sorted by bucket
         for batch in batches:
-            texts, places = batch.column("text"), list(zip(batch.column("file").to_pylist(), batch.column("block").to_pylist(), strict=True))
             for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
                 ids, sizes, starts = [], [], []
-                for text, place in zip(texts.slice(at, 256).to_pylist(), places[at : at + 256], strict=True):
-                    row = np.array([*coder.encode_ordinary(text or ""), END], np.uint16)
-                    ids.append(row.astype("<u2").tobytes())
+                for text, own in zip(part.column("text").to_pylist(), part.column("bucket").to_pylist(), strict=True):
+                    if own != bucket:
+                        bucket, held = own, 0
+                    row = np.array([*coder.encode_ordinary(text or ""), end], f"<u{width}")
+                    ids.append(row.tobytes())
                     sizes.append(-(-len(row) // length))
-                    starts.append(before.get(place, 0))
-                    before[place] = starts[-1] + sizes[-1]
-                part = batch.slice(at, 256)
-                yield pa.record_batch([part.column("doc_id"), part.column("file"), part.column("block"), pa.array(starts, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "file", "block", "before", "sequences", "ids"])
+                    starts.append(held)
+                    held += sizes[-1]
+                yield pa.record_batch([part.column("doc_id"), part.column("bucket"), pa.array(starts, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "bucket", "before", "sequences", "ids"])
 
     return run
 
 
-def _deal(size: int, key: int, length: int):
+def _deal(size: int, key: int, length: int, end: int, width: int):
     def run(batches):
+        fill, stride = int(end).to_bytes(width, "little"), width * length
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
@@ -81,9 +89,8 @@ def _deal(size: int, key: int, length: int):
                 nth = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
                 slot = feistel(part.column("base").to_numpy()[row] + nth, size, key)
                 ids = part.column("ids").to_pylist()
-                pieces = [ids[r][2 * length * k : 2 * length * (k + 1)] for r, k in zip(row.tolist(), nth.tolist(), strict=True)]
-                held = np.array([len(p) // 2 for p in pieces], np.int64)
-                fill = int(END).to_bytes(2, "little")
+                pieces = [ids[r][stride * k : stride * (k + 1)] for r, k in zip(row.tolist(), nth.tolist(), strict=True)]
+                held = np.array([len(p) // width for p in pieces], np.int64)
                 full = [p + fill * (length - n) for p, n in zip(pieces, held.tolist(), strict=True)]
                 yield pa.record_batch([pa.array(slot), pa.array(np.array(part.column("doc_id").to_pylist(), dtype=object)[row], pa.int64()), pa.array(nth), pa.array(held), pa.array(full, pa.binary())], names=["slot", "doc_id", "nth", "n_tokens", "ids"])
 
@@ -94,41 +101,40 @@ def token_sequences(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, k
     """``docs(doc_id, text, ...)`` -> ``(slot, shard, offset, doc_id, nth, n_tokens, ids)``, a row per sequence, dealt and sorted by slot.
 
     A document's tokens and an end token are cut into sequences of ``length``; the last is filled up with end tokens and
-    ``n_tokens`` tells how many count. ``ids`` holds little-endian 16-bit ids, so a sequence takes a fixed stride of
-    ``2 * length`` bytes, at ``offset`` of its shard. Slots 0 .. n - 1 are each used once; which sequence gets which
-    depends on the key and on the order of the stored rows (file, then row), not on how a job splits the files: running
-    counts are kept per file split, and the splits' totals, a row each, are summed on their own. Null and empty texts
-    give one sequence with the end token; an empty table gives no rows; repeated rows count each; further columns are
-    ignored. A table that doesn't come straight from files is written first.
+    ``n_tokens`` tells how many count. ``ids`` holds little-endian ids of 16 bits (32 where the vocabulary needs them), so
+    a sequence takes a fixed stride, at ``offset`` of its shard. Slots 0 .. n - 1 are each used once.
+
+    Which sequence gets which slot depends on the key and on the rows alone, not on files, splits or partitions: rows are
+    dealt by a hash of id and text into at most 65,536 buckets and numbered there by id and text; the buckets' totals are
+    summed on their own. So a run that is repeated, or another copy of the table, trains in the same order. Null and empty texts
+    give one sequence with the end token; rows with null ids are numbered by their texts; equal rows count each and are
+    interchangeable; an empty table gives no rows; further columns are ignored.
     """
     spark = docs.sparkSession
-    try:
-        rows = docs.select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("block"))
-        rows.schema  # noqa: B018
-    except AnalysisException:
-        docs = materialise(docs.select("doc_id", "text"), "unordered")
-        rows = docs.select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("block"))
-    rows = rows.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), "file", "block")
+    end, width = end_of(folder, name)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    buckets = max(1, min(BUCKETS, -(-rows.count() // ROWS_A_BUCKET)))
+    rows = rows.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "text"), F.lit(buckets)).cast("int")).repartition("bucket").sortWithinPartitions("bucket", "doc_id", "text")
     path = scratch_path(spark, "tokens")
-    rows.mapInArrow(_tokenise(folder, name, length), "doc_id long, file string, block long, before long, sequences long, ids binary").write.option("compression", "zstd").parquet(path)
+    rows.mapInArrow(_tokenise(folder, name, length), "doc_id long, bucket int, before long, sequences long, ids binary").write.option("compression", "zstd").parquet(path)
     held = spark.read.parquet(path)
-    splits = materialise(held.groupBy("file", "block").agg(F.sum("sequences").alias("n")), "splits")
-    size, most = splits.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    line = Window.orderBy("file", "block").rowsBetween(Window.unboundedPreceding, -1)
-    first = splits.select("file", "block", F.coalesce(F.sum("n").over(line), F.lit(0)).alias("first"))  # a row per file split
-    first = F.broadcast(first) if most <= 200_000 else first
-    placed = held.join(first, ["file", "block"]).select("doc_id", "sequences", "ids", (F.col("first") + F.col("before")).alias("base"))
-    out = placed.mapInArrow(_deal(max(1, size), key, length), "slot long, doc_id long, nth long, n_tokens long, ids binary")
+    totals = materialise(held.groupBy("bucket").agg(F.sum("sequences").alias("n")), "totals")  # a row a bucket
+    size = totals.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    line = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    first = totals.select("bucket", F.coalesce(F.sum("n").over(line), F.lit(0)).alias("first"))
+    placed = held.join(F.broadcast(first), "bucket").select("doc_id", "sequences", "ids", (F.col("first") + F.col("before")).alias("base"))
+    out = placed.mapInArrow(_deal(max(1, size), key, length, end, width), "slot long, doc_id long, nth long, n_tokens long, ids binary")
     out = out.withColumn("shard", F.floor(F.col("slot") / shard).cast("long"))
     out = out.repartitionById(max(1, -(-size // shard)), F.col("shard").cast("int")).sortWithinPartitions("slot")
-    return out.select("slot", "shard", (F.col("slot") % shard * 2 * length).alias("offset"), "doc_id", "nth", "n_tokens", "ids")
+    return out.select("slot", "shard", (F.col("slot") % shard * width * length).alias("offset"), "doc_id", "nth", "n_tokens", "ids")
 
 
-def write_shards(sequences: DataFrame, folder: str) -> None:
-    """Write ``token_sequences`` as ``shard-<n>.bin`` files of fixed stride into a mounted folder that all executors share.
+def write_shards(sequences: DataFrame, folder: str, length: int = LENGTH, shard: int = SHARD, width: int = 2) -> int:
+    """Write ``token_sequences`` as ``shard-<n>.bin`` files of fixed stride into a mounted folder that all executors share; the number of sequences.
 
     Each partition holds one shard, in slot order. A shard is written under a temporary name and renamed when complete, so
-    a task that is run again replaces its file; a folder that only Spark can write to takes ``sequences.write.parquet``.
+    a task that is run again replaces its file. ``shards.json``, written last, tells how many sequences there are; a job
+    that was stopped leaves none. A folder that only Spark can write to takes ``sequences.write.parquet``.
     """
     os.makedirs(folder, exist_ok=True)
 
@@ -147,24 +153,32 @@ def write_shards(sequences: DataFrame, folder: str) -> None:
             os.replace(temporary, f"{folder}/shard-{at:08d}.bin")
 
     sequences.select("shard", "ids").foreachPartition(write)
-
-
-def read_slots(folder: str, first: int, last: int, length: int = LENGTH, shard: int = SHARD):
-    """Sequences of slots ``first`` .. ``last - 1`` in order, each found by its stride; reading can resume at any slot."""
-    slot = first
-    while slot < last:
-        path = f"{folder}/shard-{slot // shard:08d}.bin"
-        if not os.path.exists(path):
-            return
-        with open(path, "rb") as f:
-            f.seek(slot % shard * 2 * length)
-            while slot < last and (row := f.read(2 * length)):
-                yield slot, np.frombuffer(row, "<u2")
-                slot += 1
-                if slot % shard == 0:
-                    break
-            else:
-                return
+    sizes = [os.path.getsize(f"{folder}/{f}") for f in sorted(os.listdir(folder)) if f.startswith("shard-")]
+    count = sum(sizes) // (width * length)
+    told = {"sequences": count, "length": length, "shard": shard, "width": width}
+    if any(x != shard * width * length for x in sizes[:-1]) or sum(sizes) != count * width * length:
+        raise ValueError("shards of an unexpected size; was the folder empty?")
+    with open(f"{folder}/shards.json", "w") as f:
+        json.dump(told, f)
+    return count
+
+
+def read_slots(folder: str, first: int = 0, last: int | None = None):
+    """(slot, ids) of slots ``first`` .. ``last - 1`` in order, each found by its stride; reading can resume at any slot. A missing or short shard is an error."""
+    with open(f"{folder}/shards.json") as f:
+        told = json.load(f)
+    shard, stride = told["shard"], told["width"] * told["length"]
+    last = told["sequences"] if last is None else last
+    if not 0 <= first <= last <= told["sequences"]:
+        raise IndexError(f"slots {first} to {last} of {told['sequences']}")
+    for n in range(first // shard, -(-last // shard)):
+        with open(f"{folder}/shard-{n:08d}.bin", "rb") as f:
+            f.seek(max(0, first - n * shard) * stride)
+            for slot in range(max(first, n * shard), min(last, (n + 1) * shard)):
+                row = f.read(stride)
+                if len(row) < stride:
+                    raise EOFError(f"shard {n} ends before slot {slot}")
+                yield slot, np.frombuffer(row, f"<u{told['width']}")
 
 
 def op6_token_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:

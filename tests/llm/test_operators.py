@@ -268,12 +268,24 @@ def test_tokens_round_trip(spark, docs, nothing, texts, tmp_path):
     for i, t in enumerate(texts):
         own = sorted((r.nth, np.frombuffer(r.ids, "<u2")[: r.n_tokens]) for r in rows if r.doc_id == i)
         assert coder.decode(np.concatenate([x[1] for x in own])[:-1].tolist()) == (t or "")
-    token_output.write_shards(out, str(tmp_path / "shards"))
+    folder = tmp_path / "shards"
+    assert token_output.write_shards(out, str(folder), 16, 8) == len(rows)
     by = {r.slot: bytes(r.ids) for r in rows}
-    assert [(s, x.tobytes()) for s, x in token_output.read_slots(str(tmp_path / "shards"), 5, len(rows), 16, 8)] == [(s, by[s]) for s in range(5, len(rows))]
+    assert [(s, x.tobytes()) for s, x in token_output.read_slots(str(folder))] == sorted(by.items())
+    assert [s for s, _ in token_output.read_slots(str(folder), 5, 21)] == list(range(5, 21))
+    (folder / "shard-00000001.bin").unlink()
+    with pytest.raises(FileNotFoundError):
+        list(token_output.read_slots(str(folder)))
     assert token_output.token_sequences(nothing).count() == 0
 
 
+def test_training_order_depends_on_rows_alone(spark):
+    rows = [(i % 40, " ".join(words(i, 30 + i))) for i in range(90)] + [(None, "no id"), (None, "no id"), (3, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [sorted((r.slot, r.doc_id, bytes(r.ids)) for r in token_output.token_sequences(x, length=16, shard=8).collect()) for x in (df.coalesce(1), df.orderBy(F.rand(5)).repartition(7))]
+    assert got[0] == got[1]
+
+
 def test_archive(spark, tmp_path):
     import base64
 
