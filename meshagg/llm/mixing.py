@@ -48,32 +48,58 @@ def source_targets(sized: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: in
     return own.select("source", "nth", "source_size", F.least(cap * F.col("source_size").cast("double"), F.col("share") * F.col("weight")).alias("target"))
 
 
-def draw_slots(targets: DataFrame, block: int = BLOCK, shard: int = SHARD) -> DataFrame:
-    """``(nth, slot, epoch, at, words, shard, place)``: which block of a source each slot takes, and where the mix puts it.
-
-    Slots of a source run through its blocks once an epoch, each epoch through another permutation. A last slot takes the
-    words still missing. The slots of all sources are permuted together and cut into output shards, so the counts of the
-    sources in a shard are a multinomial draw given the totals.
-    """
+def _slot_counts(targets: DataFrame, block: int) -> DataFrame:
+    """``(nth, want, blocks, rest, slots, base, all)``: slots that each source gets in the whole mix; ``base`` counts those of earlier sources."""
     size = F.col("source_size")
-    parts = int(targets.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a number, for a few narrow rows that become many would be coalesced into one task
     plan = targets.where("source_size > 0 and target > 0").withColumn("want", F.floor(F.col("target") + 0.5).cast("long"))
     plan = plan.withColumn("blocks", F.ceil(size / block).cast("long")).withColumn("rounds", F.floor(F.col("want") / size).cast("long"))
     plan = plan.withColumn("rest", F.col("want") - F.col("rounds") * size)
     plan = plan.withColumn("slots", F.col("rounds") * F.col("blocks") + F.ceil(F.col("rest") / block).cast("long")).where("slots > 0")
-    line = Window.orderBy("nth")
+    line = Window.orderBy("nth")  # a row a source
     plan = plan.withColumn("base", F.coalesce(F.sum("slots").over(line.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    plan = plan.withColumn("all", F.sum("slots").over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
-    runs = plan.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("slots") - 1) / shard)))).repartition(parts, "nth", "run")
-    one = runs.withColumn("slot", F.explode(F.sequence(F.col("run") * shard, F.least((F.col("run") + 1) * shard, F.col("slots")) - 1)))
+    return plan.withColumn("all", F.sum("slots").over(line.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).select("nth", "blocks", "rest", "slots", "base", "all")
+
+
+def _runs(rows: DataFrame, total: str, length: int) -> DataFrame:
+    """Each row once per ``length`` of ``total``, as ``run``, dealt over a fixed number of tasks: few narrow rows that become many would be coalesced into one."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return rows.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col(total) - 1) / length)))).repartition(parts, "nth", "run")
+
+
+def draw_counts(plan: DataFrame, shard: int = SHARD) -> DataFrame:
+    """``(shard, nth, n, first, before)``: how many blocks an output shard draws from each source.
+
+    The draw is multinomial given that every source meets its target: the places of the mix are dealt to the sources' slots
+    by one permutation, and counted by shard. ``first`` numbers the slots of a source through the shards, ``before`` those
+    of a shard through its sources.
+    """
+    one = _runs(plan, "slots", shard).withColumn("slot", F.explode(F.sequence(F.col("run") * shard, F.least((F.col("run") + 1) * shard, F.col("slots")) - 1)))
+    place = permuted(F.col("base") + F.col("slot"), F.col("all"), F.lit(5).cast("long"))
+    own = one.select("nth", F.floor(place / shard).alias("shard")).groupBy("shard", "nth").agg(F.count("*").alias("n"))
+    so_far = lambda w: F.coalesce(F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return own.select("shard", "nth", "n", so_far(Window.partitionBy("nth").orderBy("shard")).alias("first"), so_far(Window.partitionBy("shard").orderBy("nth")).alias("before"))
+
+
+def draw_slots(targets: DataFrame, block: int = BLOCK, shard: int = SHARD) -> DataFrame:
+    """``(nth, slot, epoch, at, words, shard, place)``: which block of a source each slot takes, and where the mix puts it.
+
+    Shards draw their counts; a source's slots run through the shards and through its blocks once an epoch, each epoch
+    through another permutation. A last slot takes the words still missing. Within a shard the slots are permuted again.
+    """
+    plan = materialise(_slot_counts(targets, block), "plan")
+    counts = materialise(draw_counts(plan, shard), "counts")
+    parts = int(targets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    held = F.least(F.lit(shard).cast("long"), F.col("all") - F.col("shard") * shard)
+    runs = counts.join(plan, "nth").withColumn("held", held).repartition(parts, "nth", "shard")
+    one = runs.withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1))).withColumn("slot", F.col("first") + F.col("i"))
     one = one.withColumn("epoch", F.floor(F.col("slot") / F.col("blocks")).cast("long"))
     one = one.withColumn("at", permuted(F.col("slot") % F.col("blocks"), F.col("blocks"), F.col("nth") * 8 + F.col("epoch")))
     one = one.withColumn("words", F.when((F.col("slot") == F.col("slots") - 1) & (F.col("rest") > 0), (F.col("rest") - 1) % block + 1).otherwise(block).cast("long"))
-    one = one.withColumn("place", permuted(F.col("base") + F.col("slot"), F.col("all"), F.lit(5).cast("long")))
-    return one.select("nth", "slot", "epoch", "at", "words", F.floor(F.col("place") / shard).alias("shard"), "place")
+    one = one.withColumn("place", F.col("shard") * shard + permuted(F.col("before") + F.col("i"), F.col("held"), F.col("shard") + 11))
+    return one.select("nth", "slot", "epoch", "at", "words", "shard", "place")
 
 
-def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP, block: int = BLOCK) -> tuple[DataFrame, DataFrame]:
+def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP, block: int = BLOCK, shard: int = SHARD) -> tuple[DataFrame, DataFrame]:
     """(one row per document, the ranges taken).
 
     The first has ``(doc_id, size, source_size, target, taken)``: words of the document and of its source (null text: 0;
@@ -93,7 +119,8 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int =
     last = F.floor((F.col("lo") + F.col("size") - 1) / block)
     piece = laid.where("size > 0").select("doc_id", "nth", "lo", "size", F.explode(F.sequence(F.floor(F.col("lo") / block), last)).alias("at"))
     piece = piece.select("doc_id", "nth", "at", "lo", F.greatest(F.col("lo") - F.col("at") * block, F.lit(0)).alias("begin"), F.least(F.col("lo") + F.col("size") - F.col("at") * block, F.lit(block)).alias("end"))
-    taken = piece.join(draw_slots(targets, block), ["nth", "at"]).withColumn("end", F.least("end", "words")).where("begin < end")
+    slots = draw_slots(targets, block, shard).hint("merge")  # slots grow with the data, however small a planner takes them for
+    taken = piece.join(slots, ["nth", "at"]).withColumn("end", F.least("end", "words")).where("begin < end")
     shift = F.col("at") * block - F.col("lo")
     taken = taken.select("doc_id", "epoch", (F.col("begin") + shift).alias("lo"), (F.col("end") + shift).alias("hi"), "shard", "place")
     sums = taken.groupBy("doc_id").agg(F.sum(F.col("hi") - F.col("lo")).alias("taken"))
@@ -102,19 +129,23 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int =
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
-    """The mix as documents: a row for each document and epoch with the words taken then; the columns of ``docs``.
+    """The mix as rows with the columns of ``docs``: what a document gives to a slot, in the order of output shard and place.
 
-    A document taken whole keeps its text as it is; a part is joined by single spaces. ``n_chars`` is counted anew.
+    A shard's rows lie together and in order, so a reader that takes the rows as they are stored reads the mix block by
+    block. A document taken whole by one slot keeps its text as it is; a part is joined by single spaces. ``n_chars`` is
+    counted anew. Words of a document are split once, however many slots take some.
     """
     _, taken = mix_sources(docs, **options)
-    part = taken.groupBy("doc_id", "epoch").agg(F.sort_array(F.collect_list(F.struct("lo", "hi"))).alias("parts"), F.sum(F.col("hi") - F.col("lo")).alias("n"))
+    part = taken.groupBy("doc_id").agg(F.collect_list(F.struct("shard", "place", "lo", "hi")).alias("_parts"))
     words = F.filter(F.split("text", r"[\x20\x09-\x0D]+"), lambda w: w != "")
-    cut = F.array_join(F.flatten(F.transform("parts", lambda p: F.slice(F.col("_words"), (p["lo"] + 1).cast("int"), (p["hi"] - p["lo"]).cast("int")))), " ")
     rows = docs.join(part, "doc_id").withColumn("_words", words)
-    rows = rows.withColumn("text", F.when(F.size("_words") == F.col("n"), F.col("text")).otherwise(cut))
+    cut = lambda p: F.array_join(F.slice(F.col("_words"), (p["lo"] + 1).cast("int"), (p["hi"] - p["lo"]).cast("int")), " ")
+    own = F.transform("_parts", lambda p: F.struct(p["shard"].alias("shard"), p["place"].alias("place"), p["lo"].alias("lo"), F.when(F.size("_words") == p["hi"] - p["lo"], F.col("text")).otherwise(cut(p)).alias("text")))
+    rows = rows.withColumn("_piece", F.explode(own)).withColumn("text", F.col("_piece.text"))
     if "n_chars" in docs.columns:
         rows = rows.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return rows.select(*docs.columns)
+    rows = rows.select(*docs.columns, F.col("_piece.shard").alias("_shard"), F.col("_piece.place").alias("_place"), F.col("_piece.lo").alias("_lo"))
+    return rows.repartition("_shard").sortWithinPartitions("_shard", "_place", "_lo").select(*docs.columns)
 
 
 def op4_mixed_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

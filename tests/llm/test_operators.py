@@ -206,7 +206,14 @@ def test_mixing(spark, docs, nothing, texts):
     for s in own:
         assert abs(sum(r.taken for i, r in rows.items() if source[i] == s) - target[s]) <= 17
     assert {r.doc_id: r.taken for r in mixing.mix_sources(docs.repartition(5), block=16)[0].collect()} == {i: r.taken for i, r in rows.items()}
-    mixed = mixing.mixed_documents(docs, block=16)
+    plan = mixing._slot_counts(mixing.source_targets(docs.select("source", mixing.word_count(F.col("text")).alias("size"))), 16)
+    counts = [r.asDict() for r in mixing.draw_counts(plan, 8).collect()]
+    slots = {r.nth: r.slots for r in plan.collect()}
+    assert {n: sum(c["n"] for c in counts if c["nth"] == n) for n in slots} == slots
+    assert sorted(sum(c["n"] for c in counts if c["shard"] == k) for k in {c["shard"] for c in counts})[1:] == [8] * (-(-sum(slots.values()) // 8) - 1)
+    ranges = mixing.mix_sources(docs, block=16, shard=8)[1].collect()
+    assert all(r.shard == r.place // 8 for r in ranges) and len({r.place for r in ranges}) <= sum(slots.values())
+    mixed = mixing.mixed_documents(docs, block=16, shard=8)
     assert mixed.columns == docs.columns
     assert {r.doc_id: r.n for r in mixed.withColumn("k", F.size(F.split(F.trim("text"), r"\s+"))).groupBy("doc_id").agg(F.sum("k").alias("n")).collect()} == {i: r.taken for i, r in rows.items() if r.taken}
     assert mixing.mix_sources(nothing)[0].count() == 0
