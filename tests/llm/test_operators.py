@@ -118,6 +118,23 @@ def test_exact_duplicates(docs, nothing, texts):
     assert exact_dedup.exact_duplicates(nothing).count() == 0
 
 
+def test_rows_find_their_group_through_the_buckets(spark):
+    rows = [(i, f"text {i % 700}" if i % 3 else "a hot text") for i in range(2000)] + [(None, "text 1"), (None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = exact_dedup.exact_duplicates(df, capacity=16).join(df.where("doc_id is not null"), "doc_id").withColumn("top", F.shiftrightunsigned(F.xxhash64("text"), 40)).collect()
+    first = {}
+    for i, t in rows[:2000]:
+        first.setdefault(t, i)
+    size = {t: sum(x == t for _, x in rows) for t in first}
+    assert {r.doc_id: (r.keep_id, r.group_size) for r in got} == {i: (first[t], size[t]) for i, t in rows[:2000]}
+    ranges = {}
+    for r in got:
+        lo, hi = ranges.get(r.bucket, (r.top, r.top))
+        ranges[r.bucket] = min(lo, r.top), max(hi, r.top)
+    ends = sorted(ranges.values())
+    assert len(ends) > 20 and all(a[1] < b[0] for a, b in itertools.pairwise(ends))  # buckets are ranges of hash values
+
+
 def test_directory_doubles_where_buckets_overflow():
     parts = exact_dedup.directory({0: 10, 1: 10, 8: 1}, 4, 10)
     assert sum(w for _, w, _ in parts) == 16 and (0, 1, 4) in parts and (1, 1, 4) in parts and (8, 8, 1) in parts
@@ -228,7 +245,7 @@ def test_permutations(spark):
 
 def test_languages(spark, nothing):
     rows = [(i, " ".join(np.random.default_rng(i).choice(["the", "house", "and", "tree"] if i % 2 else ["das", "haus", "und", "baum"], 12)), "en" if i % 2 else "de") for i in range(80)]
-    df = spark.createDataFrame([*rows, (900, None, "en"), (901, "12 !?", "de"), (902, "", None), (903, "x" * 3000, None)], "doc_id long, text string, lang string")
+    df = spark.createDataFrame([*rows, (900, None, "en"), (901, "12 !? ½ ² _", "de"), (902, "", None), (903, "x" * 3000, None)], "doc_id long, text string, lang string")
     model = langid.learn_languages(df)
     got = {r.doc_id: r for r in langid.predict_languages(df, model).collect()}
     assert all(got[i].lang_pred == lang for i, _, lang in rows) and all(got[i].lang_pred == "und" and got[i].score == 0 for i in (900, 901, 902))
@@ -238,6 +255,53 @@ def test_languages(spark, nothing):
     assert np.allclose(np.exp(small.logs(["ab", "aab", "q"]))[:, 0], [0.5 * 0.2 + 0.3, 0.5 * 0.5 * 0.2 + 0.5 * 0.3, 0.001])
 
 
+def segmentations(word, pieces):
+    """Every way to cut a word into pieces, a letter that is none standing for itself."""
+    if not word:
+        yield ()
+    for k in range(1, len(word) + 1):
+        if word[:k] in pieces or k == 1:
+            yield from ((word[:k], *rest) for rest in segmentations(word[k:], pieces))
+
+
+def test_word_scores_and_piece_use_against_all_segmentations(monkeypatch):
+    rng = np.random.default_rng(3)
+    pieces = ["a", "b", "é", "ab", "ba", "aab", "éa", "abab", "▁a", "▁", "▁bab"]
+    prob = rng.random((len(pieces), 2))
+    prob /= prob.sum(0) * 1.1
+    floor = np.array([0.01, 0.003])
+    model, of = langid.PieceModel(["x", "y"], pieces, prob, floor), dict(zip(pieces, prob, strict=True))
+    words = ["▁" + "".join(rng.choice(list("abéq"), int(n))) for n in rng.integers(1, 9, 40)]
+    want = {w: np.sum([np.prod([of.get(p, floor) for p in cut], 0) for cut in segmentations(w, of)], 0) for w in words}
+    assert np.allclose(np.exp(model.logs(words)), [want[w] for w in words])
+    counts = rng.integers(0, 5, (len(words), 2)).astype(float)
+    use = {}
+    for w, n in zip(words, counts, strict=True):
+        for cut in segmentations(w, of):
+            share = np.prod([of.get(p, floor) for p in cut], 0) / want[w] * n
+            for p in cut:
+                use[p] = use.get(p, 0) + share
+    got, other = model.expected(words, counts)
+    assert np.allclose(got, [use.get(pieces[i], [0, 0]) for i in model.order]) and np.allclose(other, use["q"])
+    long = "▁" + "".join(rng.choice(list("abéq"), 30))
+    whole = model.logs([long])
+    monkeypatch.setattr(langid, "TOGETHER", 3)
+    assert np.allclose(model.logs(words), np.log([want[w] for w in words])) and np.allclose(model.logs([long]), whole)
+    assert langid.words_of("Été 2x, ½² ab_c") == ["▁été", "▁x", "▁ab", "▁c"] and langid.words_of(None) == []
+
+
+def test_words_of_neighbouring_texts_stay_apart():
+    r = langid.Runs(["ab", None, "ab c", "", "d"])
+    assert [r.word(i) for i in range(len(r.start))] == ["▁ab", "▁ab", "▁c", "▁d"] and r.first.tolist() == [0, 1, 1, 3, 3, 4]
+    assert r.hash[0] == r.hash[1] != r.hash[2]
+
+
+def test_held_out_languages(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = langid.predict_languages(docs, langid.learn_languages(docs)).join(docs.select("doc_id", "lang"), "doc_id").where("held_out and lang is not null")
+    assert got.where("lang = lang_pred").count() >= 0.97 * got.count()
+
+
 def test_toxicity(spark, nothing):
     assert toxicity.fold("1d10t ÏDÍOT іdiоt") == " idiot idiot idiot "
     lexicon = toxicity.Lexicon({"idiot": 3.0, "moro*": 2.0}, ("idiot savant",))
