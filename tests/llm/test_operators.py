@@ -152,10 +152,40 @@ def test_repeats(docs, nothing, texts):
         kept = [x for x, g in zip(w, gone, strict=True) if not g]
         want[i] = (len(w), len(w) - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest())
     for chunk in (100, 1 << 20):
-        assert {r.doc_id: (r.n_words, r.n_removed, r.kept_sha256) for r in substring_dedup.drop_repeats(docs, chunk=chunk).collect()} == want
+        got = substring_dedup.drop_repeats(docs, chunk=chunk).collect()
+        assert {r.doc_id: (r.n_words, r.n_removed, hashlib.sha256(r.kept.encode()).hexdigest()) for r in got} == want
+        for r in got:
+            gone = {i for x in r.removed for i in range(x.first, x.last)}
+            assert len(gone) == r.n_removed and b" ".join(w for i, w in enumerate(split[r.doc_id]) if i not in gone) == r.kept.encode()
     assert substring_dedup.drop_repeats(nothing).count() == 0
 
 
+def test_automaton_decides_which_phrases_occur():
+    """Every phrase is located word by word; a phrase whose fingerprint alone agrees is not."""
+    rng = np.random.default_rng(8)
+    texts = [" ".join(WORDS[i] for i in rng.integers(0, 12, n)) for n in (200, 0, 3, 500)] + ["w1é  w2é\tw3é w4é w5é", "w1é w2é w3é w4é", "xw1é w2é w3é w4é w5é"]
+    chunk = substring_dedup.Chunk(pa.array(texts), 20)
+    flat = [w for t in texts for w in t.split()]
+    doc = [i for i, t in enumerate(texts) for _ in t.split()]
+    asked = [" ".join(flat[i : i + 5]) for i in range(0, 600, 7) if doc[i] == doc[i + 4]] + ["w1é w2é w3é w4é w5é", "w90é w91é w92é w93é w94é"]
+    want = [i for i in range(len(flat) - 4) if doc[i] == doc[i + 4] and " ".join(flat[i : i + 5]) in asked]
+    assert sorted(chunk.located([p.encode() for p in asked]).tolist()) == want
+    assert chunk.phrase_texts(np.array(want)) == [" ".join(flat[i : i + 5]).encode() for i in want]
+
+
+def test_phrases_are_confirmed_word_by_word():
+    blocks = [("a b c d e", False), ("f g h i j", False), ("a b c d e", False), ("k l m n o", True)]
+    rows = pa.Table.from_batches([substring_dedup._rows([(0, i, substring_dedup.PHRASES, p.encode(), np.array([x]).tobytes()) for i, (p, x) in enumerate(blocks)])])
+    assert substring_dedup._recurring(rows).column("body").to_pylist() == [b"a b c d e", b"", b"a b c d e", b"k l m n o"]
+
+
+def test_windows_are_judged_only_where_the_automaton_found_their_anchor(monkeypatch):
+    monkeypatch.setattr(substring_dedup.Chunk, "located", lambda self, phrases: np.zeros(0, np.int64))
+    texts = pa.table({"chunk": [0, 0], "doc_id": [1, 2], "text": [" ".join(words(1, 60))] * 2})
+    phrases = pa.Table.from_batches([substring_dedup._rows([(0, 0, substring_dedup.PHRASES, b"w1 w2 w3 w4 w5", b"")])])
+    assert substring_dedup._emit_windows(20, 4)(texts, phrases).num_rows == 0
+
+
 def test_tiles_take_reordered_passages(spark, docs, nothing):
     a, b = (np.arange(1, 11, dtype=np.uint64) + np.uint64(k) for k in (0, 100))
     assert sorted(decontaminate.tile(np.concatenate([a, b]), np.concatenate([b, a]))) == [(0, 10, 10), (10, 0, 10)]
