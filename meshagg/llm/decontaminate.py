@@ -5,10 +5,10 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from meshagg.llm.shared import table
+from meshagg.llm.shared import materialise, table
 from meshagg.llm.tokens import Words, chunks, grams
 
 #: Shortest tile in words, least share of a test item that tiles must cover, and most words of all test items for which seeds are broadcast.
@@ -143,6 +143,8 @@ _DDL = "doc_id long, item_id long, n_words long, n_covered long, n_tiles long, c
 
 
 def _seed_rows(least: int, size: int):
+    """``(id, gram, n)``: windows of ``size`` words (0: of ``least``, or the whole text if that is shorter), and at how many places a text has each."""
+
     def run(batches):
         for batch in batches:
             for first, last, data, offsets in chunks(batch.column("text")):
@@ -155,8 +157,8 @@ def _seed_rows(least: int, size: int):
                 for k in np.unique(wide):
                     g = np.where(wide == k, grams(w.hash, int(k)), g)
                 ids = np.array(batch.column("id").to_pylist()[first:last], np.int64)
-                table_ = pa.table({"id": pa.array(ids[doc[keep]], pa.int64()), "gram": pa.array(g[keep].view(np.int64))}).group_by(["id", "gram"]).aggregate([])
-                yield from table_.select(["id", "gram"]).to_batches()
+                rows = pa.table({"id": pa.array(ids[doc[keep]], pa.int64()), "gram": pa.array(g[keep].view(np.int64))}).group_by(["id", "gram"]).aggregate([([], "count_all")])
+                yield from rows.select(["id", "gram", "count_all"]).rename_columns(["id", "gram", "n"]).to_batches()
 
     return run
 
@@ -183,7 +185,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = TILE, cover
     the item's words. Words are compared in ASCII lower case without ASCII punctuation. Null and empty texts and items
     match nothing; equal items each give their pair; empty tables give no rows; further columns are ignored; ids must
     not be null. The size of the benchmark is checked: up to ``broadcast_words`` words its seeds go to every executor;
-    beyond that documents and items meet in a shuffle join on seeds, and pairs are tiled after it.
+    beyond that documents and items meet in a shuffle join on each item's rarest seeds, and pairs are tiled after it.
     """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -193,13 +195,24 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = TILE, cover
         held = items.collect()
         seeds = Seeds([r.item_id for r in held], item_words([r.text for r in held]), least)
         return docs.mapInArrow(_scan(seeds, coverage), _DDL)
-    asked = items.withColumnRenamed("item_id", "id").mapInArrow(_seed_rows(least, 0), "id long, gram long").select(F.col("id").alias("item_id"), "gram")
+    asked = items.withColumnRenamed("item_id", "id").mapInArrow(_seed_rows(least, 0), "id long, gram long, n long").select(F.col("id").alias("item_id"), "gram", "n")
+    asked = materialise(asked, "asked")
+    grams_ = asked.select("gram").distinct()
     found = None
     for size in range(1, least + 1):  # items shorter than a tile are sought as a whole
-        rows = docs.withColumnRenamed("doc_id", "id").mapInArrow(_seed_rows(least, size), "id long, gram long")
-        rows = rows.select(F.col("id").alias("doc_id"), "gram")
+        rows = docs.withColumnRenamed("doc_id", "id").mapInArrow(_seed_rows(least, size), "id long, gram long, n long")
+        rows = rows.select(F.col("id").alias("doc_id"), "gram").join(grams_, "gram", "left_semi")
         found = rows if found is None else found.union(rows)
-    pairs = found.join(asked, "gram").select("doc_id", "item_id").distinct()
+    found = materialise(found, "found")
+    # Tiles that cover enough words hold at least ``need`` of an item's windows, so a document shares one of any
+    # windows - need + 1 with it: the rarest ones are asked for, and a common window brings no pairs by itself.
+    held = asked.join(found.groupBy("gram").agg(F.count("*").alias("seen")), "gram", "left").withColumn("seen", F.coalesce("seen", F.lit(0)))
+    held = held.withColumn("windows", F.sum("n").over(Window.partitionBy("item_id")))
+    words_ = F.when(F.col("windows") == 1, 1).otherwise(F.col("windows") + least - 1)
+    held = held.withColumn("need", F.greatest(F.lit(1), F.ceil(words_ * coverage / least - 1e-9)))
+    rarer = Window.partitionBy("item_id").orderBy("seen", "gram").rowsBetween(Window.unboundedPreceding, -1)
+    rare = held.withColumn("before", F.coalesce(F.sum("n").over(rarer), F.lit(0))).where("before <= windows - need").select("item_id", "gram")
+    pairs = found.join(rare, "gram").select("doc_id", "item_id").distinct()
     return pairs.join(docs, "doc_id").join(items.withColumnRenamed("text", "item"), "item_id").mapInPandas(_tile_pairs(least, coverage), _DDL)
 
 

@@ -214,6 +214,51 @@ def test_items_that_repeat_words_count_them_all(spark):
         assert {(r.doc_id, r.item_id, r.n_words, r.n_covered) for r in got} == {(1, 0, 20, 16), (2, 1, 45, 37)}
 
 
+def greedy(item, text, least):
+    """Greedy string tiling by trying every pair of places again for each tile."""
+    least, free_a, free_b, covered = min(least, len(item)), [True] * len(item), [True] * len(text), 0
+    while item:
+        best = (0, 0, 0)
+        for i in range(len(item)):
+            for j in range(len(text)):
+                n = 0
+                while i + n < len(item) and j + n < len(text) and free_a[i + n] and free_b[j + n] and item[i + n] == text[j + n]:
+                    n += 1
+                best = max(best, (n, -i, -j))
+        n, i, j = best[0], -best[1], -best[2]
+        if n < least:
+            return covered
+        free_a[i : i + n] = free_b[j : j + n] = [False] * n
+        covered += n
+    return 0
+
+
+def test_contamination_against_brute_force(spark):
+    rng = np.random.default_rng(12)
+    items = [[f"v{x}" for x in rng.integers(0, 9, n)] for n in (2, 4, 5, 9, 14, 20, 25, 30)] + [["v1"] * 12, []]
+    texts = []
+    for _ in range(60):
+        item = items[int(rng.integers(0, len(items)))]
+        cut = int(rng.integers(0, len(item) + 1))
+        parts = [item[cut:], item[:cut]] if rng.random() < 0.5 else [item[: max(0, len(item) - int(rng.integers(0, 8)))]]
+        texts.append([x for p in parts for x in (*(f"v{y}" for y in rng.integers(0, 9, int(rng.integers(0, 6)))), *p)] + [f"z{rng.integers(0, 3)}"])
+    want = {(d, i): c for d, t in enumerate(texts) for i, x in enumerate(items) if x and (c := greedy(x, t, 5)) >= 0.8 * len(x)}
+    assert 20 < len(want) < 500
+    rows = spark.createDataFrame([(d, " ".join(t)) for d, t in enumerate(texts)], "doc_id long, text string")
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
+    for limit in (10**6, 0):
+        assert {(r.doc_id, r.item_id): r.n_covered for r in decontaminate.contaminated(rows, bench, broadcast_words=limit).collect()} == want
+
+
+def test_contamination_in_a_very_long_text(spark):
+    item = words(41, 40)
+    long = " ".join([*words(42, 60_000), *item[20:], *words(43, 60_000), *item[:20]])
+    rows = spark.createDataFrame([(1, long), (1, long), (2, None)], "doc_id long, text string")
+    bench = spark.createDataFrame([(7, " ".join(item), "clash")], "item_id long, text string, doc_id string")
+    for limit in (10**6, 0):
+        assert {(r.doc_id, r.item_id, r.n_covered) for r in decontaminate.contaminated(rows, bench, broadcast_words=limit).collect()} == {(1, 7, 40)}
+
+
 def test_trigram_queries():
     assign, access, run = (secrets.trigram_query(r) for r in secrets.RULES)
     assert run == secrets.ALL and secrets.trigrams(access) == {"AKI", "KIA"} and {"tok", "oke", "ken", "pas", "key"} <= secrets.trigrams(assign)
