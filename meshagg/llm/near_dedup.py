@@ -20,7 +20,10 @@ from meshagg.llm.tokens import mix, shingle_sets
 
 BUCKET_BITS, ZERO_BITS, MANTISSA_BITS, ROWS_A_BAND = 7, 6, 10, 4
 BUCKETS = 1 << BUCKET_BITS
+BANDS = BUCKETS // ROWS_A_BAND
 EMPTY = np.uint16(0)
+#: A share of all documents beyond which copies of one set are a hot group.
+HOT = 0.002
 #: Constant of the expected number of random register collisions (published approximation).
 COLLISION = 0.169919487159739093975315012348
 
@@ -53,7 +56,7 @@ def band_keys(regs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Keys of the bands with any register filled: (row, key)."""
     words = np.ascontiguousarray(regs).view(np.uint64).reshape(len(regs), BUCKETS // ROWS_A_BAND)
     keys = mix(words ^ mix(np.arange(1, words.shape[1] + 1, dtype=np.uint64))[None, :])
-    keys = keys & ~np.uint64(31) | np.arange(words.shape[1], dtype=np.uint64)  # the last bits number the band
+    keys = keys & ~np.uint64(BANDS - 1) | np.arange(words.shape[1], dtype=np.uint64)  # the last bits number the band
     row, band = np.nonzero(words)
     return row, keys[row, band].view(np.int64)
 
@@ -117,35 +120,8 @@ def _verifier(shingle: int, percent: int):
     return run
 
 
-def _tiles(shingle: int, percent: int, least: float):
-    """Verified links across components in each (band, x, y) tile, no more than join its members together; rows come sorted by tile."""
-
-    def tile(pdf: pd.DataFrame) -> tuple[list, list]:
-        out: tuple[list, list] = ([], [])
-        ids, n, (left, right) = pdf["doc_id"].to_numpy(), pdf["n_shingles"].to_numpy(), (np.flatnonzero(pdf[c].to_numpy()) for c in ("left", "right"))
-        comp = np.unique(pdf["component"].to_numpy(), return_inverse=True)[1]
-        regs = np.frombuffer(b"".join(pdf["regs"]), np.uint16).reshape(-1, BUCKETS)
-        exact = None
-        for i in left:
-            j = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
-            j = j[estimate(regs[i][None, :], regs[j], n[i], n[j]) >= least] if len(j) else j
-            if not len(j):
-                continue
-            if exact is None:
-                parts = [(h, np.diff(bounds)) for _, _, h, bounds in shingle_sets(pa.array(pdf["text"], pa.string()), shingle)]
-                local = np.unique(np.concatenate([x[0] for x in parts]), return_inverse=True)[1]
-                exact = local, np.concatenate([[0], np.cumsum(np.concatenate([x[1] for x in parts]))]), np.zeros(local.max() + 1, np.int64)
-            local, at, mark = exact
-            own = local[at[i] : at[i + 1]]
-            mark[own] = 1
-            common = np.array([mark[local[at[k] : at[k + 1]]].sum() for k in j])
-            mark[own] = 0
-            for k in j[100 * common >= percent * (n[i] + n[j] - common)]:
-                if comp[k] != comp[i]:
-                    comp[comp == comp[k]] = comp[i]
-                    out[0].append(min(ids[i], ids[k]))
-                    out[1].append(max(ids[i], ids[k]))
-        return out
+def _by_tile(work, columns: dict[str, str]):
+    """Apply ``work`` to the rows of each (band, x, y); rows come sorted by tile."""
 
     def run(batches):
         rest = None
@@ -156,18 +132,74 @@ def _tiles(shingle: int, percent: int, least: float):
             key = pdf[["band", "x", "y"]].to_numpy()
             cut = np.flatnonzero((key[1:] != key[:-1]).any(1)) + 1
             rest = pdf.iloc[cut[-1] if len(cut) else 0 :]
-            pairs: tuple[list, list] = ([], [])
-            for lo, hi in zip([0, *cut[:-1]], cut, strict=False):
-                for have, new in zip(pairs, tile(pdf.iloc[lo:hi]), strict=True):
-                    have += new
-            yield pd.DataFrame({"a": np.array(pairs[0], np.int64), "b": np.array(pairs[1], np.int64)}).drop_duplicates()
+            done = [work(pdf.iloc[lo:hi]) for lo, hi in zip([0, *cut[:-1]], cut, strict=False)]
+            if done:
+                yield pd.concat(done).astype(columns)
         if rest is not None:
-            a, b = tile(rest)
-            yield pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)}).drop_duplicates()
+            yield work(rest).astype(columns)
 
     return run
 
 
+def _likely(pdf: pd.DataFrame, percent: int, least: float):
+    """(left row, rows on the right of other components whose sizes and registers allow a link) of a tile.
+
+    Two documents may meet in many bands; they are compared in the first open one that they share.
+    """
+    n, (left, right) = pdf["n_shingles"].to_numpy(), (np.flatnonzero(pdf[c].to_numpy()) for c in ("left", "right"))
+    comp = np.unique(pdf["component"].to_numpy(), return_inverse=True)[1]
+    regs = np.frombuffer(b"".join(pdf["regs"]), np.uint16).reshape(-1, BUCKETS)
+    nth = int(pdf["band"].iloc[0]) & (BANDS - 1)
+    open_ = (pdf["open"].to_numpy()[:, None] >> np.arange(BANDS)) & 1 > 0
+    before = np.ascontiguousarray(np.where(open_, regs.view(np.uint64), 0)[:, :nth].T)  # open bands before this one
+    for i in left:
+        j = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
+        if len(j) and len(own := np.flatnonzero(before[:, i])):
+            j = j[~(before[own] == before[own, i][:, None]).any(0)[j]]
+        j = j[estimate(regs[i][None, :], regs[j], n[i], n[j]) >= least] if len(j) else j
+        if len(j):
+            yield i, j, comp
+
+
+def _live(percent: int, least: float):
+    """The rows of a tile that registers leave any partner in; no more rows than came in, and no texts."""
+
+    def work(pdf: pd.DataFrame) -> pd.DataFrame:
+        keep = np.zeros(len(pdf), bool)
+        for i, j, _ in _likely(pdf, percent, least):
+            keep[i] = keep[j] = True
+        return pdf.loc[keep, list(_TILE)]
+
+    return _by_tile(work, _TILE)
+
+
+_TILE = {"band": "int64", "x": "int32", "y": "int32", "doc_id": "int64", "component": "int64", "left": "bool", "right": "bool"}
+
+
+def _links(shingle: int, percent: int, least: float):
+    """Verified links across components in each tile, no more than join its members together."""
+
+    def work(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, n = pdf["doc_id"].to_numpy(), pdf["n_shingles"].to_numpy()
+        parts = [(h, np.diff(bounds)) for _, _, h, bounds in shingle_sets(pa.array(pdf["text"], pa.string()), shingle)]
+        local = np.unique(np.concatenate([x[0] for x in parts]), return_inverse=True)[1]
+        at, mark = np.concatenate([[0], np.cumsum(np.concatenate([x[1] for x in parts]))]), np.zeros(local.max() + 1, np.int64)
+        out: list[tuple] = []
+        for i, j, comp in _likely(pdf, percent, least):
+            j = j[comp[j] != comp[i]]  # links found since may have joined them
+            own = local[at[i] : at[i + 1]]
+            mark[own] = 1
+            common = np.array([mark[local[at[k] : at[k + 1]]].sum() for k in j], np.int64)
+            mark[own] = 0
+            for k in j[100 * common >= percent * (n[i] + n[j] - common)]:
+                if comp[k] != comp[i]:
+                    comp[comp == comp[k]] = comp[i]
+                    out.append((min(ids[i], ids[k]), max(ids[i], ids[k])))
+        return pd.DataFrame(out, columns=["a", "b"])
+
+    return _by_tile(work, {"a": "int64", "b": "int64"})
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block: int = 1024) -> DataFrame:
     """``docs(doc_id, text, ...)`` -> ``(doc_id, n_shingles, component_id, kept, n_links)`` for every row.
 
@@ -183,10 +215,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sketch = materialise(docs.mapInArrow(_sketcher(shingle), "doc_id long, n_shingles long, print_a long, print_b long, regs binary, bands array<long>"), "sketches")
     same = ["n_shingles", "print_a", "print_b"]
-    heads = sketch.where("n_shingles > 0").groupBy(*same).agg(F.min("doc_id").alias("head"))
-    lone = sketch.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("head"))
-    member = materialise(sketch.where("n_shingles > 0").select("doc_id", *same).join(heads, same).select("doc_id", "n_shingles", "head").union(lone), "members")
-    first = member.where("doc_id = head and n_shingles > 0").select("doc_id")
+    some = sketch.where("n_shingles > 0").select("doc_id", *same)
+    heads = materialise(some.groupBy(*same).agg(F.min("doc_id").alias("head"), F.count("*").alias("size")), "heads")  # a row for each different set
+    first = heads.select(F.col("head").alias("doc_id"))
 
     bands = sketch.select("doc_id", F.explode("bands").alias("band")).join(first, "doc_id", "left_semi")
     busy = bands.groupBy("band").agg(F.min("doc_id").alias("centre"), F.count("*").alias("size")).where("size > 1")
@@ -219,15 +250,27 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     dealt = open_.withColumn("n", F.ceil(F.col("size") / F.greatest(F.lit(block), 2 * F.sqrt("size"))).cast("int")).withColumn("i", F.pmod(F.xxhash64("doc_id", "band"), F.col("n")).cast("int"))
     tiles = dealt.select("band", "doc_id", "component", "i", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("j"))
     tiles = tiles.select("band", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "doc_id", "component", (F.col("i") <= F.col("j")).alias("left"), (F.col("i") >= F.col("j")).alias("right"))
-    rows = tiles.join(regs, "doc_id").join(texts, "doc_id")
-    extra = materialise(rows.repartition("band", "x", "y").sortWithinPartitions("band", "x", "y").mapInPandas(_tiles(shingle, percent, least), "a long, b long").distinct(), "links")
+    dealt_by = lambda rows: rows.repartition("band", "x", "y").sortWithinPartitions("band", "x", "y")
+    kind = "band long, x int, y int, doc_id long, component long, left boolean, right boolean"
+    number = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("band").bitwiseAND(BANDS - 1).cast("int"))
+    regs = materialise(regs.join(open_.groupBy("doc_id").agg(F.bit_or(number).alias("open")), "doc_id"), "registers")
+    live = materialise(dealt_by(tiles.join(regs, "doc_id")).mapInPandas(_live(percent, least), kind), "live")  # texts follow only those that can link
+    extra = materialise(dealt_by(live.join(regs, "doc_id").join(texts, "doc_id")).mapInPandas(_links(shingle, percent, least), "a long, b long").distinct(), "links")
     links = links.union(extra)
     if not extra.isEmpty():
         found = connected_components(links)
 
     degree = links.select(F.explode(F.array("a", "b")).alias("head")).groupBy("head").agg(F.count("*").alias("n_links"))
-    out = member.join(found.withColumnRenamed("node", "head"), "head", "left").join(degree, "head", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component", "head").alias("component_id"), (F.col("doc_id") == F.coalesce("component", "head")).alias("kept"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    told = heads.join(found.withColumnRenamed("node", "head"), "head", "left").join(degree, "head", "left")
+    told = materialise(told.select(*same, "size", F.coalesce("component", "head").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links")), "told")
+    # Documents find their set's row; sets of more than HOT of all documents are fewer than 1 / HOT and go to every task.
+    most = HOT * (heads.agg(F.sum("size")).first()[0] or 0)
+    hot = F.broadcast(told.where(F.col("size") > max(1.0, most)).select(*same, F.struct("component_id", "n_links").alias("_hot")))
+    some = some.join(hot, same, "left")
+    out = some.where("_hot is not null").select("doc_id", "n_shingles", "_hot.component_id", "_hot.n_links")
+    out = out.union(some.where("_hot is null").join(told, same).select("doc_id", "n_shingles", "component_id", "n_links"))
+    out = out.union(sketch.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links")))
+    return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"), "n_links")
 
 
 def op1_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
