@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from meshagg.functions.draws import digest, digest_sql, draw, part, part_sql
@@ -33,25 +33,42 @@ def fm_count(*key) -> list[Column]:
     return out
 
 
-def fm_sum(weight: Column, *key, bits: int = 24) -> list[Column]:
+def fm_sum(weight: Column, *key) -> list[Column]:
     """The synopsis of a whole number: what the OR of that many units would look like, bit by bit, at a cost that doesn't depend on it.
 
     Bit i of a map is set with probability 1 - (1 - 2^-(i+1))^weight, independently, so the OR of the synopses of two
-    numbers has the law of that of their sum. Negative weights are not allowed; zero gives the empty synopsis.
+    numbers has the law of that of their sum. All 32 bits of a map are drawn. Negative weights are not allowed; zero gives
+    the empty synopsis.
     """
+    drawn = F.transform(F.sequence(F.lit(0), F.lit(WIDTH - 1)), lambda i: F.struct(i.alias("i"), F.pow(1 - F.pow(F.lit(2.0), -(i + 1)), weight).alias("miss"), F.array(*[digest("fs", q, i, *key) for q in range(MAPS // 4)]).alias("hexes")))
 
     def one(c: int) -> Column:
-        def step(acc, i):
-            hexes = digest("fs", c, i, *key)
-            miss = F.pow(1 - F.pow(F.lit(2.0), -(i + 1)), weight)
-            put = lambda nth, at: F.when(part(hexes, nth) / 4294967296.0 >= miss, _shift(at)).otherwise(F.lit(0).cast("long"))
-            return acc.bitwiseOR(put(0, i)).bitwiseOR(put(1, i + 32))
+        def step(acc, x):
+            put = lambda h: F.when(part(x["hexes"][c // 2], 2 * (c % 2) + h) / 4294967296.0 >= x["miss"], _shift(x["i"] + 32 * h)).otherwise(F.lit(0).cast("long"))
+            return acc.bitwiseOR(put(0)).bitwiseOR(put(1))
 
-        return F.aggregate(F.sequence(F.lit(0), F.lit(bits - 1)), F.lit(0).cast("long"), step)
+        return F.aggregate(drawn, F.lit(0).cast("long"), step)
 
     return [one(c).alias(COLUMNS[c]) for c in range(MAPS // 2)]
 
 
+def sum_synopses(rows: DataFrame, weight: str, by: tuple[str, ...], *key, replay: bool = True) -> DataFrame:
+    """Fused ``fm_sum`` synopses of the rows of each group: a row a bit, so that the draws stay in generated code, and one OR.
+
+    Without ``replay`` the draws come from a 64-bit hash, which costs a tenth but which other engines don't have.
+    """
+    bit = F.col("_bit")
+    bits = rows.withColumn("_bit", F.explode(F.sequence(F.lit(0), F.lit(WIDTH - 1)))).withColumn("_miss", F.pow(1 - F.pow(F.lit(2.0), -(bit + 1)), F.col(weight)))
+    cols = []
+    for c in range(MAPS // 2):
+        hexes = digest("fs", c // 2, bit, *key)
+        both = F.xxhash64(F.lit(c), bit, *[k if isinstance(k, Column) else F.lit(k) for k in key])
+        drawn = [part(hexes, 2 * (c % 2) + h) for h in (0, 1)] if replay else [both.bitwiseAND(F.lit(2**32 - 1)), F.shiftrightunsigned(both, 32)]
+        put = lambda h, drawn=drawn: F.when(drawn[h] / 4294967296.0 >= F.col("_miss"), _shift(bit + 32 * h)).otherwise(F.lit(0).cast("long"))
+        cols.append(put(0).bitwiseOR(put(1)).alias(COLUMNS[c]))
+    return bits.select(*by, *cols).groupBy(*by).agg(*fm_fuse())
+
+
 def fm_fuse() -> list[Column]:
     """Fusion: OR, which is commutative, associative and idempotent."""
     return [F.bit_or(c).alias(c) for c in COLUMNS]
@@ -116,6 +133,15 @@ def fm_count_sql(*key: str) -> list[str]:
     return out
 
 
+def fm_sum_sql(weight: str, *key: str) -> list[str]:
+    out = []
+    for c in range(MAPS // 2):
+        hexes = digest_sql("'fs'", str(c // 2), "i", *key)
+        low, high = (f"list_sum(list_transform(range({WIDTH}), lambda i: CASE WHEN {part_sql(hexes, 2 * (c % 2) + h)} / 4294967296.0 >= pow(1 - pow(2.0, -(i + 1)), {weight}) THEN 1::BIGINT << i::INT ELSE 0 END))::BIGINT" for h in (0, 1))
+        out.append(f"((CASE WHEN {high} >= 2147483648 THEN {high} - 4294967296 ELSE {high} END) * 4294967296 + {low}) AS {COLUMNS[c]}")
+    return out
+
+
 def fm_estimate_sql() -> str:
     ones = lambda x: f"bit_count({x} & ~({x} + 1))::INT"
     runs = [ones(x) for c in COLUMNS for x in (f"({c} & 4294967295)", f"(({c} >> 32) & 4294967295)")]

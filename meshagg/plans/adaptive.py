@@ -23,19 +23,28 @@ def link_masks(net: Net, runs: DataFrame, loss: Loss, first: int, epochs: int, a
 
 
 def hybrid_block(net: Net, modes: DataFrame, masks: DataFrame, first: int, epochs: int) -> DataFrame:
-    """``(run, node, mask, sketched)`` for one block under given modes."""
+    """``(run, node, mask, sketched, border)`` for one block under given modes."""
     live = sweep.scheme_edges(net, "hybrid", modes).join(masks, ["run", "src", "dst", "level"])
     got = sweep.reach(live, net.depth, epochs)
-    exact = sweep.exact_nodes(net, modes).select("run", "node", F.lit(False).alias("sketched"))
-    return got.join(exact, ["run", "node"], "left").select("run", "node", "mask", F.coalesce("sketched", F.lit(True)).alias("sketched"))
+    rows = got.join(modes, ["run", "node"]).join(sweep.border_nodes(net, modes), ["run", "node"], "left")
+    return rows.select("run", "node", "mask", ((F.col("mode") == "M") | F.col("border").isNotNull()).alias("sketched"), "border")
 
 
-def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, period: int = 10, threshold: float = 0.9, shrink_margin: float = 0.05, start: int = 1, target: str = "half_max", reporters: str = "frontier", damper: bool = False, first: int = 0) -> tuple[DataFrame, DataFrame]:
-    """``runs(run, strategy, ...)`` -> (``(run, epoch, node, sketched)`` of every contribution, ``(run, block, node, mode)``).
+def estimated_share(net: Net, got: DataFrame, first: int, epochs: int) -> DataFrame:
+    """``(run, pct)``: the contributing share as the network itself learns it, from a Count that rides along with the query."""
+    heard = sweep.by_epoch(got, first, epochs, ("run", "sketched", "border"))
+    nodes = heard.select("epoch", "node").distinct()
+    count = sweep.gather(heard, nodes.withColumn("value", F.lit(1).cast("long")), sweep.unit_synopses(nodes, "epoch", "node"), replay=False)
+    return count.groupBy("run").agg((F.sum("answer") / (net.m * epochs)).alias("pct"))
+
+
+def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, period: int = 10, threshold: float = 0.9, shrink_margin: float = 0.05, start: int = 1, target: str = "half_max", reporters: str = "frontier", damper: bool = False, first: int = 0, signal: str = "exact") -> tuple[DataFrame, DataFrame]:
+    """``runs(run, strategy, ...)`` -> (``(run, epoch, node, sketched, border)`` of every contribution, ``(run, block, node, mode)``).
 
     After each period the mean contributing share of the block is compared with the threshold and ``uniform`` or
     ``targeted`` runs take one step; ``fixed`` runs keep their zone. With ``damper`` a run that would turn from growing to
-    shrinking or back holds once instead.
+    shrinking or back holds once instead. The share is that of the nodes which contributed, or with ``signal="estimate"``
+    the one that the root reads off a Count which rides along.
     """
     modes = settle(zones.initial_modes(net, start, runs.select("run")), "modes")
     heard, labels, before = None, None, None
@@ -43,13 +52,14 @@ def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, perio
         at = first + block * period
         masks = settle(link_masks(net, runs, loss, at, period), "masks")
         got = settle(hybrid_block(net, modes, masks, at, period), "heard")
-        rows = sweep.by_epoch(got, at, period, ("run", "sketched"))
+        rows = sweep.by_epoch(got, at, period, ("run", "sketched", "border"))
         heard = rows if heard is None else heard.unionByName(rows)
         own = modes.withColumn("block", F.lit(block))
         labels = own if labels is None else labels.unionByName(own)
         if block + 1 == epochs // period:
             break
-        share = runs.select("run").join(got.groupBy("run").agg((F.sum(F.bit_count("mask")) / (net.m * period)).alias("pct")), "run", "left").select("run", F.coalesce("pct", F.lit(0.0)).alias("pct"))
+        told = estimated_share(net, got, at, period) if signal == "estimate" else got.groupBy("run").agg((F.sum(F.bit_count("mask")) / (net.m * period)).alias("pct"))
+        share = runs.select("run").join(told, "run", "left").select("run", F.coalesce("pct", F.lit(0.0)).alias("pct"))
         action = zones.decide(share, threshold, shrink_margin)
         if damper:
             action = settle(action, "action")

@@ -26,6 +26,9 @@ def delivery_mask(loss: Column, first: int, epochs: int, attempts: int = 1, seed
     """Bit i tells whether the message of epoch ``first + i`` over the link (src, dst) arrives in one of ``attempts``. The draw
     depends on link, epoch and attempt alone, so runs that differ in loss or scheme share it."""
 
+    if not 0 < epochs <= MOST:
+        raise ValueError(f"a mask holds 1 to {MOST} epochs, not {epochs}")
+
     def step(acc, i):
         got = None
         for a in range(attempts):
@@ -77,11 +80,15 @@ def scheme_edges(net: Net, scheme: str, modes: DataFrame | None = None) -> DataF
     return low.select("run", "src", "dst", "level").union(heard.select("run", "src", "dst", "level"))
 
 
-def exact_nodes(net: Net, modes: DataFrame) -> DataFrame:
-    """``(run, node)``: tree nodes without a multipath node above them; their partials are added exactly at the root."""
-    zone = modes.where("mode = 'M'").select("run", F.col("node").alias("anc"))
-    held = net.up.join(zone, "anc").select("run", "node").distinct()
-    return modes.select("run", "node").join(held, ["run", "node"], "left_anti")
+def border_nodes(net: Net, modes: DataFrame) -> DataFrame:
+    """``(run, node, border)`` of tree nodes below the multipath zone: the tree node through which their partial enters it.
+
+    The zone holds every tree ancestor of its nodes, so there is exactly one such node on the way up; its parent converts.
+    Tree nodes without one are added exactly at the root.
+    """
+    t, m = (modes.where(F.col("mode") == k).select("run", F.col("node").alias(c)) for k, c in (("T", "anc"), ("M", "parent")))
+    gate = net.tree.select(F.col("node").alias("anc"), "parent").join(t, "anc").join(m, ["run", "parent"], "left_semi").select("run", "anc")
+    return net.up.join(gate, "anc").select("run", "node", F.col("anc").alias("border"))
 
 
 def unit_synopses(keys: DataFrame, *by: str) -> DataFrame:
@@ -89,18 +96,23 @@ def unit_synopses(keys: DataFrame, *by: str) -> DataFrame:
     return keys.select(*by, *synopsis.fm_count(*[F.col(c) for c in by]))
 
 
-def gather(contributors: DataFrame, values: DataFrame, synopses: DataFrame | None, extra: tuple[str, ...] = ("run",)) -> DataFrame:
-    """Answers at the root: ``(run, epoch, contributing, exact, estimate, answer)``.
+def gather(contributors: DataFrame, values: DataFrame, synopses: DataFrame | None, extra: tuple[str, ...] = ("run",), replay: bool = True) -> DataFrame:
+    """Answers at the root: ``(run, epoch, contributing, exact, estimate, answer, held)``.
 
-    ``contributors(run, epoch, node, sketched)``; ``values(epoch, node, value)``. Values of nodes that aren't sketched are
-    added exactly; synopses of the others are fused and evaluated.
+    ``contributors(run, epoch, node, sketched[, border])``; ``values(epoch, node, value)``. Values of nodes that aren't
+    sketched are added exactly. Below the zone, values are added exactly up to the border, where the sum becomes one
+    synopsis, keyed by the border node; nodes of the zone bring their own ``synopses(epoch, node, ...)``. All are fused and
+    evaluated once. ``held`` is the exact sum of what contributed.
     """
-    e = list(extra)
+    e = [*extra, "epoch"]
+    contributors = contributors if "border" in contributors.columns else contributors.withColumn("border", F.lit(None).cast("long"))
     rows = contributors.join(values, ["epoch", "node"])
-    aggs = [F.count("*").alias("contributing"), F.coalesce(F.sum(F.when(~F.col("sketched"), F.col("value"))), F.lit(0)).alias("exact"), F.sum("value").alias("held")]
+    base = rows.groupBy(*e).agg(F.count("*").alias("contributing"), F.coalesce(F.sum(F.when(~F.col("sketched"), F.col("value"))), F.lit(0)).alias("exact"), F.sum("value").alias("held"))
     if synopses is None:
-        return rows.groupBy(*e, "epoch").agg(*aggs).select(*e, "epoch", "contributing", "exact", F.lit(0.0).alias("estimate"), F.col("exact").cast("double").alias("answer"), "held")
-    rows = rows.join(synopses, ["epoch", "node"])
-    fused = [F.bit_or(F.when(F.col("sketched"), F.col(c)).otherwise(F.lit(0).cast("long"))).alias(c) for c in synopsis.COLUMNS]
-    out = rows.groupBy(*e, "epoch").agg(*aggs, *fused).withColumn("estimate", synopsis.fm_estimate())
-    return out.select(*e, "epoch", "contributing", "exact", "estimate", (F.col("exact") + F.col("estimate")).alias("answer"), "held")
+        return base.select(*e, "contributing", "exact", F.lit(0.0).alias("estimate"), F.col("exact").cast("double").alias("answer"), "held")
+    partial = rows.where("border is not null").groupBy(*e, "border").agg(F.sum("value").alias("partial"))
+    turned = synopsis.sum_synopses(partial, "partial", tuple(e), "cv", F.col("epoch"), F.col("border"), replay=replay)
+    own = contributors.where("sketched and border is null").join(synopses, ["epoch", "node"]).select(*e, *synopsis.COLUMNS)
+    fused = own.union(turned.select(*e, *synopsis.COLUMNS)).groupBy(*e).agg(*synopsis.fm_fuse()).select(*e, synopsis.fm_estimate().alias("estimate"))
+    out = base.join(fused, e, "left").withColumn("estimate", F.coalesce("estimate", F.lit(0.0)))
+    return out.select(*e, "contributing", "exact", "estimate", (F.col("exact") + F.col("estimate")).alias("answer"), "held")

@@ -31,17 +31,17 @@ def four_schemes(spark, net, losses, loss, epochs=100, first=0, period=10, **opt
         own = masks.join(sweep.scheme_edges(net, "tree").select("src", "dst"), ["src", "dst"])
         got = sweep.by_epoch(sweep.tree_reach(own, net.up), at, n).withColumn("sketched", F.lit(False))
         wide = sweep.by_epoch(sweep.reach(masks, net.depth, n), at, n).withColumn("sketched", F.lit(True)).withColumn("run", F.regexp_replace("run", "^tree", "multipath"))
-        both = got.select("run", "epoch", "node", "sketched").union(wide.select("run", "epoch", "node", "sketched"))
+        both = got.select("run", "epoch", "node", "sketched").union(wide.select("run", "epoch", "node", "sketched")).withColumn("border", F.lit(None).cast("long"))
         parts = both if parts is None else parts.union(both)
     heard, labels = adaptive.run_adaptive(net, runs.where("strategy <> 'fixed'"), loss, epochs, period, first=first, **options)
-    return runs.select("run", "scheme", "p"), settle(parts.unionByName(heard.select("run", "epoch", "node", "sketched")), "contributions"), settle(labels, "labels")
+    return runs.select("run", "scheme", "p"), settle(parts.unionByName(heard.select("run", "epoch", "node", "sketched", "border")), "contributions"), settle(labels, "labels")
 
 
 def count_answers(spark, net, runs, heard):
     """Count per run and epoch, joined to the runs."""
     nodes = heard.select("epoch", "node").distinct()
     syn = settle(sweep.unit_synopses(nodes, "epoch", "node"), "units")
-    res = sweep.gather(heard, nodes.withColumn("value", F.lit(1).cast("long")), syn)
+    res = sweep.gather(heard, nodes.withColumn("value", F.lit(1).cast("long")), syn, replay=False)
     return settle(res.join(F.broadcast(runs), "run").withColumn("truth", F.lit(float(net.m))), "answers")
 
 
@@ -87,9 +87,9 @@ def exp_sum_lab(spark, d):
     net = networks.lab54(spark, d)
     runs, heard, _ = four_schemes(spark, net, (0.0,), lambda e: deploy.loss_by_distance("dist", net.radius), 100)
     vals = settle(readings(spark, d).select("epoch", "node", F.col("total").alias("value")), "values")
-    syn = settle(vals.select("epoch", "node", *synopsis.fm_sum(F.col("value"), F.col("epoch"), F.col("node"))), "sums")
+    syn = settle(synopsis.sum_synopses(vals, "value", ("epoch", "node"), "sv", F.col("epoch"), F.col("node"), replay=False), "sums")
     truth = vals.groupBy("epoch").agg(F.sum("value").cast("double").alias("truth"))
-    res = sweep.gather(heard, vals, syn).join(truth, "epoch").join(F.broadcast(runs), "run")
+    res = sweep.gather(heard, vals, syn, replay=False).join(truth, "epoch").join(F.broadcast(runs), "run")
     return metrics.rms_error(res, ("scheme",), constant_truth=False)
 
 

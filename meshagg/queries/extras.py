@@ -12,8 +12,8 @@ from meshagg.operators import deploy, heavy, topology
 from meshagg.plans.planner import tree_combine
 from meshagg.queries.items import EPS, buckets
 from meshagg.queries.items import _WITHIN as WITHIN
-from meshagg.queries.netsql import READINGS, edges, heard, network, zone
-from meshagg.queries.network import EPOCHS, LOSS, contributors, readings
+from meshagg.queries.netsql import READINGS, network
+from meshagg.queries.network import answer_sql, on_stream, readings, stream_answer
 from meshagg.registry import query
 from meshagg.store import table
 
@@ -49,11 +49,13 @@ def agg_sample_moment(spark, d):
     return _sample(spark, d).agg(F.round(F.avg("value"), 6).alias("mean"), F.round(F.stddev_samp("value"), 6).alias("sd"), F.round(F.avg(F.col("value") * F.col("value")), 4).alias("second"))
 
 
-@query("agg_shared_zone", network("lab54") + zone() + edges("hybrid") + heard(str(LOSS), EPOCHS) + f" SELECT a.epoch, count(*) AS nodes, sum(r.cnt)::BIGINT AS n, sum(r.total)::BIGINT AS total, min(r.lo) AS lo, max(r.hi) AS hi FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")
+@query("agg_shared_zone", answer_sql("hybrid", "sum", "n") + f'SELECT s.epoch, s.contributing AS nodes, round(n.exact + n.estimate, 4) AS n, round(s.exact + s.estimate, 4) AS total, x.lo, x.hi FROM "sum" s JOIN n USING (epoch) JOIN (SELECT a.epoch, min(r.lo) AS lo, max(r.hi) AS hi FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch) x USING (epoch)')
 def agg_shared_zone(spark, d):
-    """Several queries in one sweep over one zone."""
-    rows = contributors(spark, networks.lab54(spark, d), "hybrid").join(readings(spark, d), ["epoch", "node"])
-    return rows.groupBy("epoch").agg(F.count("*").alias("nodes"), F.sum("cnt").alias("n"), F.sum("total").alias("total"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    """Several queries over one zone and one set of messages: count, sum, least and largest reading."""
+    total, n = stream_answer(spark, d, "hybrid", "total"), stream_answer(spark, d, "hybrid", "cnt")
+    ends = on_stream(spark, d, "hybrid").join(readings(spark, d), ["epoch", "node"]).groupBy("epoch").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    rows = total.select("epoch", F.col("contributing").alias("nodes"), F.round("answer", 4).alias("total")).join(n.select("epoch", F.round("answer", 4).alias("n")), "epoch")
+    return rows.join(ends, "epoch").select("epoch", "nodes", "n", "total", "lo", "hi")
 
 
 @query("udaf_deficient", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")

@@ -11,8 +11,8 @@ from meshagg.functions import gradients as g
 from meshagg.functions import synopsis
 from meshagg.operators import heavy, metrics, quantiles, topology
 from meshagg.plans import sweep
-from meshagg.queries.netsql import READINGS, edges, heard, network, zone
-from meshagg.queries.network import EPOCHS, LOSS, contributors, readings
+from meshagg.queries.netsql import READINGS, STREAM, edges, heard, network, zone
+from meshagg.queries.network import EPOCHS, LOSS, contributors, on_stream, readings
 from meshagg.registry import query
 from meshagg.store import once, table
 
@@ -312,10 +312,10 @@ def metric_relative(spark, d):
     return metrics.relative_error(_answers(spark, d)).select("epoch", F.round("error", 6).alias("error"))
 
 
-@query("metric_lost_share", _BASE + f"SELECT round(1 - (SELECT sum(r.cnt) FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node) / (SELECT sum(cnt) FROM {READINGS} WHERE epoch < {EPOCHS}), 6) AS lost")
+@query("metric_lost_share", network("lab54") + edges("tree") + heard(str(LOSS), STREAM) + f"SELECT round(1 - (SELECT sum(r.cnt) FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node) / (SELECT sum(cnt) FROM {READINGS}), 6) AS lost")
 def metric_lost_share(spark, d):
-    r = readings(spark, d).where(F.col("epoch") < EPOCHS)
-    got = r.join(contributors(spark, networks.lab54(spark, d), "tree"), ["epoch", "node"]).agg(F.sum("cnt").alias("got"))
+    r = readings(spark, d)
+    got = r.join(on_stream(spark, d, "tree"), ["epoch", "node"]).agg(F.sum("cnt").alias("got"))
     return r.agg(F.sum("cnt").alias("all")).join(F.broadcast(got)).select(F.round(1 - F.col("got") / F.col("all"), 6).alias("lost"))
 
 

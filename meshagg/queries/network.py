@@ -11,9 +11,9 @@ from meshagg.functions.draws import draw, draw_sql
 from meshagg.operators import deploy, topology
 from meshagg.operators import modes as zones
 from meshagg.plans import adaptive, sweep
-from meshagg.queries.netsql import READINGS, edges, heard, network, zone
+from meshagg.queries.netsql import READINGS, STREAM, answer, edges, heard, network, roles, zone
 from meshagg.registry import query
-from meshagg.store import table
+from meshagg.store import once, settle, table
 
 EPOCHS, LOSS, ZONE = 20, 0.2, 2
 
@@ -223,78 +223,134 @@ def mode_leader_exits(spark, d):
 # --- simple aggregates ---------------------------------------------------------------------------------------------
 
 
-def contributors(spark, net, scheme: str, loss: float = LOSS, epochs: int = EPOCHS, attempts: int = 1, modes=None):
-    """``(epoch, node, sketched)`` of one run under GLOBAL(loss)."""
+def contributors(spark, net, scheme: str, loss: float = LOSS, epochs: int = EPOCHS, attempts: int = 1, modes=None, first: int = 0):
+    """``(epoch, node, sketched, border)`` of one run under GLOBAL(loss), in blocks of as many epochs as a mask holds."""
     runs = spark.createDataFrame([("a",)], "run string")
-    masks = adaptive.link_masks(net, runs, lambda e: F.lit(loss), 0, epochs, attempts)
-    if scheme == "hybrid":
-        got = adaptive.hybrid_block(net, modes if modes is not None else zones.initial_modes(net, ZONE, runs), masks, 0, epochs)
-        return sweep.by_epoch(got, 0, epochs, ("sketched",))
-    if scheme == "tree":
-        own = masks.join(sweep.scheme_edges(net, "tree").select("src", "dst"), ["src", "dst"])
-        return sweep.by_epoch(sweep.tree_reach(own, net.up), 0, epochs, ()).withColumn("sketched", F.lit(False))
-    return sweep.by_epoch(sweep.reach(masks, net.depth, epochs), 0, epochs, ()).withColumn("sketched", F.lit(True))
+    out = None
+    for at in range(first, first + epochs, sweep.MOST):
+        n = min(sweep.MOST, first + epochs - at)
+        masks = adaptive.link_masks(net, runs, lambda e: F.lit(loss), at, n, attempts)
+        if scheme == "hybrid":
+            got = adaptive.hybrid_block(net, modes if modes is not None else zones.initial_modes(net, ZONE, runs), masks, at, n)
+            rows = sweep.by_epoch(got, at, n, ("sketched", "border"))
+        elif scheme == "tree":
+            own = masks.join(sweep.scheme_edges(net, "tree").select("src", "dst"), ["src", "dst"])
+            rows = sweep.by_epoch(sweep.tree_reach(own, net.up), at, n, ())
+        else:
+            rows = sweep.by_epoch(sweep.reach(masks, net.depth, n), at, n, ())
+        if scheme != "hybrid":
+            rows = rows.withColumn("sketched", F.lit(scheme == "multipath")).withColumn("border", F.lit(None).cast("long"))
+        rows = rows.select("epoch", "node", "sketched", "border")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
+_EPOCH = F.floor(F.unix_timestamp("ts") / 21600) - 78888
 
 
 def readings(spark, d):
     """``(epoch, node, cnt, total, lo, hi)`` of the event stream on 54 nodes: the one pass over raw rows."""
     v = F.round("value").cast("long")
-    e = table(spark, d, "events").select((F.floor(F.unix_timestamp("ts") / 21600) - 78888).alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), v.alias("v"))
-    return e.groupBy("epoch", "node").agg(F.count("*").alias("cnt"), F.sum("v").alias("total"), F.min("v").alias("lo"), F.max("v").alias("hi"))
+    e = table(spark, d, "events").select(_EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), v.alias("v"))
+    return once(spark, (d, "readings"), lambda: e.groupBy("epoch", "node").agg(F.count("*").alias("cnt"), F.sum("v").alias("total"), F.min("v").alias("lo"), F.max("v").alias("hi")))
+
+
+def on_stream(spark, d, scheme: str, attempts: int = 1):
+    """The contributors of every epoch of the event stream."""
+    lo, hi = readings(spark, d).agg(F.min("epoch"), F.max("epoch")).first()
+    return once(spark, (d, "heard", scheme, attempts), lambda: contributors(spark, networks.lab54(spark, d), scheme, epochs=int(hi - lo + 1), attempts=attempts, first=int(lo)))
+
+
+def stream_answer(spark, d, scheme: str, value):
+    """``(epoch, contributing, exact, estimate, answer, held)`` of a column of the readings, or of 1 for each node that has some."""
+    vals = readings(spark, d).select("epoch", "node", F.lit(1).cast("long").alias("value") if value is None else F.col(value).alias("value"))
+    if scheme == "tree":
+        return sweep.gather(on_stream(spark, d, scheme), vals, None, ())
+    own = sweep.unit_synopses(vals.select("epoch", "node"), "epoch", "node") if value is None else synopsis.sum_synopses(vals, "value", ("epoch", "node"), "sv", F.col("epoch"), F.col("node"))
+    return sweep.gather(on_stream(spark, d, scheme), vals, own, ())
+
+
+_ANSWER = {"count": ("1", synopsis.fm_count_sql("epoch", "node")), "n": ("q.cnt", synopsis.fm_sum_sql("v", "'sv'", "epoch", "node")), "sum": ("q.total", synopsis.fm_sum_sql("v", "'sv'", "epoch", "node"))}
+
+
+def answer_sql(scheme: str, *kinds: str) -> str:
+    """The network, who is heard in each epoch of the stream, and a table of answers for each kind."""
+    return network("lab54") + zone() + edges(scheme) + heard(str(LOSS), STREAM) + roles(scheme) + "".join(answer(k, READINGS, *_ANSWER[k]) for k in kinds) + " "
 
 
-_SKETCHED = "coalesce(a.node IN (SELECT u.node FROM up u JOIN modes m ON m.node = u.anc AND m.mode = 'M'), FALSE)"
 for _scheme in ("tree", "multipath", "hybrid"):
-    _base = network("lab54") + zone() + edges(_scheme) + heard(str(LOSS), EPOCHS)
-    _flag = {"tree": "FALSE", "multipath": "TRUE", "hybrid": _SKETCHED}[_scheme]
+    _base = network("lab54") + zone() + edges(_scheme) + heard(str(LOSS), STREAM)
 
-    def _count(spark, d, scheme=_scheme):
-        """Contributing nodes, those added exactly, and the sketch's number for the others."""
-        net = networks.lab54(spark, d)
-        got = contributors(spark, net, scheme)
-        rows = got.join(sweep.unit_synopses(got.select("epoch", "node").distinct(), "epoch", "node"), ["epoch", "node"])
-        fused = [F.bit_or(F.when(F.col("sketched"), F.col(c)).otherwise(F.lit(0).cast("long"))).alias(c) for c in synopsis.COLUMNS]
-        out = rows.groupBy("epoch").agg(F.count("*").alias("contributing"), F.count_if(~F.col("sketched")).alias("exact"), *fused)
-        return out.select("epoch", "contributing", "exact", F.round(synopsis.fm_estimate(), 6).alias("estimate"))
+    for _name, _value in (("count", None), ("sum", "total")):
 
-    _bits = ", ".join(f"bit_or(CASE WHEN sk THEN {c} ELSE 0 END) AS {c}" for c in synopsis.COLUMNS)
-    query(f"agg_count_{_scheme}", _base + f", f AS (SELECT a.epoch, a.node, {_flag} AS sk FROM alive a WHERE a.node <> 0), b AS (SELECT epoch, node, sk, {', '.join(synopsis.fm_count_sql('epoch', 'node'))} FROM f), g AS (SELECT epoch, count(*) AS contributing, count(*) FILTER (NOT sk) AS exact, {_bits} FROM b GROUP BY epoch) SELECT epoch, contributing, exact, CASE WHEN contributing = exact THEN 0 ELSE round({synopsis.fm_estimate_sql()}, 6) END AS estimate FROM g")(_count)
+        def _simple(spark, d, scheme=_scheme, value=_value):
+            """What contributing nodes hold, the part of it that is added exactly, and the number that the fused synopses give for the rest."""
+            return stream_answer(spark, d, scheme, value).select("epoch", "contributing", "exact", F.round("estimate", 4).alias("estimate"), "held")
 
-    def _sum(spark, d, scheme=_scheme):
-        net = networks.lab54(spark, d)
-        rows = contributors(spark, net, scheme).join(readings(spark, d), ["epoch", "node"])
-        return rows.groupBy("epoch").agg(F.sum("total").alias("held"), F.coalesce(F.sum(F.when(~F.col("sketched"), F.col("total"))), F.lit(0)).alias("exact"))
+        query(f"agg_{_name}_{_scheme}", answer_sql(_scheme, _name) + f'SELECT epoch, contributing, exact, round(estimate, 4) AS estimate, held FROM "{_name}"')(_simple)
+
+    def _avg(spark, d, scheme=_scheme):
+        """Sum over Count of the readings, each from its own exact part and synopsis."""
+        total, n = stream_answer(spark, d, scheme, "total"), stream_answer(spark, d, scheme, "cnt")
+        return total.select("epoch", F.col("answer").alias("t")).join(n.select("epoch", F.col("answer").alias("n")), "epoch").select("epoch", F.round(F.col("t") / F.col("n"), 4).alias("answer"))
 
-    query(f"agg_sum_{_scheme}", _base + f" SELECT a.epoch, sum(r.total)::BIGINT AS held, coalesce(sum(r.total) FILTER (NOT {_flag}), 0)::BIGINT AS exact FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")(_sum)
+    query(f"agg_avg_{_scheme}", answer_sql(_scheme, "sum", "n") + 'SELECT epoch, round((s.exact + s.estimate) / (n.exact + n.estimate), 4) AS answer FROM "sum" s JOIN n USING (epoch)')(_avg)
 
-    for _agg, _expr, _sql in (("avg", "round(sum(total) / sum(cnt), 6)", "round(sum(r.total) / sum(r.cnt), 6)"), ("min", "min(lo)", "min(r.lo)"), ("max", "max(hi)", "max(r.hi)")):
+    for _agg, _expr, _sql in (("min", "min(lo)", "min(r.lo)"), ("max", "max(hi)", "max(r.hi)")):
 
         def _one(spark, d, scheme=_scheme, expr=_expr):
-            rows = contributors(spark, networks.lab54(spark, d), scheme).join(readings(spark, d), ["epoch", "node"])
-            return rows.groupBy("epoch").agg(F.expr(expr).alias("answer"))
+            return on_stream(spark, d, scheme).join(readings(spark, d), ["epoch", "node"]).groupBy("epoch").agg(F.expr(expr).alias("answer"))
 
         query(f"agg_{_agg}_{_scheme}", _base + f" SELECT a.epoch, {_sql} AS answer FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")(_one)
 
     def _sample(spark, d, scheme=_scheme):
         """Uniform sample of ten readings an epoch: those with the least draws, which merging and duplicates leave as they are."""
-        e = table(spark, d, "events").select("event_id", (F.floor(F.unix_timestamp("ts") / 21600) - 78888).alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
-        rows = e.join(contributors(spark, networks.lab54(spark, d), scheme), ["epoch", "node"])
+        e = table(spark, d, "events").select("event_id", _EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
+        rows = e.join(on_stream(spark, d, scheme), ["epoch", "node"])
         w = Window.partitionBy("epoch").orderBy(draw("bk", F.col("event_id")), "event_id")
         return rows.withColumn("rn", F.row_number().over(w)).where("rn <= 10").select("epoch", "event_id")
 
     query(f"agg_sample_{_scheme}", _base + f" SELECT a.epoch, e.event_id FROM alive a JOIN (SELECT event_id, floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node QUALIFY row_number() OVER (PARTITION BY a.epoch ORDER BY {draw_sql(repr('bk'), 'e.event_id')}, e.event_id) <= 10")(_sample)
 
     def _distinct(spark, d, scheme=_scheme):
-        e = table(spark, d, "events").select("user_id", (F.floor(F.unix_timestamp("ts") / 21600) - 78888).alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
-        return e.join(contributors(spark, networks.lab54(spark, d), scheme), ["epoch", "node"]).groupBy("epoch").agg(F.countDistinct("user_id").alias("users"))
+        """Different users heard: by sets up the tree; else by synopses of their ids, one a node and epoch, which sets of tree nodes join as synopses too."""
+        users = table(spark, d, "events").select(_EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), "user_id").distinct()
+        if scheme == "tree":
+            return users.join(on_stream(spark, d, scheme), ["epoch", "node"]).groupBy("epoch").agg(F.countDistinct("user_id").cast("double").alias("users"))
+        bits = users.select("epoch", "node", *synopsis.fm_count(F.lit("du"), F.col("user_id"))).groupBy("epoch", "node").agg(*synopsis.fm_fuse())
+        fused = bits.join(on_stream(spark, d, scheme), ["epoch", "node"]).groupBy("epoch").agg(*synopsis.fm_fuse())
+        return fused.select("epoch", F.round(synopsis.fm_estimate(), 4).alias("users"))
+
+    _users = f"JOIN (SELECT user_id, floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node"
+    if _scheme == "tree":
+        _ask = f" SELECT a.epoch, count(DISTINCT e.user_id)::DOUBLE AS users FROM alive a {_users} GROUP BY a.epoch"
+    else:
+        _ask = f", g AS (SELECT DISTINCT a.epoch, e.user_id FROM alive a {_users}), b AS (SELECT epoch, {', '.join(synopsis.fm_count_sql(repr('du'), 'user_id'))} FROM g), f AS (SELECT epoch, {', '.join(f'bit_or({c}) AS {c}' for c in synopsis.COLUMNS)} FROM b GROUP BY epoch) SELECT epoch, round({synopsis.fm_estimate_sql()}, 4) AS users FROM f"
+    query(f"agg_distinct_{_scheme}", _base + _ask)(_distinct)
+
+
+def _adaptive(strategy):
+    def run(spark, d):
+        """Count in the hybrid under control: the zone follows the share that a riding Count estimates."""
+        net = networks.lab54(spark, d)
+        runs = spark.createDataFrame([("a", strategy)], "run string, strategy string")
+        heard, _ = adaptive.run_adaptive(net, runs, lambda e: F.lit(LOSS), 60, signal="estimate", damper=True)
+        heard = settle(heard, "heard")
+        nodes = heard.select("epoch", "node").distinct()
+        res = sweep.gather(heard, nodes.withColumn("value", F.lit(1).cast("long")), sweep.unit_synopses(nodes, "epoch", "node"))
+        return res.select("epoch", "contributing", "exact", F.round("estimate", 4).alias("estimate"))
+
+    return run
+
 
-    query(f"agg_distinct_{_scheme}", _base + " SELECT a.epoch, count(DISTINCT e.user_id) AS users FROM alive a JOIN (SELECT user_id, floor(epoch(ts))::BIGINT // 21600 - 78888 AS epoch, event_id % 54 + 1 AS node FROM events) e ON e.epoch = a.epoch AND e.node = a.node GROUP BY a.epoch")(_distinct)
+query("agg_count_adaptive_uniform")(_adaptive("uniform"))
+query("agg_count_adaptive_targeted")(_adaptive("targeted"))
 
 
-@query("agg_sum_retransmit", network("lab54") + edges("tree") + heard(str(LOSS), EPOCHS, 3) + f" SELECT a.epoch, sum(r.total)::BIGINT AS held FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")
+@query("agg_sum_retransmit", network("lab54") + edges("tree") + heard(str(LOSS), STREAM, 3) + f" SELECT a.epoch, sum(r.total)::BIGINT AS held FROM alive a JOIN {READINGS} r ON r.epoch = a.epoch AND r.node = a.node GROUP BY a.epoch")
 def agg_sum_retransmit(spark, d):
     """The tree with two retransmissions."""
-    rows = contributors(spark, networks.lab54(spark, d), "tree", attempts=3).join(readings(spark, d), ["epoch", "node"])
+    rows = on_stream(spark, d, "tree", 3).join(readings(spark, d), ["epoch", "node"])
     return rows.groupBy("epoch").agg(F.sum("total").alias("held"))
 
 
