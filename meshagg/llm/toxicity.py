@@ -10,6 +10,7 @@ from functools import lru_cache
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -105,11 +106,18 @@ def held_out(key: str = "doc_id") -> Column:
     return F.crc32(F.col(key).cast("string").cast("binary")) % 4 == 2
 
 
-def _slices(batches, size: int = 1000):
-    """Batches of at most ``size`` rows, which bound the counts that a worker holds."""
+def _slices(batches, rows: int = 1000, most: int = 1 << 19):
+    """Batches of a bounded number of rows and bytes of text (a longer text alone), which bound the counts that a worker holds."""
     for batch in batches:
-        for at in range(0, batch.num_rows, size):
-            yield batch.slice(at, size)
+        size = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_pylist()
+        at = held = 0
+        for i, n in enumerate(size):
+            if i > at and (i - at == rows or held + n > most):
+                yield batch.slice(at, i - at)
+                at, held = i, 0
+            held += n
+        if at < len(size):
+            yield batch.slice(at)
 
 
 def _features(batches):

@@ -390,6 +390,18 @@ def test_toxicity(spark, nothing):
     assert toxicity.score_toxicity(nothing, toxicity.learn_lexicon(nothing, labels)).count() == 0
 
 
+def test_held_out_toxicity(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    got = toxicity.score_toxicity(docs, toxicity.learn_lexicon(docs, labels)).where("held_out").join(labels.where("toxic in (0, 1)"), "doc_id")
+    n = {(r.toxic, r.predicted): r["count"] for r in got.groupBy("toxic", "predicted").count().collect()}
+    assert n[1, 1] >= 0.9 * (n[1, 1] + n.get((1, 0), 0)) and n.get((0, 1), 0) <= 0.02 * (n[0, 0] + n.get((0, 1), 0))
+
+
+def test_slices_are_bounded():
+    batch = pa.record_batch([pa.array(["a" * 10, None, "b" * 900, "c", "d" * 30])], names=["text"])
+    assert [s.column("text").to_pylist() for s in toxicity._slices([batch], 3, 100)] == [["a" * 10, None], ["b" * 900], ["c", "d" * 30]]
+
+
 def test_toxicity_learns_exceptions(spark):
     rows = []
     for i in range(600):
