@@ -98,6 +98,12 @@ def fm_estimate(combine: str = "mean_exponent") -> Column:
     return F.when(empty | F.col(COLUMNS[0]).isNull(), 0.0).otherwise(value)
 
 
+def fm_estimate_of(maps: Column) -> Column:
+    """The estimate of the first ``maps`` maps only."""
+    used = [F.when(F.lit(i) < maps, r).otherwise(0) for i, r in enumerate(_runs())]
+    return F.pow(F.lit(2.0), sum(used[1:], used[0]) / maps) / PHI
+
+
 def rle_bits() -> Column:
     """Bits of the 40 maps after run-length encoding: a map is its run of ones, a 5-bit length, and the bits after it up to the last one, length and bits."""
     parts = []
@@ -142,7 +148,22 @@ def fm_sum_sql(weight: str, *key: str) -> list[str]:
     return out
 
 
-def fm_estimate_sql() -> str:
+def _runs_sql() -> list[str]:
     ones = lambda x: f"bit_count({x} & ~({x} + 1))::INT"
-    runs = [ones(x) for c in COLUMNS for x in (f"({c} & 4294967295)", f"(({c} >> 32) & 4294967295)")]
-    return f"pow(2.0, ({' + '.join(runs)}) / {float(MAPS)}) / {PHI}"
+    return [ones(x) for c in COLUMNS for x in (f"({c} & 4294967295)", f"(({c} >> 32) & 4294967295)")]
+
+
+def fm_estimate_sql(combine: str = "mean_exponent") -> str:
+    runs = _runs_sql()
+    if combine == "mean_exponent":
+        return f"pow(2.0, ({' + '.join(runs)}) / {float(MAPS)}) / {PHI}"
+    return f"({' + '.join(f'pow(2.0, {r})' for r in runs)}) / {MAPS} / {PHI}"
+
+
+def fm_estimate_of_sql(maps: str) -> str:
+    return f"pow(2.0, ({' + '.join(f'CASE WHEN {i} < {maps} THEN {r} ELSE 0 END' for i, r in enumerate(_runs_sql()))}) / ({maps})) / {PHI}"
+
+
+def rle_bits_sql() -> str:
+    maps = [x for c in COLUMNS for x in (f"({c} & 4294967295)", f"(({c} >> 32) & 4294967295)")]
+    return " + ".join(f"10 + greatest(0, (CASE WHEN {x} = 0 THEN 0 ELSE floor(log2({x}))::BIGINT + 1 END) - {r})" for x, r in zip(maps, _runs_sql(), strict=True))

@@ -73,12 +73,12 @@ def report_frequent(est: DataFrame, n: DataFrame, support: float, eps: float, ep
 
 
 def check_deficient(est: DataFrame, local: DataFrame, eps: float) -> DataFrame:
-    """``(item, cnt, within)``: whether max(0, c - eps * N) <= estimate <= c for every item; an item without an entry is estimated 0."""
+    """``(item, cnt, est, within)``: whether max(0, c - eps * N) <= estimate <= c for every item; an item without an entry is estimated 0."""
     exact = local.groupBy("item").agg(F.sum("cnt").alias("cnt"))
     total = exact.agg(F.sum("cnt").alias("n"))
     both = exact.join(est, "item", "full_outer").join(F.broadcast(total))
     c, e = F.coalesce("cnt", F.lit(0)), F.coalesce("est", F.lit(0.0))
-    return both.select("item", c.cast("long").alias("cnt"), ((e <= c + 1e-6) & (e >= F.greatest(F.lit(0.0), c - eps * F.col("n")) - 1e-6)).alias("within"))
+    return both.select("item", c.cast("long").alias("cnt"), F.round(e, 4).alias("est"), ((e <= c + 1e-6) & (e >= F.greatest(F.lit(0.0), c - eps * F.col("n")) - 1e-6)).alias("within"))
 
 
 # --- multipath: class-based synopses -------------------------------------------------------------------------------
@@ -232,19 +232,41 @@ def hybrid_heavy(local: DataFrame, net, modes: DataFrame, masks: DataFrame, run:
 # --- earlier methods -----------------------------------------------------------------------------------------------
 
 
-def counting_heavy(local: DataFrame, budget_words: int = 1000) -> DataFrame:
-    """A synopsis count for every item, of which the largest estimates fit the budget: ``(item, est)``. An item takes its id and 40 half-words."""
-    units = local.withColumn("unit", F.explode(F.sequence(F.lit(1).cast("long"), "cnt")))
-    bits = units.select("item", *synopsis.fm_count(F.col("item"), F.col("node"), F.col("unit")))
-    est = bits.groupBy("item").agg(*synopsis.fm_fuse()).select("item", synopsis.fm_estimate().alias("est"))
-    return est.orderBy(F.desc("est"), "item").limit(max(1, budget_words // (1 + len(synopsis.COLUMNS))))
+def counting_heavy(local: DataFrame, budget_words: int = 1000, extra: tuple[str, ...] = (), replay: bool = True) -> DataFrame:
+    """A synopsis count for every item in a message of ``budget_words``: ``(item, est)``.
 
+    Items share the budget: each takes a word for its id, and the rest of its share in maps, at most 40. A node's count
+    becomes one sum synopsis, however often the item occurs there. Synopses are fused by OR, so any set of paths that
+    reaches the root gives the same maps, and what is lost on the way is a matter of which nodes are in ``local``.
+    """
+    e = list(extra)
+    own = local.groupBy(*e, "node", "item").agg(F.sum("cnt").alias("cnt"))
+    fused = synopsis.sum_synopses(own, "cnt", (*e, "item"), F.lit("ct"), F.col("item"), F.col("node"), replay=replay)
+    items = fused.groupBy(*e).agg(F.count("*").alias("items")) if e else fused.agg(F.count("*").alias("items"))
+    maps = F.least(F.lit(synopsis.MAPS), F.greatest(F.lit(1), F.floor(F.lit(budget_words) / F.col("items")) - 1))
+    rows = fused.join(F.broadcast(items), e) if e else fused.join(F.broadcast(items))
+    return rows.select(*e, "item", synopsis.fm_estimate_of(maps).alias("est"))
+
+
+def sampling_heavy(local: DataFrame, k: int = 1000, extra: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
+    """(``(item, est)``, ``(n)``) of a uniform sample of k occurrences, those with the least draws: mergeable, and proof against duplicates.
 
-def sampling_heavy(local: DataFrame, k: int = 1000) -> tuple[DataFrame, DataFrame]:
-    """(``(item, est)``, ``(n)``) of a uniform sample of k occurrences, those with the least draws: mergeable, and proof against duplicates."""
-    units = local.withColumn("unit", F.explode(F.sequence(F.lit(1).cast("long"), "cnt")))
-    taken = settle(units.orderBy(draw("bs", F.col("node"), F.col("item"), F.col("unit")), "node", "item", "unit").limit(k), "sample")
-    return taken.groupBy("item").agg(F.count("*").cast("double").alias("est")), taken.agg(F.count("*").cast("double").alias("n"))
+    The draws of the occurrences of an item at a node are exponential; their least k come in order, each a step after the
+    one before, so no more than k rows arise however often the item occurs.
+    """
+    from pyspark.sql import Window
+
+    e = list(extra)
+    turns = local.withColumn("nth", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.col("cnt"), F.lit(k)))))
+    gap = -F.log1p(-draw("bs", F.col("node"), F.col("item"), F.col("nth"))) / (F.col("cnt") - F.col("nth") + 1)
+    line = Window.partitionBy(*e, "node", "item").orderBy("nth").rowsBetween(Window.unboundedPreceding, 0)
+    turns = turns.select(*e, "node", "item", "nth", F.sum(gap).over(line).alias("draw"))
+    if e:
+        rank = F.row_number().over(Window.partitionBy(*e).orderBy("draw", "node", "item", "nth"))
+        taken = settle(turns.withColumn("rank", rank).where(F.col("rank") <= k).drop("rank"), "sample")
+    else:
+        taken = settle(turns.orderBy("draw", "node", "item", "nth").limit(k), "sample")
+    return taken.groupBy(*e, "item").agg(F.count("*").cast("double").alias("est")), taken.groupBy(*e).agg(F.count("*").cast("double").alias("n"))
 
 
 def quantile_heavy(local: DataFrame, net, eps: float) -> tuple[DataFrame, DataFrame, DataFrame]:

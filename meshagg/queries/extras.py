@@ -78,4 +78,4 @@ def topo_fanout(spark, d):
 def heavy_combine(spark, d):
     """The combiner tree over 54 partitions, four into one a round."""
     local = buckets(spark, d)
-    return heavy.check_deficient(tree_combine(local, 4, EPS)[0], local, EPS)
+    return heavy.check_deficient(tree_combine(local, 4, EPS)[0], local, EPS).drop("est")

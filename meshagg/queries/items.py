@@ -9,10 +9,11 @@ from pyspark.sql import functions as F
 from meshagg import networks
 from meshagg.functions import gradients as g
 from meshagg.functions import synopsis
+from meshagg.functions.draws import draw_sql
 from meshagg.operators import heavy, metrics, quantiles, topology
 from meshagg.plans import sweep
-from meshagg.queries.netsql import READINGS, STREAM, edges, heard, network, zone
-from meshagg.queries.network import EPOCHS, LOSS, contributors, on_stream, readings
+from meshagg.queries.netsql import READINGS, STREAM, answer, edges, heard, network, roles, zone
+from meshagg.queries.network import EPOCHS, FACTOR, LOSS, contributors, on_stream, readings
 from meshagg.registry import query
 from meshagg.store import once, table
 
@@ -48,29 +49,38 @@ def syn_fm_count(spark, d):
     return e.groupBy("user_id").agg(*synopsis.fm_fuse()).select("user_id", F.round(synopsis.fm_estimate(), 6).alias("estimate"))
 
 
-@query("syn_fm_sum")
+_FUSED = ", ".join(f"bit_or({c}) AS {c}" for c in synopsis.COLUMNS)
+_PER_USER = "SELECT event_type, user_id, sum(round(value)::BIGINT)::BIGINT AS v FROM events GROUP BY 1, 2"
+
+
+@query("syn_fm_sum", f"WITH e AS ({_PER_USER}), b AS (SELECT event_type, v, {', '.join(synopsis.fm_sum_sql('v', 'event_type', 'user_id'))} FROM e), f AS (SELECT event_type, sum(v)::BIGINT AS truth, {_FUSED} FROM b GROUP BY 1) SELECT event_type, truth, round({synopsis.fm_estimate_sql()}, 4) AS estimate, round({synopsis.fm_estimate_sql('mean_estimate')}, 4) AS literal FROM f")
 def syn_fm_sum(spark, d):
     """Sums by bit vectors beside the truth."""
     e = table(spark, d, "events").groupBy("event_type", "user_id").agg(F.sum(F.round("value").cast("long")).alias("v"))
-    bits = e.select("event_type", "v", *synopsis.fm_sum(F.col("v"), F.col("event_type"), F.col("user_id")))
-    return bits.groupBy("event_type").agg(F.sum("v").alias("truth"), *synopsis.fm_fuse()).select("event_type", "truth", synopsis.fm_estimate().alias("estimate"), synopsis.fm_estimate("mean_estimate").alias("literal"))
+    bits = synopsis.sum_synopses(e, "v", ("event_type",), F.col("event_type"), F.col("user_id"))
+    truth = e.groupBy("event_type").agg(F.sum("v").alias("truth"))
+    return truth.join(bits, "event_type").select("event_type", "truth", F.round(synopsis.fm_estimate(), 4).alias("estimate"), F.round(synopsis.fm_estimate("mean_estimate"), 4).alias("literal"))
+
 
+_K = synopsis.slots_for(0.1)
 
-@query("syn_weighted_min")
+
+@query("syn_weighted_min", f"WITH e AS ({_PER_USER}), s AS (SELECT event_type, i, min(-ln(1 - {draw_sql(repr('wm'), 'i', 'event_type', 'user_id')}) / v) AS w FROM e, range({_K}) r(i) WHERE v > 0 GROUP BY 1, 2), t AS (SELECT event_type, sum(v)::BIGINT AS truth FROM e GROUP BY 1) SELECT event_type, any_value(truth) AS truth, round({_K - 1} / sum(w), 2) AS estimate FROM s JOIN t USING (event_type) GROUP BY event_type")
 def syn_weighted_min(spark, d):
-    k = synopsis.slots_for(0.1)
     e = table(spark, d, "events").groupBy("event_type", "user_id").agg(F.sum(F.round("value").cast("long")).alias("v"))
-    slots = e.select("event_type", "v", *synopsis.weighted_min(F.col("v"), k, F.col("event_type"), F.col("user_id")))
-    return slots.groupBy("event_type").agg(F.sum("v").alias("truth"), *[F.min(f"w{i}").alias(f"w{i}") for i in range(k)]).select("event_type", "truth", synopsis.weighted_min_estimate(k).alias("estimate"))
+    slots = e.select("event_type", "v", *synopsis.weighted_min(F.col("v"), _K, F.col("event_type"), F.col("user_id")))
+    return slots.groupBy("event_type").agg(F.sum("v").alias("truth"), *[F.min(f"w{i}").alias(f"w{i}") for i in range(_K)]).select("event_type", "truth", F.round(synopsis.weighted_min_estimate(_K), 2).alias("estimate"))
+
 
+_EVENT_BITS = f"b AS (SELECT user_id, {', '.join(synopsis.fm_count_sql('event_id'))} FROM events)"
 
-@query("syn_idempotence", "SELECT TRUE AS same")
+
+@query("syn_idempotence", f"WITH {_EVENT_BITS}, f AS (SELECT {_FUSED} FROM b) SELECT round({synopsis.fm_estimate_sql()}, 4) AS once, round({synopsis.fm_estimate_sql()}, 4) AS twice, TRUE AS same FROM f")
 def syn_idempotence(spark, d):
     """Every message heard twice gives the same synopsis."""
     bits = table(spark, d, "events").select(*synopsis.fm_count(F.col("event_id")))
-    a = bits.agg(*synopsis.fm_fuse()).select(F.array(*synopsis.COLUMNS).alias("a"))
-    b = bits.union(bits).agg(*synopsis.fm_fuse()).select(F.array(*synopsis.COLUMNS).alias("b"))
-    return a.join(F.broadcast(b)).select((F.col("a") == F.col("b")).alias("same"))
+    a, b = (x.agg(*synopsis.fm_fuse()).select(F.array(*synopsis.COLUMNS).alias(n), F.round(synopsis.fm_estimate(), 4).alias(m)) for x, n, m in ((bits, "a", "once"), (bits.union(bits), "b", "twice")))
+    return a.join(F.broadcast(b)).select("once", "twice", (F.col("a") == F.col("b")).alias("same"))
 
 
 def _convert(how):
@@ -78,19 +88,22 @@ def _convert(how):
         """Exact counts turned into synopses, by unit insertions or one sum insertion, keyed by the converting node."""
         own = table(spark, d, "events").groupBy(F.col("user_id").alias("node")).agg(F.count("*").alias("c"))
         if how == "units":
-            rows = own.withColumn("unit", F.explode(F.sequence(F.lit(1).cast("long"), "c"))).select("node", "c", *synopsis.fm_count(F.lit("cv"), F.col("node"), F.col("unit")))
+            units = own.withColumn("unit", F.explode(F.sequence(F.lit(1).cast("long"), "c"))).select("node", *synopsis.fm_count(F.lit("cv"), F.col("node"), F.col("unit")))
+            bits = units.groupBy("node").agg(*synopsis.fm_fuse())
         else:
-            rows = own.select("node", "c", *synopsis.fm_sum(F.col("c"), F.lit("cv"), F.col("node")))
-        return rows.groupBy("node").agg(F.max("c").alias("c"), *synopsis.fm_fuse()).select("node", "c", synopsis.fm_estimate().alias("estimate"))
+            bits = synopsis.sum_synopses(own, "c", ("node",), F.lit("cv"), F.col("node"))
+        return own.join(bits, "node").select("node", "c", F.round(synopsis.fm_estimate(), 4).alias("estimate"))
 
     return run
 
 
-query("syn_convert_units")(_convert("units"))
-query("syn_convert_sum")(_convert("sum"))
+_OWN = "WITH e AS (SELECT user_id AS node, count(*) AS c FROM events GROUP BY 1), "
+_CONVERTED = f", f AS (SELECT node, max(c) AS c, {_FUSED} FROM b GROUP BY node) SELECT node, c, round({synopsis.fm_estimate_sql()}, 4) AS estimate FROM f"
+query("syn_convert_units", _OWN + f"u AS (SELECT node, c, unnest(range(1, c + 1)) AS unit FROM e), b AS (SELECT node, c, {', '.join(synopsis.fm_count_sql(repr('cv'), 'node', 'unit'))} FROM u)" + _CONVERTED)(_convert("units"))
+query("syn_convert_sum", _OWN + f"b AS (SELECT node, c, {', '.join(synopsis.fm_sum_sql('c', repr('cv'), 'node'))} FROM e)" + _CONVERTED)(_convert("sum"))
 
 
-@query("syn_rle_bits")
+@query("syn_rle_bits", f"WITH {_EVENT_BITS}, f AS (SELECT user_id, {_FUSED} FROM b GROUP BY user_id), r AS (SELECT user_id, ({synopsis.rle_bits_sql()})::BIGINT AS bits FROM f) SELECT user_id, bits, bits <= 384 AS fits FROM r")
 def syn_rle_bits(spark, d):
     """Bits of each user's synopsis after run-length encoding, and whether they fit a packet of 48 bytes."""
     e = table(spark, d, "events").select("user_id", *synopsis.fm_count(F.col("event_id")))
@@ -137,15 +150,38 @@ def heavy_exact(spark, d):
 
 
 _WITHIN = f"SELECT item, sum(cnt)::BIGINT AS cnt, TRUE AS within FROM {_BUCKETS} GROUP BY item"
+_TALLEST = 12  # heights that the replay goes through; the network of 54 nodes has fewer
+
+
+def tree_sql(kind: str, eps: float = EPS) -> str:
+    """The tree algorithm height by height: ``g(i, e)``, the gradient, and ``kept(node, height, item, est)``, what each node's summary holds."""
+    total, link = f"{eps} * (1 - pow(f, -i / 2.0))", f"{eps} * i / h"
+    grad = {"total": total, "maxlink": link, "blend": f"(({total}) + {link}) / 2"}[kind]
+    sql = network("lab54") + f""", loc AS {_BUCKETS},
+shape AS (SELECT (SELECT factor::DOUBLE FROM ({FACTOR.format("profile")})) AS f, (SELECT max(height) FROM heights) AS h),
+g AS (SELECT i, CASE WHEN i = 0 THEN 0.0 ELSE {grad} END AS e FROM shape, range(0, {_TALLEST + 1}) r(i)),
+high AS MATERIALIZED (SELECT h.node, h.height, t.parent, p.height AS above FROM heights h LEFT JOIN tree t ON t.node = h.node LEFT JOIN heights p ON p.node = t.parent),
+own AS MATERIALIZED (SELECT h.node, h.height, l.item, l.cnt::DOUBLE AS est FROM high h JOIN loc l ON l.node = h.node),
+head0 AS (SELECT h.node, h.height, coalesce(sum(l.cnt), 0)::DOUBLE AS n, 0.0::DOUBLE AS spent FROM high h LEFT JOIN loc l ON l.node = h.node GROUP BY 1, 2)"""
+    for k in range(1, _TALLEST + 1):
+        heads = "".join(f" UNION ALL SELECT parent, n, spent FROM head{j} WHERE above = {k}" for j in range(1, k))
+        kept = "".join(f" UNION ALL SELECT parent, item, est FROM kept{j} WHERE above = {k}" for j in range(1, k))
+        sql += f""", sum{k} AS (SELECT node, sum(n) AS n, sum(spent) AS spent FROM (SELECT node, n, spent FROM head0 WHERE height = {k}{heads}) GROUP BY node),
+head{k} AS MATERIALIZED (SELECT s.node, n, (SELECT e FROM g WHERE i = {k}) * n AS spent, (SELECT e FROM g WHERE i = {k}) * n - spent AS cut, parent, above FROM sum{k} s JOIN high h ON h.node = s.node),
+kept{k} AS MATERIALIZED (SELECT x.node, item, sum(est) - any_value(d.cut) AS est, any_value(d.parent) AS parent, any_value(d.above) AS above FROM (SELECT node, item, est FROM own WHERE height = {k}{kept}) x JOIN head{k} d ON d.node = x.node GROUP BY x.node, item HAVING sum(est) - any_value(d.cut) > 1e-9)"""
+    return sql + ", kept AS (" + " UNION ALL ".join(f"SELECT node, {k} AS height, item, est FROM kept{k}" for k in range(1, _TALLEST + 1)) + ") "
+
+
+_CHECKED = f", c AS (SELECT item, sum(cnt)::BIGINT AS cnt FROM loc GROUP BY item), r AS (SELECT item, est FROM kept WHERE node = 0) SELECT c.item, c.cnt, round(coalesce(r.est, 0), 4) AS est, coalesce(r.est, 0) <= cnt + 1e-6 AND coalesce(r.est, 0) >= greatest(0, cnt - {EPS} * (SELECT sum(cnt) FROM loc)) - 1e-6 AS within FROM c LEFT JOIN r ON r.item = c.item"
 for _kind in ("total", "maxlink", "blend"):
 
     def _tree(spark, d, kind=_kind):
-        """Exact counts of all items, and whether the root's estimates keep to the tolerance."""
+        """Exact counts of all items, the root's estimates, and whether they keep to the tolerance."""
         net, local = networks.lab54(spark, d), buckets(spark, d)
         est, _, _ = heavy.tree_heavy(local, net.tree, net.heights, gradient(spark, d, kind))
         return heavy.check_deficient(est, local, EPS)
 
-    query(f"heavy_tree_{_kind}", _WITHIN)(_tree)
+    query(f"heavy_tree_{_kind}", tree_sql(_kind) + _CHECKED)(_tree)
 
 
 @query("heavy_quantile", _WITHIN)
@@ -171,7 +207,7 @@ def _multipath(spark, d, local, eps=0.01, eps_c=0.0, k=0):
 def heavy_multipath(spark, d):
     local = buckets(spark, d)
     est, _, _ = _multipath(spark, d, local)
-    return heavy.check_deficient(est.select("item", "est"), local, 0.01)
+    return heavy.check_deficient(est.select("item", "est"), local, 0.01).drop("est")
 
 
 @query("heavy_multipath_rings")
@@ -182,12 +218,20 @@ def heavy_multipath_rings(spark, d):
     return heavy.report_frequent(est.select("item", "est"), n.select("n"), SUPPORT, 0.001, 0.1)
 
 
-@query("heavy_counting")
+_COUNTED = f"WITH l AS {_BUCKETS}, b AS (SELECT item, {', '.join(synopsis.fm_sum_sql('cnt', repr('ct'), 'item', 'node'))} FROM l), f AS (SELECT item, {_FUSED} FROM b GROUP BY item), m AS (SELECT *, least(40, greatest(1, 1000 // (SELECT count(*) FROM f) - 1)) AS maps FROM f) "
+
+
+@query("heavy_counting", _COUNTED + f"SELECT item, round({synopsis.fm_estimate_of_sql('maps')}, 4) AS est FROM m")
 def heavy_counting(spark, d):
-    return heavy.counting_heavy(buckets(spark, d))
+    return heavy.counting_heavy(buckets(spark, d)).select("item", F.round("est", 4).alias("est"))
+
+
+_SAMPLED = f"""WITH l AS {_BUCKETS}, u AS (SELECT node, item, cnt, unnest(range(1, least(cnt, 1000) + 1)) AS nth FROM l),
+x AS (SELECT node, item, nth, sum(-ln(1 - {draw_sql(repr('bs'), 'node', 'item', 'nth')}) / (cnt - nth + 1)) OVER (PARTITION BY node, item ORDER BY nth ROWS UNBOUNDED PRECEDING) AS dr FROM u),
+t AS (SELECT item FROM x ORDER BY dr, node, item, nth LIMIT 1000), e AS (SELECT item, count(*)::DOUBLE AS est FROM t GROUP BY item), told AS (SELECT item, est FROM e WHERE est > {SUPPORT} * (SELECT count(*) FROM t)) """
 
 
-@query("heavy_sampling")
+@query("heavy_sampling", _SAMPLED + "SELECT item, est FROM told")
 def heavy_sampling(spark, d):
     est, n = heavy.sampling_heavy(buckets(spark, d))
     return heavy.report_frequent(est, n, SUPPORT, 0.0)
@@ -276,14 +320,14 @@ def _load(spark, d, kind="total"):
     return heavy.tree_heavy(local, net.tree, net.heights, gradient(spark, d, kind))[2]
 
 
-@query("metric_words")
+@query("metric_words", tree_sql("total") + "SELECT h.height, (2 * count(k.item) + count(DISTINCT h.node))::BIGINT AS words, max(k.entries) AS entries, round(any_value(1 / (a.e - b.e)), 6) AS most FROM (SELECT node, height FROM high WHERE node <> 0) h JOIN g a ON a.i = h.height JOIN g b ON b.i = h.height - 1 LEFT JOIN (SELECT node, item, count(*) OVER (PARTITION BY node) AS entries FROM kept) k ON k.node = h.node GROUP BY h.height")
 def metric_words(spark, d):
     """Entries sent by height beside the worst case 1 / step."""
     worst = spark.createDataFrame([(i, 1 / s) for i, s in enumerate(g.steps(gradient(spark, d, "total")), 1)], "height int, most double")
-    return _load(spark, d).groupBy("height").agg(F.sum("words").alias("words"), F.max("entries").alias("entries")).join(F.broadcast(worst), "height")
+    return _load(spark, d).groupBy("height").agg(F.sum("words").alias("words"), F.max("entries").alias("entries")).join(F.broadcast(worst), "height").withColumn("most", F.round("most", 6))
 
 
-@query("metric_load")
+@query("metric_load", tree_sql("total") + ", w AS (SELECT h.node, 2 * count(k.item) + 1 AS words FROM high h LEFT JOIN kept k ON k.node = h.node WHERE h.node <> 0 GROUP BY h.node) SELECT sum(words)::BIGINT AS total, round(avg(words), 6) AS average, max(words) AS largest FROM w")
 def metric_load(spark, d):
     return metrics.load_stats(_load(spark, d))
 
@@ -319,17 +363,17 @@ def metric_lost_share(spark, d):
     return r.agg(F.sum("cnt").alias("all")).join(F.broadcast(got)).select(F.round(1 - F.col("got") / F.col("all"), 6).alias("lost"))
 
 
-@query("metric_fp_fn")
+@query("metric_fp_fn", _SAMPLED + f", truth AS (SELECT item FROM l GROUP BY item HAVING sum(cnt) >= {SUPPORT} * (SELECT sum(cnt) FROM l)), j AS (SELECT count(told.item) AS reported, count(truth.item) AS truth, count(*) FILTER (truth.item IS NULL) AS wrong, count(*) FILTER (told.item IS NULL) AS missed FROM told FULL JOIN truth ON told.item = truth.item) SELECT reported, truth, wrong, missed, round(wrong / reported, 6) AS fp, round(missed / truth, 6) AS fn FROM j")
 def metric_fp_fn(spark, d):
     est, n = heavy.sampling_heavy(buckets(spark, d))
-    return metrics.fp_fn(heavy.report_frequent(est, n, SUPPORT, 0.0), heavy.exact_heavy(buckets(spark, d), SUPPORT))
+    return metrics.fp_fn(heavy.report_frequent(est, n, SUPPORT, 0.0), heavy.exact_heavy(buckets(spark, d), SUPPORT)).withColumn("fp", F.round("fp", 6)).withColumn("fn", F.round("fn", 6))
 
 
-@query("metric_error_split")
+@query("metric_error_split", network("lab54") + zone() + edges("hybrid") + heard(str(LOSS), EPOCHS) + roles("hybrid") + answer("one", "(SELECT DISTINCT epoch, node FROM alive WHERE node <> 0)", "1", synopsis.fm_count_sql("epoch", "node")) + " SELECT epoch, round((held - 54) / 54, 6) AS communication, round((exact + estimate - held) / held, 6) AS approximation FROM one")
 def metric_error_split(spark, d):
     """Count in the hybrid: error of the contributing set, and of its sketch."""
     net = networks.lab54(spark, d)
     got = contributors(spark, net, "hybrid").withColumn("run", F.lit("a"))
     nodes = got.select("epoch", "node").distinct()
     res = sweep.gather(got, nodes.withColumn("value", F.lit(1).cast("long")), sweep.unit_synopses(nodes, "epoch", "node"))
-    return metrics.error_split(res.withColumn("truth", F.lit(net.m))).select("epoch", "communication", "approximation")
+    return metrics.error_split(res.withColumn("truth", F.lit(net.m))).select("epoch", F.round("communication", 6).alias("communication"), F.round("approximation", 6).alias("approximation"))

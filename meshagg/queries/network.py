@@ -106,10 +106,10 @@ def topo_profile(spark, d):
     return topology.height_profile(networks.lab54(spark, d).heights).select("height", "n", F.round("share", 9).alias("share"))
 
 
-_FACTOR = "SELECT max(d) AS factor FROM (SELECT k * 0.05 AS d, min(CASE WHEN k <= 20 OR share >= 1 - pow(k * 0.05, -height) - 1e-12 THEN 1 ELSE 0 END) AS ok FROM {0}, range(20, 1201) r(k) GROUP BY k) WHERE ok = 1"
+FACTOR = "SELECT max(d) AS factor FROM (SELECT k * 0.05 AS d, min(CASE WHEN k <= 20 OR share >= 1 - pow(k * 0.05, -height) - 1e-12 THEN 1 ELSE 0 END) AS ok FROM {0}, range(20, 1201) r(k) GROUP BY k) WHERE ok = 1"
 
 
-@query("topo_domination", network("lab54") + f"SELECT round(factor::DOUBLE, 6) AS factor FROM ({_FACTOR.format('profile')})")
+@query("topo_domination", network("lab54") + f"SELECT round(factor::DOUBLE, 6) AS factor FROM ({FACTOR.format('profile')})")
 def topo_domination(spark, d):
     return topology.domination_factor(topology.height_profile(networks.lab54(spark, d).heights))
 
