@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,14 +28,15 @@ def exact_heavy(items: DataFrame, support: float) -> DataFrame:
     return own.join(F.broadcast(total)).where(F.col("cnt") >= support * F.col("n"))
 
 
-def summary_step(entries: DataFrame, headers: DataFrame, gradient: list[float], height: int) -> tuple[DataFrame, DataFrame]:
+def summary_step(entries: DataFrame, headers: DataFrame, gradient: list[float], height: int, extra: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
     """Summaries of the nodes of one height: ``entries(node, item, est)`` hold own counts and received estimates, ``headers(node, n, spent)`` the
     received n and the decrements the children already took. Counts are added per item, lowered by what the gradient still allows, and dropped at zero."""
-    head = headers.groupBy("node").agg(F.sum("n").alias("n"), F.sum("spent").alias("spent"))
+    key = [*extra, "node"]
+    head = headers.groupBy(*key).agg(F.sum("n").alias("n"), F.sum("spent").alias("spent"))
     head = head.withColumn("cut", F.lit(gradient[height - 1]) * F.col("n") - F.col("spent"))
-    kept = entries.groupBy("node", "item").agg(F.sum("est").alias("est")).join(head.select("node", "cut"), "node")
-    kept = kept.select("node", "item", (F.col("est") - F.col("cut")).alias("est")).where("est > 1e-9")
-    return kept, head.select("node", "n", (F.lit(gradient[height - 1]) * F.col("n")).alias("spent"))
+    kept = entries.groupBy(*key, "item").agg(F.sum("est").alias("est")).join(head.select(*key, "cut"), key)
+    kept = kept.select(*key, "item", (F.col("est") - F.col("cut")).alias("est")).where("est > 1e-9")
+    return kept, head.select(*key, "n", (F.lit(gradient[height - 1]) * F.col("n")).alias("spent"))
 
 
 def tree_heavy(local: DataFrame, tree: DataFrame, heights: DataFrame, gradient: list[float], delivered: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -89,8 +91,13 @@ def eta_for(eps_c: float) -> float:
     return (1 + eps_c) / (1 - eps_c)
 
 
-def mp_generate(local: DataFrame, eps: float, log_n: float, k: int = 0) -> DataFrame:
-    """``(node, cls, n, item, est)`` at the source: items with at most cls * n * eps / log N are pruned, cls = floor(log2 n). A header row has item null.
+def _slots(rows: DataFrame, k: int, grain: float) -> DataFrame:
+    keys = F.col("node"), F.coalesce(F.col("item").cast("string"), F.lit(""))
+    return rows.withColumn("slots", F.array(*synopsis.weighted_min(F.col("est"), k, *keys, grain=grain)) if k else F.array().cast("array<double>"))
+
+
+def mp_generate(local: DataFrame, eps: float, log_n: float, k: int = 0, grain: float = 0.0) -> DataFrame:
+    """``(node, cls, n, item, est, slots)`` at the source: items with at most cls * n * eps / log N are pruned, cls = floor(log2 n). A header row has item null.
 
     With ``k`` slots, ``slots`` holds the accuracy-preserving synopsis of each count; without, counts are exact.
     """
@@ -98,12 +105,7 @@ def mp_generate(local: DataFrame, eps: float, log_n: float, k: int = 0) -> DataF
     line = F.lit(0.0) if log_n <= 0 else F.col("cls") * F.col("n") * eps / log_n
     kept = local.join(head, "node").where(F.col("cnt") > line)
     rows = kept.select("node", "cls", "n", "item", F.col("cnt").cast("double").alias("est")).union(head.select("node", "cls", "n", F.lit(None).cast(local.schema["item"].dataType), F.col("n").alias("est")))
-    slots = F.array(*[c for c in synopsis.weighted_min(F.col("est"), k, F.col("node"), F.coalesce(F.col("item").cast("string"), F.lit("")))]) if k else F.array().cast("array<double>")
-    return rows.withColumn("slots", slots)
-
-
-def _value(rows: pd.DataFrame, k: int) -> pd.Series:
-    return rows["slots"].map(lambda s: (k - 1) / sum(s)) if k else rows["est"]
+    return _slots(rows, k, grain)
 
 
 def fuse_node(pdf: pd.DataFrame, eps: float, log_n: float, eta: float, k: int) -> pd.DataFrame:
@@ -111,35 +113,48 @@ def fuse_node(pdf: pd.DataFrame, eps: float, log_n: float, eta: float, k: int) -
 
     A pair whose n exceeds 2^(cls + 1) rises by a class and drops items with eps * n / log N >= eta * estimate. The order of
     equal classes is that of the origin's id. With slots addition is the minimum per slot; without, ``est`` is added.
+    A synopsis is a matrix, a row an item and the last one for n; rows that hold nothing are infinite, or zero without slots.
     """
-    held: dict[int, list[dict]] = {}
-    for (cls, _), rows in sorted(pdf.groupby(["cls", "origin"], sort=True), key=lambda x: x[0]):
-        held.setdefault(int(cls), []).append({r.item if isinstance(r.item, str) or r.item == r.item else None: (r.est, tuple(r.slots)) for r in rows.itertuples()})
-    value = lambda x: (k - 1) / sum(x[1]) if k else x[0]
-    out: list[tuple] = []
+    codes, items = pd.factorize(pdf["item"])
+    codes = np.where(codes < 0, len(items), codes)
+    given = np.array(pdf["slots"].tolist(), float) if k else pdf["est"].to_numpy(float)[:, None]
+    nothing = np.inf if k else 0.0
+    value = lambda x: (k - 1) / x.sum(1) if k else x[:, 0]
+    held: dict[int, list[np.ndarray]] = {}
+    for (cls, _), rows in sorted(pdf.groupby(["cls", "origin"]).indices.items()):
+        one = np.full((len(items) + 1, given.shape[1]), nothing)
+        one[codes[rows]] = given[rows]
+        held.setdefault(int(cls), []).append(one)
+    out: list[tuple[int, np.ndarray]] = []
     while held:
         cls = min(held)
         group = held.pop(cls)
         while len(group) > 1:
-            a, b = group[0], group[1]
-            both = {i: (a.get(i, (0.0, ()))[0] + b.get(i, (0.0, ()))[0], tuple(map(min, a[i][1], b[i][1])) if i in a and i in b else (a.get(i) or b.get(i))[1]) for i in {**a, **b}}
-            n = value(both[None])
+            both = np.minimum(group[0], group[1]) if k else group[0] + group[1]
+            n = value(both[-1:])[0]
             group = group[2:]
             if n > 2 ** (cls + 1):
-                both = {i: v for i, v in both.items() if i is None or not log_n or eps * n / log_n < eta * value(v)}
+                if log_n:
+                    both[:-1][eps * n / log_n >= eta * value(both[:-1])] = nothing
                 held.setdefault(cls + 1, []).append(both)
             else:
                 group.insert(0, both)
-        out += [(cls, i, v[0], list(v[1])) for one in group for i, v in one.items()]
-    return pd.DataFrame(out, columns=["cls", "item", "est", "slots"])
+        out += [(cls, one) for one in group]
+    parts = []
+    for cls, one in out:
+        rows = np.flatnonzero(np.isfinite(one[:, 0]) if k else one[:, 0] > 0)
+        names = pd.Series(items.take(rows[rows < len(items)]), dtype=object).tolist() + [None] * int((rows == len(items)).sum())
+        parts.append(pd.DataFrame({"cls": cls, "item": pd.Series(names, dtype=object), "est": value(one[rows]), "slots": list(one[rows]) if k else [[]] * len(rows)}))
+    return pd.concat(parts, ignore_index=True) if parts else pd.DataFrame({"cls": [], "item": [], "est": [], "slots": []})
 
 
-def multipath_heavy(source: DataFrame, edges: DataFrame, depth: int, eps: float, log_n: float, eps_c: float, k: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+def multipath_heavy(source: DataFrame, edges: DataFrame, depth: int, eps: float, log_n: float, eps_c: float, k: int, slot_words: float = 1.0) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(root's ``(run, item, est)``, its ``(run, n)``, load ``(run, node, words)``).
 
     ``source(run, node, cls, item, est, slots[, origin])``, where origin tells synopses of one node apart; ``edges(run, src, dst, level)`` are the transmissions that arrive. Levels
     are fused from the outermost in; fusion depends on order and is grouped by receiver, on pruned rows only. Copies of one
-    synopsis that reach a node over several neighbours leave slot minima unchanged.
+    synopsis that reach a node over several neighbours leave slot minima unchanged. An entry is a word for its item and
+    ``slot_words`` for each slot.
     """
     item_type, eta = source.schema["item"].dataType.simpleString(), eta_for(eps_c)
     schema = f"run string, node long, cls int, item {item_type}, est double, slots array<double>"
@@ -161,7 +176,7 @@ def multipath_heavy(source: DataFrame, edges: DataFrame, depth: int, eps: float,
         rows = own if arriving is None else own.unionByName(arriving)
         done = settle(rows.groupBy("run", "node").applyInPandas(fuse, schema), "fused")
         if at:
-            words = done.groupBy("run", "node").agg(F.sum(F.lit(1) + (k or 1)).cast("long").alias("words"))
+            words = done.groupBy("run", "node").agg(F.ceil(F.sum(F.lit(1 + (k * slot_words or 1)))).alias("words"))
             load = words if load is None else load.union(words)
             sent = edges.where(F.col("level") == at).select("run", F.col("src").alias("node"), "dst")
             arriving = done.join(sent, ["run", "node"]).select("run", F.col("dst").alias("node"), "cls", "item", "est", "slots", F.col("node").alias("origin"))
@@ -173,59 +188,61 @@ def multipath_heavy(source: DataFrame, edges: DataFrame, depth: int, eps: float,
     return final.where("item is not null"), final.where("item is null").select("run", F.col("est").alias("n")), load
 
 
-def heavy_convert(summary: DataFrame, eps: float, log_n: float, k: int = 0) -> DataFrame:
+def heavy_convert(summary: DataFrame, eps: float, log_n: float, k: int = 0, grain: float = 0.0, extra: tuple[str, ...] = ()) -> DataFrame:
     """A tree summary ``(node, n, item, est)`` as a synopsis: estimates are put through the source's threshold as if they were true counts."""
-    head = summary.select("node", "n").distinct().where("n > 0").withColumn("cls", F.floor(F.log2("n")).cast("int"))
+    key = [*extra, "node"]
+    head = summary.select(*key, "n").distinct().where("n > 0").withColumn("cls", F.floor(F.log2("n")).cast("int"))
     line = F.lit(0.0) if log_n <= 0 else F.col("cls") * F.col("n") * eps / log_n
-    kept = summary.drop("n").where("item is not null").join(head, "node").where(F.col("est") > line).select("node", "cls", "n", "item", "est")
-    rows = kept.union(head.select("node", "cls", "n", F.lit(None).cast(summary.schema["item"].dataType), F.col("n").alias("est")))
-    slots = F.array(*synopsis.weighted_min(F.col("est"), k, F.col("node"), F.coalesce(F.col("item").cast("string"), F.lit("")))) if k else F.array().cast("array<double>")
-    return rows.withColumn("slots", slots)
+    kept = summary.drop("n").where("item is not null").join(head, key).where(F.col("est") > line).select(*key, "cls", "n", "item", "est")
+    rows = kept.union(head.select(*key, "cls", "n", F.lit(None).cast(summary.schema["item"].dataType), F.col("n").alias("est")))
+    return _slots(rows, k, grain)
 
 
-def hybrid_heavy(local: DataFrame, net, modes: DataFrame, masks: DataFrame, run: str, eps_a: float, eps_b: float, gradient: list[float], log_n: float, eps_c: float, k: int) -> tuple[DataFrame, DataFrame]:
-    """(``(item, est)``, ``(n)``) of one run and epoch: tree summaries with tolerance eps_a below the zone, converted at its border, synopses with eps_b inside; the root adds both.
+def hybrid_heavy(local: DataFrame, net, modes: DataFrame, heard: DataFrame, low_heard: DataFrame, eps_a: float, eps_b: float, gradient: list[float], log_n: float, eps_c: float, k: int, grain: float = 0.0) -> tuple[DataFrame, DataFrame]:
+    """(``(run, item, est)``, ``(run, n)``) of one epoch of each run: tree summaries with tolerance eps_a below the zone, converted at its border, synopses with eps_b inside; the root adds both.
 
-    ``modes(node, mode)`` and ``masks(src, dst)``, the transmissions that arrive.
+    ``modes(run, node, mode)``; ``heard(run, src, dst)`` are the transmissions of multipath nodes that arrive, and
+    ``low_heard`` those of tree nodes, which may have been sent more often. A zone without nodes is the tree algorithm, one
+    with all nodes the multipath algorithm. All runs share the jobs.
     """
-    t = settle(modes.where("mode = 'T'").select("node"), "t")
-    m = settle(modes.where("mode = 'M'").select("node"), "m")
-    low = net.tree.join(t, "node").join(masks.select(F.col("src").alias("node"), F.col("dst").alias("parent")), ["node", "parent"], "left_semi")
-    high = settle(net.heights.join(t, "node", "left_semi").select("node", "height"), "heights")
+    run = ("run",)
+    t, m = (settle(modes.where(F.col("mode") == x).select("run", "node"), x.lower()) for x in "TM")
+    low = net.tree.join(t, "node").join(low_heard.select("run", F.col("src").alias("node"), F.col("dst").alias("parent")), ["run", "node", "parent"], "left_semi").select("run", "node", "parent")
+    low = settle(low, "low")
+    high = settle(net.heights.select("node", "height").join(t, "node").select("run", "node", "height"), "heights")
     top = high.agg(F.coalesce(F.max("height"), F.lit(0))).first()[0]
-    entries = local.join(high, "node").select("node", "item", F.col("cnt").cast("double").alias("est"), "height")
-    headers = local.join(high, "node").groupBy("node", "height").agg(F.sum("cnt").cast("double").alias("n")).select("node", "n", F.lit(0.0).alias("spent"), "height")
+    entries = local.join(high, "node").select("run", "node", "item", F.col("cnt").cast("double").alias("est"), "height")
+    headers = local.groupBy("node").agg(F.sum("cnt").cast("double").alias("n")).join(high, "node").select("run", "node", "n", F.lit(0.0).alias("spent"), "height")
     border = None
+    out = low.join(t.withColumnRenamed("node", "parent"), ["run", "parent"], "left_anti").select("run", "node", "parent")
+    up = low.join(high.select("run", F.col("node").alias("parent"), F.col("height").alias("above")), ["run", "parent"]).select("run", "node", "parent", "above")
     for h in range(1, top + 1):
-        kept, head = summary_step(entries.where(F.col("height") == h).select("node", "item", "est"), headers.where(F.col("height") == h).select("node", "n", "spent"), gradient, h)
+        kept, head = summary_step(entries.where(F.col("height") == h).select("run", "node", "item", "est"), headers.where(F.col("height") == h).select("run", "node", "n", "spent"), gradient, h, run)
         kept, head = settle(kept, "kept"), settle(head, "head")
-        out = low.join(t.withColumnRenamed("node", "parent"), "parent", "left_anti").select("node", "parent")
-        told = head.join(out, "node").join(kept, "node", "left").select("node", "parent", "n", "item", "est")
+        told = head.join(out, ["run", "node"]).join(kept, ["run", "node"], "left").select("run", "node", "parent", "n", "item", "est")
         border = told if border is None else border.union(told)
-        up = low.join(high.select(F.col("node").alias("parent"), F.col("height").alias("above")), "parent").select("node", "parent", "above")
         if h < top:
-            entries = settle(entries.where(F.col("height") > h).union(kept.join(up, "node").select(F.col("parent").alias("node"), "item", "est", "above")), "entries")
-            headers = settle(headers.where(F.col("height") > h).union(head.join(up, "node").select(F.col("parent").alias("node"), "n", "spent", "above")), "headers")
-    source = mp_generate(local.join(m, "node", "left_semi"), eps_b, log_n, k)
+            entries = settle(entries.where(F.col("height") > h).union(kept.join(up, ["run", "node"]).select("run", F.col("parent").alias("node"), "item", "est", "above")), "entries")
+            headers = settle(headers.where(F.col("height") > h).union(head.join(up, ["run", "node"]).select("run", F.col("parent").alias("node"), "n", "spent", "above")), "headers")
+    source = mp_generate(local, eps_b, log_n, k, grain).join(m, "node").select("run", "node", "cls", "item", "est", "slots", F.col("node").alias("origin"))
     direct = None
     if border is not None:
         border = settle(border, "border")
         direct = border.where(F.col("parent") == ROOT)
-        turned = heavy_convert(border.where(F.col("parent") != ROOT).drop("parent"), eps_b, log_n, k)
+        turned = heavy_convert(border.where(F.col("parent") != ROOT).drop("parent"), eps_b, log_n, k, grain, run)
         # A converted summary enters at its receiver under the sender's id.
-        source = source.withColumn("at", F.col("node")).unionByName(turned.join(border.select("node", F.col("parent").alias("at")).distinct(), "node"))
-    else:
-        source = source.withColumn("at", F.col("node"))
-    zone = masks.join(m.withColumnRenamed("node", "src"), "src", "left_semi").join(m.withColumnRenamed("node", "dst").union(m.sparkSession.range(1).select(F.lit(ROOT).cast("long").alias("dst"))), "dst", "left_semi")
+        at = border.select("run", "node", "parent").distinct()
+        source = source.unionByName(turned.join(at, ["run", "node"]).select("run", F.col("parent").alias("node"), "cls", "item", "est", "slots", F.col("node").alias("origin")))
+    inner = m.withColumnRenamed("node", "dst").union(m.select("run").distinct().select("run", F.lit(ROOT).cast("long")))
+    zone = heard.join(m.withColumnRenamed("node", "src"), ["run", "src"], "left_semi").join(inner, ["run", "dst"], "left_semi")
     level = net.rings.select(F.col("node").alias("src"), "level")
-    silent = m.join(net.rings, "node").select(F.lit(run).alias("run"), F.col("node").alias("src"), F.lit(-1).cast("long").alias("dst"), "level")
-    edges = settle(zone.join(level, "src").select(F.lit(run).alias("run"), "src", "dst", "level").union(silent), "edges")
-    rows = settle(source.select(F.lit(run).alias("run"), F.col("at").alias("node"), "cls", "item", "est", "slots", F.col("node").alias("origin")), "source")
-    est, n, _ = multipath_heavy(rows, edges, net.depth, eps_b, log_n, eps_c, k)
-    est, n = est.select("item", "est"), n.select("n")
+    silent = m.join(net.rings, "node").select("run", F.col("node").alias("src"), F.lit(-1).cast("long").alias("dst"), "level")
+    edges = settle(zone.join(level, "src").select("run", "src", "dst", "level").union(silent), "edges")
+    est, n, _ = multipath_heavy(settle(source, "source"), edges, net.depth, eps_b, log_n, eps_c, k)
+    est, n = est.select("run", "item", "est"), n.select("run", "n")
     if direct is not None:
-        est = est.union(direct.where("item is not null").select("item", "est")).groupBy("item").agg(F.sum("est").alias("est"))
-        n = n.union(direct.select("node", "n").distinct().select("n")).agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("n"))
+        est = est.union(direct.where("item is not null").select("run", "item", "est")).groupBy("run", "item").agg(F.sum("est").alias("est"))
+        n = n.union(direct.select("run", "node", "n").distinct().select("run", "n")).groupBy("run").agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("n"))
     return est, n
 
 
@@ -241,7 +258,7 @@ def counting_heavy(local: DataFrame, budget_words: int = 1000, extra: tuple[str,
     """
     e = list(extra)
     own = local.groupBy(*e, "node", "item").agg(F.sum("cnt").alias("cnt"))
-    fused = synopsis.sum_synopses(own, "cnt", (*e, "item"), F.lit("ct"), F.col("item"), F.col("node"), replay=replay)
+    fused = synopsis.sum_synopses(own, "cnt", (*e, "item"), F.lit("ct"), F.col("item"), F.col("node"), *map(F.col, e), replay=replay)
     items = fused.groupBy(*e).agg(F.count("*").alias("items")) if e else fused.agg(F.count("*").alias("items"))
     maps = F.least(F.lit(synopsis.MAPS), F.greatest(F.lit(1), F.floor(F.lit(budget_words) / F.col("items")) - 1))
     rows = fused.join(F.broadcast(items), e) if e else fused.join(F.broadcast(items))
@@ -258,7 +275,7 @@ def sampling_heavy(local: DataFrame, k: int = 1000, extra: tuple[str, ...] = ())
 
     e = list(extra)
     turns = local.withColumn("nth", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.col("cnt"), F.lit(k)))))
-    gap = -F.log1p(-draw("bs", F.col("node"), F.col("item"), F.col("nth"))) / (F.col("cnt") - F.col("nth") + 1)
+    gap = -F.log1p(-draw("bs", F.col("node"), F.col("item"), F.col("nth"), *map(F.col, e))) / (F.col("cnt") - F.col("nth") + 1)
     line = Window.partitionBy(*e, "node", "item").orderBy("nth").rowsBetween(Window.unboundedPreceding, 0)
     turns = turns.select(*e, "node", "item", "nth", F.sum(gap).over(line).alias("draw"))
     if e:

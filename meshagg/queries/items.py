@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from meshagg import networks
 from meshagg.functions import gradients as g
 from meshagg.functions import synopsis
-from meshagg.functions.draws import draw_sql
+from meshagg.functions.draws import draw, draw_sql
 from meshagg.operators import heavy, metrics, quantiles, topology
 from meshagg.plans import sweep
 from meshagg.queries.netsql import READINGS, STREAM, answer, edges, heard, network, roles, zone
@@ -241,15 +241,13 @@ def _hybrid(lossy):
     def run(spark, d):
         """Tree summaries below the zone, synopses inside, half the tolerance each; with loss, of one epoch."""
         net, local = networks.lab54(spark, d), buckets(spark, d)
-        m = net.rings.where("node <> 0").select("node", F.when(F.col("level") <= 1, "M").otherwise("T").alias("mode"))
-        masks = net.ring_links.select("src", "dst")
+        m = net.rings.where("node <> 0").select(F.lit("a").alias("run"), "node", F.when(F.col("level") <= 1, "M").otherwise("T").alias("mode"))
+        heard = net.ring_links.select(F.lit("a").alias("run"), "src", "dst")
         if lossy:
-            from meshagg.functions.draws import draw
-
-            masks = masks.where(draw("d", F.col("src"), F.col("dst"), F.lit(0), 0) >= LOSS)
+            heard = heard.where(draw("d", F.col("src"), F.col("dst"), F.lit(0), 0) >= LOSS)
         log_n = math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
-        est, n = heavy.hybrid_heavy(local, net, m, masks, "a", 0.005, 0.005, gradient(spark, d, "total", 0.005), log_n, 0.1, 100)
-        return heavy.report_frequent(est, n, SUPPORT, 0.01, 0.1)
+        est, n = heavy.hybrid_heavy(local, net, m, heard, heard, 0.005, 0.005, gradient(spark, d, "total", 0.005), log_n, 0.1, 100)
+        return heavy.report_frequent(est.select("item", "est"), n.select("n"), SUPPORT, 0.01, 0.1)
 
     return run
 

@@ -245,13 +245,14 @@ def contributors(spark, net, scheme: str, loss: float = LOSS, epochs: int = EPOC
     return out
 
 
-_EPOCH = F.floor(F.unix_timestamp("ts") / 21600) - 78888
+def _epoch():
+    return F.floor(F.unix_timestamp("ts") / 21600) - 78888
 
 
 def readings(spark, d):
     """``(epoch, node, cnt, total, lo, hi)`` of the event stream on 54 nodes: the one pass over raw rows."""
     v = F.round("value").cast("long")
-    e = table(spark, d, "events").select(_EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), v.alias("v"))
+    e = table(spark, d, "events").select(_epoch().alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), v.alias("v"))
     return once(spark, (d, "readings"), lambda: e.groupBy("epoch", "node").agg(F.count("*").alias("cnt"), F.sum("v").alias("total"), F.min("v").alias("lo"), F.max("v").alias("hi")))
 
 
@@ -305,7 +306,7 @@ for _scheme in ("tree", "multipath", "hybrid"):
 
     def _sample(spark, d, scheme=_scheme):
         """Uniform sample of ten readings an epoch: those with the least draws, which merging and duplicates leave as they are."""
-        e = table(spark, d, "events").select("event_id", _EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
+        e = table(spark, d, "events").select("event_id", _epoch().alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"))
         rows = e.join(on_stream(spark, d, scheme), ["epoch", "node"])
         w = Window.partitionBy("epoch").orderBy(draw("bk", F.col("event_id")), "event_id")
         return rows.withColumn("rn", F.row_number().over(w)).where("rn <= 10").select("epoch", "event_id")
@@ -314,7 +315,7 @@ for _scheme in ("tree", "multipath", "hybrid"):
 
     def _distinct(spark, d, scheme=_scheme):
         """Different users heard: by sets up the tree; else by synopses of their ids, one a node and epoch, which sets of tree nodes join as synopses too."""
-        users = table(spark, d, "events").select(_EPOCH.alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), "user_id").distinct()
+        users = table(spark, d, "events").select(_epoch().alias("epoch"), (F.col("event_id") % 54 + 1).alias("node"), "user_id").distinct()
         if scheme == "tree":
             return users.join(on_stream(spark, d, scheme), ["epoch", "node"]).groupBy("epoch").agg(F.countDistinct("user_id").cast("double").alias("users"))
         bits = users.select("epoch", "node", *synopsis.fm_count(F.lit("du"), F.col("user_id"))).groupBy("epoch", "node").agg(*synopsis.fm_fuse())
