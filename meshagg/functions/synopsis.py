@@ -119,13 +119,19 @@ def slots_for(eps: float) -> int:
     return math.ceil(1 / eps**2) + 2
 
 
-def weighted_min(weight: Column, k: int, *key, grain: float = 0.0) -> list[Column]:
-    """Accuracy-preserving addition: per slot an exponential draw over the weight; fusion is the minimum, which keeps the relative error near 1 / sqrt(k - 2) however often it is applied.
+def _slot(weight: Column, i, *key, grain: float = 0.0) -> Column:
+    w = F.when(weight > 0, -F.log1p(-draw("wm", i, *key)) / weight)
+    return F.exp(F.round(F.log(w) / grain) * grain) if grain else w
 
-    With ``grain`` a slot is one of the powers of exp(grain), so that a byte holds it; minima keep to the grid.
-    """
-    plain = [F.when(weight > 0, -F.log1p(-draw("wm", i, *key)) / weight) for i in range(k)]
-    return [(F.exp(F.round(F.log(w) / grain) * grain) if grain else w).alias(f"w{i}") for i, w in enumerate(plain)]
+
+def weighted_min(weight: Column, k: int, *key) -> list[Column]:
+    """Accuracy-preserving addition: per slot an exponential draw over the weight; fusion is the minimum, which keeps the relative error near 1 / sqrt(k - 2) however often it is applied."""
+    return [_slot(weight, i, *key).alias(f"w{i}") for i in range(k)]
+
+
+def min_slots(weight: Column, k: int, *key, grain: float = 0.0) -> Column:
+    """The same as an array. With ``grain`` a slot is one of the powers of exp(grain), so that a byte holds it; minima keep to the grid."""
+    return F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda i: _slot(weight, i, *key, grain=grain))
 
 
 def weighted_min_estimate(k: int) -> Column:

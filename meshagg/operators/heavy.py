@@ -91,21 +91,23 @@ def eta_for(eps_c: float) -> float:
     return (1 + eps_c) / (1 - eps_c)
 
 
-def _slots(rows: DataFrame, k: int, grain: float) -> DataFrame:
-    keys = F.col("node"), F.coalesce(F.col("item").cast("string"), F.lit(""))
-    return rows.withColumn("slots", F.array(*synopsis.weighted_min(F.col("est"), k, *keys, grain=grain)) if k else F.array().cast("array<double>"))
+def _slots(rows: DataFrame, k: int, grain: float, extra: tuple[str, ...] = ()) -> DataFrame:
+    keys = F.col("node"), F.coalesce(F.col("item").cast("string"), F.lit("")), *map(F.col, extra)
+    return rows.withColumn("slots", synopsis.min_slots(F.col("est"), k, *keys, grain=grain) if k else F.array().cast("array<double>"))
 
 
-def mp_generate(local: DataFrame, eps: float, log_n: float, k: int = 0, grain: float = 0.0) -> DataFrame:
+def mp_generate(local: DataFrame, eps: float, log_n: float, k: int = 0, grain: float = 0.0, extra: tuple[str, ...] = ()) -> DataFrame:
     """``(node, cls, n, item, est, slots)`` at the source: items with at most cls * n * eps / log N are pruned, cls = floor(log2 n). A header row has item null.
 
-    With ``k`` slots, ``slots`` holds the accuracy-preserving synopsis of each count; without, counts are exact.
+    With ``k`` slots, ``slots`` holds the accuracy-preserving synopsis of each count; without, counts are exact. ``extra``
+    columns tell runs apart, which then draw on their own.
     """
-    head = local.groupBy("node").agg(F.sum("cnt").cast("double").alias("n")).where("n > 0").withColumn("cls", F.floor(F.log2("n")).cast("int"))
+    key = [*extra, "node"]
+    head = local.groupBy(*key).agg(F.sum("cnt").cast("double").alias("n")).where("n > 0").withColumn("cls", F.floor(F.log2("n")).cast("int"))
     line = F.lit(0.0) if log_n <= 0 else F.col("cls") * F.col("n") * eps / log_n
-    kept = local.join(head, "node").where(F.col("cnt") > line)
-    rows = kept.select("node", "cls", "n", "item", F.col("cnt").cast("double").alias("est")).union(head.select("node", "cls", "n", F.lit(None).cast(local.schema["item"].dataType), F.col("n").alias("est")))
-    return _slots(rows, k, grain)
+    kept = local.join(head, key).where(F.col("cnt") > line)
+    rows = kept.select(*key, "cls", "n", "item", F.col("cnt").cast("double").alias("est")).union(head.select(*key, "cls", "n", F.lit(None).cast(local.schema["item"].dataType), F.col("n").alias("est")))
+    return _slots(rows, k, grain, extra)
 
 
 def fuse_node(pdf: pd.DataFrame, eps: float, log_n: float, eta: float, k: int) -> pd.DataFrame:
@@ -181,8 +183,8 @@ def multipath_heavy(source: DataFrame, edges: DataFrame, depth: int, eps: float,
             sent = edges.where(F.col("level") == at).select("run", F.col("src").alias("node"), "dst")
             arriving = done.join(sent, ["run", "node"]).select("run", F.col("dst").alias("node"), "cls", "item", "est", "slots", F.col("node").alias("origin"))
     if k:
-        cols = [F.min(F.element_at("slots", i + 1)).alias(f"w{i}") for i in range(k)]
-        final = done.groupBy("run", "item").agg(*cols).select("run", "item", synopsis.weighted_min_estimate(k).alias("est"))
+        least = done.select("run", "item", F.posexplode("slots")).groupBy("run", "item", "pos").agg(F.min("col").alias("least"))
+        final = least.groupBy("run", "item").agg(((k - 1) / F.sum("least")).alias("est"))
     else:
         final = done.groupBy("run", "item").agg(F.sum("est").alias("est"))
     return final.where("item is not null"), final.where("item is null").select("run", F.col("est").alias("n")), load

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from meshagg import networks
 from meshagg.functions import gradients as g
 from meshagg.functions import synopsis
+from meshagg.functions.draws import draw
 from meshagg.operators import deploy, heavy, metrics, topology
 from meshagg.operators import modes as zones
 from meshagg.plans import adaptive, sweep
@@ -50,9 +51,21 @@ def _errors(spark, answers, m):
     return own.join(metrics.best_of_two(own, ("p",)).select("p", F.col("rms").alias("best_of_two")), "p")
 
 
-def _shared(spark, d, name, loss, rates=RATES):
-    net = networks.grid600(spark, d)
-    return once(spark, (d, name), lambda: count_answers(spark, net, *four_schemes(spark, net, rates, loss)[:2])), net
+_RUNS: dict[tuple, tuple] = {}
+
+
+def _schemes(spark, d, name, loss, rates=RATES):
+    """The four schemes under one failure model on the large network, once a session: (net, runs, contributions, zones)."""
+    key = (spark.sparkContext.applicationId, d, name)
+    if key not in _RUNS:
+        net = networks.grid600(spark, d)
+        _RUNS[key] = (net, *four_schemes(spark, net, rates, loss))
+    return _RUNS[key]
+
+
+def _shared(spark, d, name, loss):
+    net, runs, heard, _ = _schemes(spark, d, name, loss)
+    return once(spark, (d, name), lambda: count_answers(spark, net, runs, heard)), net
 
 
 GLOBAL = lambda e: F.col("p")
@@ -110,25 +123,43 @@ def metric_zone_shape(spark, d):
     return zones.zone_shape(net, zones.initial_modes(net, 2, spark.createDataFrame([("a",)], "run string")))
 
 
-@query("exp_timeline")
-def exp_timeline(spark, d):
-    """Count over 400 epochs whose losses change every 100: mean relative error by scheme and phase."""
+def balances(spark, d):
+    """``(node, value)``: a constant reading for each node of the large network, the size of its customer's balance."""
+    c = table(spark, d, "customer").where("c_custkey < 600")
+    return once(spark, (d, "balances"), lambda: c.select((F.col("c_custkey") + 1).alias("node"), F.round(F.abs("c_acctbal")).cast("long").alias("value")))
+
+
+def sum_answers(spark, net, runs, heard, own):
+    """Sum per run and epoch of constant readings ``own(node, value)``, joined to the runs."""
+    vals = settle(heard.select("epoch", "node").distinct().join(own, "node"), "values")
+    syn = settle(synopsis.sum_synopses(vals, "value", ("epoch", "node"), "sv", F.col("epoch"), F.col("node"), replay=False), "sums")
+    truth = net.rings.where("node <> 0").join(own, "node").agg(F.sum("value").cast("double").alias("truth"))
+    res = sweep.gather(heard, vals, syn, replay=False)
+    return settle(res.join(F.broadcast(runs), "run").join(F.broadcast(truth)), "answers")
+
+
+def _timeline(spark, d):
     net = networks.grid600(spark, d)
 
     def loss(first):
         _, _, p_in, p_out = next(s for s in SCHEDULE if s[0] <= first < s[1])
         return deploy.loss_regional(p_in, p_out)
 
-    answers = once(spark, (d, "timeline"), lambda: count_answers(spark, net, *four_schemes(spark, net, (0.0,), loss, 400)[:2]))
-    return metrics.relative_error(answers).groupBy("scheme", F.floor(F.col("epoch") / 100).alias("phase")).agg(F.avg("error").alias("error"), F.avg(F.col("contributing") / net.m).alias("contributing"))
+    return once(spark, (d, "timeline"), lambda: sum_answers(spark, net, *four_schemes(spark, net, (0.0,), loss, 400, damper=True)[:2], balances(spark, d))), net
+
+
+@query("exp_timeline")
+def exp_timeline(spark, d):
+    """Sum over 400 epochs whose losses change every 100, the zone adapted every 10: mean relative error by scheme and phase, and in the second half of it, where zones have settled."""
+    answers, net = _timeline(spark, d)
+    late = F.avg(F.when(F.col("epoch") % 100 >= 50, F.col("error")))
+    return metrics.relative_error(answers).groupBy("scheme", F.floor(F.col("epoch") / 100).alias("phase")).agg(F.avg("error").alias("error"), late.alias("settled"), F.avg(F.col("contributing") / net.m).alias("contributing"))
 
 
 @query("metric_convergence")
 def metric_convergence(spark, d):
     """Epochs after the second change until the relative error stays within 0.3."""
-    net = networks.grid600(spark, d)
-    exp_timeline(spark, d)
-    answers = once(spark, (d, "timeline"), lambda: None)
+    answers, net = _timeline(spark, d)
     return metrics.convergence_epochs(metrics.relative_error(answers).where("epoch < 300").withColumn("m", F.lit(net.m)), 200, 0.3, ("scheme",))
 
 
@@ -200,65 +231,156 @@ def exp_load_disjoint(spark, d):
     return _loads(spark, once(spark, (d, "disjoint"), lambda: heavy.local_items(x)), net, 0.05)
 
 
-@query("exp_table3")
-def exp_table3(spark, d):
-    """False positives and negatives of the three multipath methods for frequent items with about 1000 words a message, without loss."""
-    local = buckets(spark, d)
-    truth = heavy.exact_heavy(local, 0.01)
+#: Slots of a count in one byte each, which makes the average message about 1000 words at sf0.01; their grid.
+SLOTS, GRAIN = 56, 0.1
+PLACEMENTS = 10
+
+
+def placements(spark, d, seeds: int):
+    """Random placements of the large network as runs: (nodes that are reached, ring links, depth), all built in the same jobs."""
+    m, side = networks.grid_size(spark, d)
+    keys = table(spark, d, "customer").where("c_custkey < 600").select((F.col("c_custkey") + 1).alias("node"))
+    seeded = spark.range(seeds).select(F.concat(F.lit("s"), F.col("id").cast("string")).alias("run"))
+    place = keys.join(F.broadcast(seeded)).select("run", "node", (draw("x", F.col("run"), F.col("node")) * side).alias("x"), (draw("y", F.col("run"), F.col("node")) * side).alias("y"))
+    nodes = once(spark, (d, "placed", seeds), lambda: place.union(seeded.select("run", F.lit(0).cast("long"), F.lit(side / 2), F.lit(side / 2))))
+    links = once(spark, (d, "placed links", seeds), lambda: deploy.radio_links(nodes, 3.0, ("run",)))
+    rings = once(spark, (d, "placed rings", seeds), lambda: topology.build_rings(links, ("run",)))
+    edges = once(spark, (d, "placed edges", seeds), lambda: topology.ring_links(links.select("run", "src", "dst"), rings, ("run",)))
+    return rings.where("node <> 0").select("run", "node"), edges, rings.agg(F.max("level")).first()[0], m
+
+
+def spread_items(spark, d, m):
+    """Value buckets of the event stream, dealt evenly to ``m`` nodes."""
+    e = table(spark, d, "events").select((F.col("event_id") % m + 1).alias("node"), F.floor(F.col("value") / 5).alias("item"))
+    return once(spark, (d, "spread", m), lambda: heavy.local_items(e))
+
+
+def table3(spark, d, seeds: int = PLACEMENTS, k: int = SLOTS):
+    """(rates by method and placement, words of an average message): multipath, counting and sampling with messages of one size."""
+    reached, edges, depth, m = placements(spark, d, seeds)
+    local = spread_items(spark, d, m)
     n = local.agg(F.sum("cnt").cast("double").alias("n"))
-    net, log_n = networks.lab54(spark, d), math.log2(max(2, n.first()[0]))
-    source = heavy.mp_generate(local, 0.001, log_n, 10).withColumn("run", F.lit("a")).select("run", "node", "cls", "item", "est", "slots")
-    est, total, _ = heavy.multipath_heavy(source, net.ring_links.select(F.lit("a").alias("run"), "src", "dst", "level"), net.depth, 0.001, log_n, 0.3, 10)
-    est, total = settle(est.select("item", "est"), "est"), settle(total.select("n"), "n")
-    sample, size = heavy.sampling_heavy(local)
+    log_n = math.log2(max(2, n.first()[0]))
+    held = settle(local.join(reached, "node").select("run", "node", "item", "cnt"), "held")
+    source = heavy.mp_generate(held, 0.001, log_n, k, GRAIN, ("run",)).select("run", "node", "cls", "item", "est", "slots")
+    est, _, load = heavy.multipath_heavy(settle(source, "source"), edges, depth, 0.001, log_n, 1 / math.sqrt(k), k, 0.25)
+    est, words = settle(est, "est"), int(load.agg(F.avg("words")).first()[0])
+    truth = heavy.exact_heavy(local, 0.01).select("item").join(F.broadcast(reached.select("run").distinct()))
+    over = lambda told, line: told.join(F.broadcast(n)).where(F.col("est") > line * F.col("n")).select("run", "item")
+    counted = heavy.counting_heavy(held, words, ("run",), replay=False)
+    sample, size = heavy.sampling_heavy(held, words // 2, ("run",))  # an item and its draw
+    sampled = sample.join(size, "run").where("est > 0.01 * n").select("run", "item")
     out = None
-    for name, told in (("multipath", heavy.report_frequent(est, total, 0.01, 0.001)), ("multipath_cautious", heavy.report_frequent(est, total, 0.01, 0.001, 0.3)), ("counting", heavy.report_frequent(heavy.counting_heavy(local), n, 0.01, 0.0)), ("sampling", heavy.report_frequent(sample, size, 0.01, 0.0))):
-        row = metrics.fp_fn(told, truth).select(F.lit(name).alias("method"), "reported", "wrong", "missed", "fp", "fn")
+    for name, told in (("multipath", over(est, 0.009)), ("multipath_cautious", over(est, (1 - 1 / math.sqrt(k)) * 0.009)), ("counting", over(counted, 0.01)), ("sampling", sampled)):
+        row = metrics.fp_fn(told, truth, ("run",)).select(F.lit(name).alias("method"), "run", "reported", "wrong", "missed", "fp", "fn")
         out = row if out is None else out.union(row)
-    return out
+    return settle(out, "rates"), words
 
 
-def _false_negatives(regional, attempts=1):
-    def run(spark, d):
-        """Frequent items missed by the tree and by multipath over rings, one epoch each, at several loss rates."""
-        net, local = networks.lab54(spark, d), buckets(spark, d)
-        truth, log_n = heavy.exact_heavy(local, 0.01), math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
-        rates = (0.0, 0.2, 0.4, 0.6)
-        runs = spark.createDataFrame([(f"{p}", p) for p in rates], "run string, p double")
-        loss = REGIONAL if regional else GLOBAL
-        masks = settle(adaptive.link_masks(net, runs, loss, 0, 1, attempts), "masks")
-        wide = settle(adaptive.link_masks(net, runs, loss, 0, 1), "masks").where("mask = 1")
-        # Exact gathering of what arrives bounds the tree from above; the summary only adds its tolerance.
-        got = sweep.tree_reach(masks.join(sweep.scheme_edges(net, "tree").select("src", "dst"), ["src", "dst"]), net.up).where("mask = 1").select("run", "node")
-        held = local.join(got, "node").groupBy("run", "item").agg(F.sum("cnt").cast("double").alias("est"))
-        total = local.agg(F.sum("cnt").alias("n"))
-        tree = held.join(F.broadcast(total)).where("est > (0.01 - 0.001) * n").select("run", "item")
-        silent = runs.select("run").join(net.rings.where("node <> 0").select(F.col("node").alias("src"), F.lit(-1).cast("long").alias("dst"), "level"))
-        source = heavy.mp_generate(local, 0.001, log_n, 24).join(F.broadcast(runs.select("run"))).select("run", "node", "cls", "item", "est", "slots")
-        est, _, _ = heavy.multipath_heavy(source, settle(wide.select("run", "src", "dst", "level").unionByName(silent.select("run", "src", "dst", "level")), "edges"), net.depth, 0.001, log_n, 0.2, 24)
-        rings = est.join(F.broadcast(total)).where("est > 0.8 / 1.2 * (0.01 - 0.001) * n").select("run", "item")
-        every = truth.select("item").join(F.broadcast(runs.select("run")))
-        out = None
-        for name, told in (("tree", tree), ("multipath", rings)):
-            row = metrics.fp_fn(told, every, ("run",)).select(F.lit(name).alias("scheme"), F.col("run").cast("double").alias("p"), "fp", "fn")
-            out = row if out is None else out.union(row)
-        return out
+@query("exp_table3")
+def exp_table3(spark, d):
+    """False positives and negatives of three multipath methods for frequent items, averaged over random placements, without loss.
+
+    All methods get messages of the size that the multipath algorithm needs on average: a sample of half as many items with
+    their draws, and a count sketch whose items share the words. Multipath reports by its own tolerance, ``cautious`` lowers
+    the line by the error of the slots.
+    """
+    rates, words = table3(spark, d)
+    return rates.groupBy("method").agg(F.count("*").alias("placements"), F.lit(words).alias("words"), F.avg("reported").alias("reported"), F.avg("fp").alias("fp"), F.avg("fn").alias("fn"))
+
+
+def heavy_schemes(spark, d, regional: bool, attempts: int = 1, k: int = 64):
+    """``(scheme, p, fp, fn)`` of frequent items in the four schemes, by the hybrid algorithm in the zones that they have after 100 epochs.
+
+    Trees are hybrids without a zone and multipath is one with all nodes. The adaptive schemes keep the zones to which Count
+    steered them; the epoch after is judged. ``attempts`` is how often tree nodes send. A line is lowered by the slots' error
+    where there is a zone.
+    """
+    loss, name = (REGIONAL, "count_regional") if regional else (GLOBAL, "count_global")
+    net, runs, _, labels = _schemes(spark, d, name, loss)
+    local = spread_items(spark, d, networks.grid_size(spark, d)[0])
+    last = labels.join(F.broadcast(labels.agg(F.max("block").alias("block"))), "block").select("run", "node", "mode")
+    fixed = runs.where("scheme in ('tree', 'multipath')").join(net.rings.where("node <> 0").select("node")).select("run", "node", F.when(F.col("scheme") == "tree", "T").otherwise("M").alias("mode"))
+    modes = settle(last.union(fixed), "modes")
+    wide = settle(adaptive.link_masks(net, runs, loss, 100, 1), "masks").where("mask = 1").select("run", "src", "dst")
+    low = wide if attempts == 1 else settle(adaptive.link_masks(net, runs, loss, 100, 1, attempts), "masks").where("mask = 1").select("run", "src", "dst")
+    n = local.agg(F.sum("cnt").cast("double").alias("n"))
+    log_n, h = math.log2(max(2, n.first()[0])), net.heights.agg(F.max("height")).first()[0]
+    factor = topology.domination_factor(topology.height_profile(net.heights)).first()[0]
+    grad = g.grad_total(0.0005, factor, h) if factor > 1 else g.grad_maxlink(0.0005, h)
+    est, _ = heavy.hybrid_heavy(local, net, modes, wide, low, 0.0005, 0.0005, grad, log_n, 1 / math.sqrt(k), k, GRAIN)
+    line = F.when(F.col("scheme") == "tree", 0.009).otherwise(0.009 * (1 - 1 / math.sqrt(k)))
+    told = est.join(F.broadcast(runs), "run").join(F.broadcast(n)).where(F.col("est") > line * F.col("n")).select("scheme", "p", "item")
+    truth = heavy.exact_heavy(local, 0.01).select("item").join(F.broadcast(runs.select("scheme", "p")))
+    return settle(metrics.fp_fn(told, truth, ("scheme", "p")).select("scheme", "p", "fp", "fn"), "rates")
+
 
-    return run
+@query("exp_fn_global")
+def exp_fn_global(spark, d):
+    """False negatives of frequent items by scheme and loss rate."""
+    return heavy_schemes(spark, d, False)
 
 
-query("exp_fn_global")(_false_negatives(False))
-query("exp_fn_regional")(_false_negatives(True))
-query("exp_fn_retransmit")(_false_negatives(False, 3))
+@query("exp_fn_regional")
+def exp_fn_regional(spark, d):
+    """The same where losses are high in one region only."""
+    return heavy_schemes(spark, d, True)
+
+
+@query("exp_fn_retransmit")
+def exp_fn_retransmit(spark, d):
+    """The same with tree nodes that send three times."""
+    return heavy_schemes(spark, d, False, 3)
+
+
+@query("metric_link_load")
+def metric_link_load(spark, d):
+    """Words on the busiest link of the multipath algorithm beside its bound log^2 N / eps / eps_c^2 * log(m log N / (eps delta)), without its constant."""
+    net, local, eps, eps_c, delta, k = networks.lab54(spark, d), buckets(spark, d), 0.01, 0.25, 0.05, 16
+    log_n = math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
+    source = heavy.mp_generate(local, eps, log_n, k).withColumn("run", F.lit("a")).select("run", "node", "cls", "item", "est", "slots")
+    _, _, load = heavy.multipath_heavy(source, net.ring_links.select(F.lit("a").alias("run"), "src", "dst", "level"), net.depth, eps, log_n, eps_c, k)
+    bound = log_n**2 / eps / eps_c**2 * math.log2(net.m * log_n / (eps * delta))
+    return load.agg(F.max("words").alias("largest"), F.avg("words").alias("average"), F.lit(bound).alias("bound")).withColumn("within", F.col("largest") <= F.col("bound"))
+
+
+@query("metric_total_bound")
+def metric_total_bound(spark, d):
+    """Entries sent in all by the tree algorithm under each gradient beside the bound of least total load, (1 + 2 / (sqrt(d) - 1)) m / eps, and the worst case of the gradient on this tree."""
+    net, local = networks.lab54(spark, d), buckets(spark, d)
+    h, f = net.heights.agg(F.max("height")).first()[0], topology.domination_factor(topology.height_profile(net.heights)).first()[0]
+    profile = {r.height: r.n for r in topology.height_profile(net.heights).collect()}  # a row a height
+    total, link, out = g.grad_total(0.05, f, h), g.grad_maxlink(0.05, h), None
+    for name, grad in (("total", total), ("maxlink", link), ("blend", g.grad_blend(total, link))):
+        load = heavy.tree_heavy(local, net.tree, net.heights, grad)[2]
+        row = load.agg(F.sum("entries").alias("entries")).select(F.lit(name).alias("gradient"), "entries", F.lit(g.bound_total(profile, grad)).alias("worst"), F.lit(g.lemma_constant(f) * net.m / 0.05).alias("bound"))
+        out = row if out is None else out.union(row)
+    return out
 
 
 @query("exp_cost_matrix")
 def exp_cost_matrix(spark, d):
-    """Messages, words, latency and errors of Count in the three schemes at a loss of 0.2."""
+    """Messages, words, packets, latency and errors of Count and of frequent items in tree, multipath and the targeted hybrid, at a loss of 0.2.
+
+    Messages are those sent, one a node; words of frequent items are measured without loss, as are those of Count's maps
+    after run-length encoding. Errors of frequent items are the false negatives with and without loss.
+    """
     answers, net = _shared(spark, d, "count_global", GLOBAL)
-    rows = metrics.error_split(answers.where("p = 0.2")).groupBy("scheme").agg(F.avg(F.abs("communication")).alias("communication_error"), F.avg(F.abs("approximation")).alias("approximation_error"))
-    words = F.when(F.col("scheme") == "tree", 1).otherwise(len(synopsis.COLUMNS) * 2)
-    return rows.select("scheme", F.lit(metrics.message_count(net.m)).alias("messages"), words.alias("words"), F.lit(metrics.latency_slots(net.depth)).alias("latency"), "communication_error", "approximation_error")
+    rows = metrics.error_split(answers.where("p = 0.2 and scheme <> 'uniform'")).groupBy("scheme").agg(F.avg(F.abs("communication")).alias("communication_error"), F.avg(F.abs("approximation")).alias("approximation_error"))
+    unit = spark.range(1, net.m + 1).select((F.col("id") % 20).alias("g"), *synopsis.fm_count(F.col("id"))).groupBy("g").agg(*synopsis.fm_fuse())
+    bits = unit.agg(F.ceil(F.avg(synopsis.rle_bits()) / 32)).first()[0]
+    local = spread_items(spark, d, networks.grid_size(spark, d)[0])
+    log_n = math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
+    low = heavy.tree_heavy(local, net.tree, net.heights, g.grad_maxlink(0.001, net.heights.agg(F.max("height")).first()[0]))[2].agg(F.avg("words")).first()[0]
+    source = heavy.mp_generate(local, 0.001, log_n, 64, GRAIN).withColumn("run", F.lit("a")).select("run", "node", "cls", "item", "est", "slots")
+    high = heavy.multipath_heavy(source, net.ring_links.select(F.lit("a").alias("run"), "src", "dst", "level"), net.depth, 0.001, log_n, 0.125, 64, 0.25)[2].agg(F.avg("words")).first()[0]
+    zone = zones.zone_shape(net, _schemes(spark, d, "count_global", GLOBAL)[3].where("run = 'targeted 0.2' and block = 9").select("run", "node", "mode")).first()["share"]
+    words = spark.createDataFrame([("tree", 1.0, low), ("multipath", float(bits), high), ("targeted", zone * bits + 1 - zone, zone * high + (1 - zone) * low)], "scheme string, count_words double, items_words double")
+    rates = exp_fn_global(spark, d)
+    lost = rates.where("p = 0.2").select("scheme", F.col("fn").alias("items_lost")).join(rates.where("p = 0").select("scheme", F.col("fn").alias("items_missed"), F.col("fp").alias("items_wrong")), "scheme")
+    packets = lambda c: F.ceil(F.col(c) * 4 / 48)
+    out = rows.join(F.broadcast(words), "scheme").join(F.broadcast(lost), "scheme")
+    return out.select("scheme", F.lit(metrics.message_count(net.m)).alias("messages"), "count_words", "items_words", packets("count_words").alias("count_packets"), packets("items_words").alias("items_packets"), F.lit(metrics.latency_slots(net.depth)).alias("latency"), "communication_error", "approximation_error", "items_lost", "items_missed", "items_wrong")
 
 
 @query("abl_combine")
