@@ -14,6 +14,7 @@ from meshagg.operators import deploy, heavy, metrics, topology
 from meshagg.operators import modes as zones
 from meshagg.plans import adaptive, sweep
 from meshagg.queries.items import buckets
+from meshagg.queries.netsql import network, zone
 from meshagg.queries.network import SCHEDULE, readings
 from meshagg.registry import query
 from meshagg.store import once, settle, table
@@ -46,9 +47,16 @@ def count_answers(spark, net, runs, heard):
     return settle(res.join(F.broadcast(runs), "run").withColumn("truth", F.lit(float(net.m))), "answers")
 
 
+#: Epochs that the adaptive schemes get to settle before answers are judged.
+SETTLED = 60
+
+
 def _errors(spark, answers, m):
-    own = answers.groupBy("scheme", "p").agg((F.sqrt(F.avg(F.pow(F.col("answer") - F.col("truth"), F.lit(2)))) / F.avg("truth")).alias("rms"), F.avg(F.col("contributing") / m).alias("contributing"))
-    return own.join(metrics.best_of_two(own, ("p",)).select("p", F.col("rms").alias("best_of_two")), "p")
+    """Error of the settled epochs and share of contributing nodes by scheme and loss rate, beside the better one of tree and multipath; ``rms_all`` counts the epochs before, too."""
+    rms_all = F.sqrt(F.avg(F.pow(F.col("answer") - F.col("truth"), F.lit(2)))) / F.avg("truth")
+    whole = answers.groupBy("scheme", "p").agg(rms_all.alias("rms_all"))
+    own = answers.where(F.col("epoch") >= SETTLED).groupBy("scheme", "p").agg((F.sqrt(F.avg(F.pow(F.col("answer") - F.col("truth"), F.lit(2)))) / F.avg("truth")).alias("rms"), F.avg(F.col("contributing") / m).alias("contributing"))
+    return own.join(whole, ["scheme", "p"]).join(metrics.best_of_two(own, ("p",)).select("p", F.col("rms").alias("best_of_two")), "p")
 
 
 _RUNS: dict[tuple, tuple] = {}
@@ -117,10 +125,11 @@ def exp_zone_snapshot(spark, d):
     return zones.zone_shape(net, last)
 
 
-@query("metric_zone_shape")
+@query("metric_zone_shape", network() + zone() + "SELECT 'a' AS run, round(avg(CASE WHEN mode = 'M' THEN 1 ELSE 0 END), 6) AS share, round(avg(CASE WHEN mode <> 'M' THEN NULL WHEN x BETWEEN 0 AND 10 AND y BETWEEN 0 AND 10 THEN 1 ELSE 0 END), 6) AS inside FROM modes JOIN nodes USING (node)")
 def metric_zone_shape(spark, d):
     net = networks.grid600(spark, d)
-    return zones.zone_shape(net, zones.initial_modes(net, 2, spark.createDataFrame([("a",)], "run string")))
+    shape = zones.zone_shape(net, zones.initial_modes(net, 2, spark.createDataFrame([("a",)], "run string")))
+    return shape.select("run", F.round("share", 6).alias("share"), F.round("inside", 6).alias("inside"))
 
 
 def balances(spark, d):
@@ -174,11 +183,11 @@ def metric_control(spark, d):
     return labels.join(before, ["run", "node", "block"]).groupBy("run", "block").agg(F.count_if(F.col("mode") != F.col("old")).alias("switched"), F.lit(1).alias("broadcasts"))
 
 
-@query("exp_height_profile")
+@query("exp_height_profile", network("lab54") + "SELECT height, n, round(share, 9) AS share, round(1 - pow(2.25, -height), 9) AS regular FROM profile")
 def exp_height_profile(spark, d):
     """Cumulative share of nodes by height beside a regular tree of degree 2.25."""
     p = topology.height_profile(networks.lab54(spark, d).heights)
-    return p.withColumn("regular", 1 - F.pow(F.lit(2.25), -F.col("height")))
+    return p.select("height", "n", F.round("share", 9).alias("share"), F.round(1 - F.pow(F.lit(2.25), -F.col("height")), 9).alias("regular"))
 
 
 def _sweep(spark, cases):
@@ -403,3 +412,64 @@ def abl_target(spark, d):
         row = settle(heard.where("epoch >= 50").agg((F.count("*") / (10 * net.m)).alias("contributing")).select(F.lit(target).alias("target"), F.lit(reporters).alias("reporters"), "contributing"), "share")
         out = row if out is None else out.union(row)
     return out
+
+
+@query("abl_maps")
+def abl_maps(spark, d):
+    """Relative error of a count of 100 by how many of the 40 maps are used."""
+    nodes = spark.range(300).select(F.col("id").alias("epoch")).withColumn("node", F.explode(F.sequence(F.lit(1), F.lit(100))))
+    bits = nodes.select("epoch", *synopsis.fm_count(F.col("epoch"), F.col("node"))).groupBy("epoch").agg(*synopsis.fm_fuse())
+    tried = bits.withColumn("maps", F.explode(F.array(*[F.lit(x) for x in (5, 10, 20, 40)])))
+    return tried.groupBy("maps").agg(F.sqrt(F.avg(F.pow(synopsis.fm_estimate_of(F.col("maps")) / 100 - 1, F.lit(2)))).alias("rms"))
+
+
+@query("abl_eta")
+def abl_eta(spark, d):
+    """Average and largest message of the multipath algorithm, and items it loses, by the slack of the pruning rule."""
+    net, local = networks.lab54(spark, d), buckets(spark, d)
+    log_n = math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
+    source = settle(heavy.mp_generate(local, 0.02, log_n, 64, GRAIN).withColumn("run", F.lit("a")).select("run", "node", "cls", "item", "est", "slots"), "source")
+    truth, n, out = heavy.exact_heavy(local, 0.03), local.agg(F.sum("cnt").cast("double").alias("n")), None
+    for eps_c in (0.01, 0.125, 0.5, 0.8):
+        est, _, load = heavy.multipath_heavy(source, net.ring_links.select(F.lit("a").alias("run"), "src", "dst", "level"), net.depth, 0.02, log_n, eps_c, 64, 0.25)
+        rates = metrics.fp_fn(heavy.report_frequent(est.select("item", "est"), n, 0.03, 0.02), truth).select("fp", "fn")
+        row = settle(load.agg(F.lit(heavy.eta_for(eps_c)).alias("eta"), F.avg("words").alias("average"), F.max("words").alias("largest")).join(F.broadcast(rates)), "row")
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("abl_gradient")
+def abl_gradient(spark, d):
+    """Loads under the three gradients by tolerance."""
+    net, local, out = networks.lab54(spark, d), buckets(spark, d), None
+    for eps in (0.1, 0.05, 0.02, 0.01):
+        row = _loads(spark, local, net, eps).where("method <> 'quantile'")
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("abl_period")
+def abl_period(spark, d):
+    """Contributing share over 60 epochs by how often the uniform strategy adapts, with and without the damper."""
+    net, out = networks.grid600(spark, d), None
+    for period, damper in ((5, False), (10, False), (10, True), (20, False)):
+        runs = spark.createDataFrame([("a", "uniform", 0.1)], "run string, strategy string, p double")
+        heard, _ = adaptive.run_adaptive(net, runs, GLOBAL, 60, period, damper=damper)
+        row = settle(heard.agg((F.count("*") / (60 * net.m)).alias("contributing")).select(F.lit(period).alias("period"), F.lit(damper).alias("damper"), "contributing"), "share")
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("abl_split")
+def abl_split(spark, d):
+    """Frequent items that the hybrid finds by how the tolerance is split between tree and zone, without loss."""
+    net, local, out = networks.lab54(spark, d), buckets(spark, d), None
+    log_n = math.log2(max(2, local.agg(F.sum("cnt")).first()[0]))
+    m = net.rings.where("node <> 0").select(F.lit("a").alias("run"), "node", F.when(F.col("level") <= 1, "M").otherwise("T").alias("mode"))
+    heard, n, truth = net.ring_links.select(F.lit("a").alias("run"), "src", "dst"), local.agg(F.sum("cnt").cast("double").alias("n")), heavy.exact_heavy(local, 0.02)
+    h = net.heights.agg(F.max("height")).first()[0]
+    for share in (0.25, 0.5, 0.75):
+        est, _ = heavy.hybrid_heavy(local, net, m, heard, heard, 0.01 * share, 0.01 * (1 - share), g.grad_maxlink(0.01 * share, h), log_n, 0.125, 64, GRAIN)
+        row = settle(metrics.fp_fn(heavy.report_frequent(est.select("item", "est"), n, 0.02, 0.01), truth).select(F.lit(share).alias("tree_share"), "fp", "fn"), "row")
+        out = row if out is None else out.union(row)
+    return out

@@ -58,14 +58,45 @@ def agg_shared_zone(spark, d):
     return rows.join(ends, "epoch").select("epoch", "nodes", "n", "total", "lo", "hi")
 
 
-@query("udaf_deficient", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+@query("udaf_deficient", "WITH c AS (SELECT event_type, floor(value / 5)::BIGINT AS item, count(*) AS cnt FROM events GROUP BY 1, 2), n AS (SELECT *, cnt - 0.05 * sum(cnt) OVER (PARTITION BY event_type) AS est FROM c) SELECT event_type, string_agg(printf('%d:%.2f', item, est::DOUBLE), ',' ORDER BY item) AS summary FROM n WHERE est > 1e-9 GROUP BY event_type")
 def udaf_deficient(spark, d):
-    """A grouped vectorised aggregate for ad-hoc SQL: the number of values behind a deficient summary."""
+    """A grouped vectorised aggregate for ad-hoc SQL: the deficient summary of a group's value buckets, as item:estimate."""
+    eps = EPS
 
-    def size(x: pd.Series) -> int:
-        return int(x.value_counts().sum())
+    def summary(x: pd.Series) -> str:
+        est = x.value_counts().sort_index() - eps * len(x)
+        return ",".join(f"{int(i)}:{e:.2f}" for i, e in est[est > 1e-9].items())
 
-    return table(spark, d, "events").groupBy("event_type").agg(F.pandas_udf(size, "long", F.PandasUDFType.GROUPED_AGG)(F.floor(F.col("value") / 5)).alias("n"))
+    return table(spark, d, "events").groupBy("event_type").agg(F.pandas_udf(summary, "string", F.PandasUDFType.GROUPED_AGG)(F.floor(F.col("value") / 5)).alias("summary"))
+
+
+@query("udtf_heavy_hitters", f"WITH c AS (SELECT event_type, floor(value / 5)::BIGINT AS item, count(*) AS cnt FROM events GROUP BY 1, 2) SELECT event_type, item, cnt AS est FROM c QUALIFY cnt > 0.04 * sum(cnt) OVER (PARTITION BY event_type)")
+def udtf_heavy_hitters(spark, d):
+    """A table function for ad-hoc SQL: items of each partition above 5 % less 1 %, by a summary that never holds more than 2 / 0.01 entries.
+
+    When it is full, all counts are lowered by as much as drops half of the entries, and what was taken off is added to none.
+    """
+    from pyspark.sql.functions import udtf
+
+    class HeavyHitters:
+        def __init__(self):
+            self.held, self.n, self.key = {}, 0, None
+
+        def eval(self, row):
+            self.key = row["event_type"]
+            self.n += 1
+            self.held[row["item"]] = self.held.get(row["item"], 0) + 1
+            if len(self.held) > 200:
+                cut = sorted(self.held.values())[len(self.held) // 2]
+                self.held = {i: c - cut for i, c in self.held.items() if c > cut}
+
+        def terminate(self):
+            for i, c in self.held.items():
+                if c > 0.04 * self.n:
+                    yield self.key, i, c
+
+    rows = table(spark, d, "events").select("event_type", F.floor(F.col("value") / 5).cast("long").alias("item"))
+    return udtf(HeavyHitters, returnType="event_type string, item long, est long")(rows.asTable().partitionBy("event_type"))
 
 
 @query("topo_fanout", network("lab54") + ", c AS (SELECT t.parent, count(*) FILTER (h.height = p.height - 1) AS n FROM tree t JOIN heights h ON h.node = t.node JOIN heights p ON p.node = t.parent GROUP BY t.parent) SELECT min(n) AS fanout FROM c")

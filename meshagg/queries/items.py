@@ -349,6 +349,12 @@ def metric_rms(spark, d):
     return metrics.rms_error(_answers(spark, d), ()).select(F.round("rms", 6).alias("rms"))
 
 
+@query("metric_accuracy", _BASE + "SELECT round(1 - sqrt(avg((n - 54.0) * (n - 54.0))) / 54.0, 6) AS accuracy FROM (SELECT count(*) AS n FROM alive WHERE node <> 0 GROUP BY epoch)")
+def metric_accuracy(spark, d):
+    """One less the relative root mean square error."""
+    return metrics.rms_error(_answers(spark, d), ()).select(F.round(1 - F.col("rms"), 6).alias("accuracy"))
+
+
 @query("metric_relative", _BASE + "SELECT epoch, round((54 - count(*)) / 54, 6) AS error FROM alive WHERE node <> 0 GROUP BY epoch")
 def metric_relative(spark, d):
     return metrics.relative_error(_answers(spark, d)).select("epoch", F.round("error", 6).alias("error"))

@@ -81,11 +81,35 @@ def udtf_gradient(spark, d):
     return udtf(Gradient, returnType="height int, eps double")(F.lit(0.05), F.lit(4.0), F.lit(5))
 
 
-@query("udf_arrow_estimate", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
+@query("udf_arrow_estimate", f"WITH b AS (SELECT user_id, {', '.join(synopsis.fm_count_sql('event_id'))} FROM events), f AS (SELECT user_id, {', '.join(f'bit_or({c}) AS {c}' for c in synopsis.COLUMNS)} FROM b GROUP BY user_id) SELECT user_id, round({synopsis.fm_estimate_sql()}, 4) AS estimate FROM f")
 def udf_arrow_estimate(spark, d):
-    """A vectorised function for ad-hoc use: the size of an array of ids."""
-    @F.pandas_udf("long")
-    def size_of(x: pd.Series) -> pd.Series:
-        return x.map(len)
+    """A vectorised function for ad-hoc use: the number that a synopsis, an array of packed maps, stands for."""
+    maps, phi = synopsis.MAPS, synopsis.PHI
 
-    return table(spark, d, "events").groupBy("user_id").agg(F.collect_list("event_id").alias("ids")).select("user_id", size_of("ids").alias("n"))
+    @F.pandas_udf("double")
+    def estimate(packed: pd.Series) -> pd.Series:
+        import numpy as np
+
+        x = np.array(packed.tolist(), np.int64).view(np.uint64)
+        both = np.concatenate([x & np.uint64(2**32 - 1), x >> np.uint64(32)], 1)
+        runs = np.log2((~both & (both + np.uint64(1))).astype(float))
+        return pd.Series(np.where(x.any(1), 2.0 ** (runs.sum(1) / maps) / phi, 0.0))
+
+    bits = table(spark, d, "events").select("user_id", *synopsis.fm_count(F.col("event_id"))).groupBy("user_id").agg(*synopsis.fm_fuse())
+    return bits.select("user_id", F.round(estimate(F.array(*synopsis.COLUMNS)), 4).alias("estimate"))
+
+
+@query("str_join_static", "SELECT c.c_mktsegment AS segment, count(*) AS n FROM events e JOIN customer c ON c.c_custkey = e.user_id GROUP BY 1")
+def str_join_static(spark, d):
+    """The stream joined to a table at rest."""
+    known = table(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    return s.drain(s.event_stream(spark, d).join(known, "user_id").groupBy("segment").agg(F.count("*").alias("n")), "complete")
+
+
+@query("str_join_stream", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def str_join_stream(spark, d):
+    """Messages joined to their acknowledgements, a second stream, within an hour of event time; state older than that is dropped."""
+    sent = s.event_stream(spark, d).select("event_id", "event_type", "ts").withWatermark("ts", "2 hours")
+    acks = s.event_stream(spark, d).select(F.col("event_id").alias("ack_id"), (F.col("ts") + F.expr("interval 5 minutes")).alias("ack_ts")).withWatermark("ack_ts", "2 hours")
+    both = sent.join(acks, F.expr("event_id = ack_id and ack_ts >= ts and ack_ts <= ts + interval 1 hour"))
+    return s.drain(both.select("event_id", "event_type")).groupBy("event_type").agg(F.count("*").alias("n"))

@@ -9,18 +9,24 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. Where that is unset, a local folder if the master is local, and an error if not."""
     place = spark.conf.get("spark.checkpoint.dir", None)
     if not place:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         place = tempfile.mkdtemp(prefix="meshagg-")
         spark.conf.set("spark.checkpoint.dir", place)
     return place.rstrip("/")
 
 
 def settle(df: DataFrame, name: str = "step") -> DataFrame:
-    """Write a result and read it again."""
-    path = f"{folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """Write a result and read it again; it is deleted when the application ends."""
+    spark = df.sparkSession
+    place = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(place)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(path)
+    df.write.parquet(place)
+    return spark.read.schema(df.schema).parquet(place)
 
 
 _kept: dict[tuple, DataFrame] = {}

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 import pandas as pd
@@ -86,5 +85,5 @@ def controller(spark: SparkSession, events: DataFrame, nodes: int = 54, threshol
         level[0] = min(level[0] + 1, 10) if pct < threshold else level[0]
         spark.createDataFrame([(at, pct, level[0])], "batch long, pct double, level int").write.mode("append").parquet(path)
 
-    events.writeStream.foreachBatch(decide).option("checkpointLocation", tempfile.mkdtemp() if path.startswith("/tmp") else f"{path}-state").trigger(availableNow=True).start().awaitTermination()
+    events.writeStream.foreachBatch(decide).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(path)
