@@ -53,6 +53,17 @@ def loss_regional(spark, d):
     return _placed(spark, d).select("src", "dst", deploy.loss_regional(0.3, 0.05).alias("loss"))
 
 
+_GIVEN = f"SELECT src, dst, least(0.6, round({draw_sql(repr('lt'), 'src', 'dst')}, 3)) AS loss FROM links WHERE src < dst"
+
+
+@query("loss_given", network() + f"SELECT l.src, l.dst, coalesce(g.loss, 0.1)::DOUBLE AS loss FROM links l LEFT JOIN ({_GIVEN}) g ON g.src = l.src AND g.dst = l.dst")
+def loss_given(spark, d):
+    """Losses measured per link, here in one direction only; links without a measurement have a default."""
+    net = networks.grid600(spark, d)
+    given = net.links.where("src < dst").select("src", "dst", F.least(F.lit(0.6), F.round(draw("lt", F.col("src"), F.col("dst")), 3)).alias("loss"))
+    return deploy.loss_table(net.links.select("src", "dst"), given, 0.1)
+
+
 SCHEDULE = [(0, 100, 0.0, 0.0), (100, 200, 0.3, 0.0), (200, 300, 0.3, 0.3), (300, 400, 0.0, 0.0)]
 
 

@@ -168,3 +168,66 @@ def test_workloads_are_whole(monkeypatch):
     monkeypatch.setattr(experiments, "_sweep", lambda spark, cases: cases)
     assert [c[1] for c in experiments.exp_domination_density(None, "")][::4] == [100, 1600]
     assert [c[2] for c in experiments.exp_domination_width(None, "")][::4] == [5.0, 100.0]
+
+
+def test_partials_convert_once_at_the_border(spark):
+    net = small(spark)
+    runs = spark.createDataFrame([("a",)], "run string")
+    modes = settle(zones.initial_modes(net, 1, runs), "z")
+    parent, mode = {r.node: r.parent for r in net.tree.collect()}, {r.node: r.mode for r in modes.collect()}
+    want = {}
+    for n in parent:
+        if mode[n] == "T":
+            at = n
+            while parent[at] and mode[parent[at]] == "T":
+                at = parent[at]
+            if parent[at]:
+                want[n] = at
+    assert {r.node: r.border for r in sweep.border_nodes(net, modes).collect()} == want
+    masks = settle(adaptive.link_masks(net, runs, lambda e: F.lit(0.0), 0, 3), "m")
+    heard = sweep.by_epoch(adaptive.hybrid_block(net, modes, masks, 0, 3), 0, 3, ("run", "sketched", "border"))
+    vals = heard.select("epoch", "node", (F.col("node") * 10).alias("value"))
+    own = synopsis.sum_synopses(vals, "value", ("epoch", "node"), "sv", F.col("epoch"), F.col("node"))
+    got = sweep.gather(heard, vals, own).collect()
+    total = sum(10 * n for n in parent)
+    assert all(r.held == total and r.contributing == net.m and r.exact == sum(10 * n for n in parent if mode[n] == "T" and n not in want) for r in got)
+    assert all(abs(r.answer / total - 1) < 0.5 for r in got)
+
+
+def test_sum_synopses_do_not_saturate(spark):
+    big = spark.range(20).select(F.col("id").alias("k"), F.lit(10**9).alias("v"))
+    rows = synopsis.sum_synopses(big, "v", ("k",), F.col("k"))
+    assert abs(rows.select(F.avg(synopsis.fm_estimate())).first()[0] / 1e9 - 1) < 0.15
+    assert sorted(map(tuple, rows.collect())) == sorted(map(tuple, big.select("k", *synopsis.fm_sum(F.col("v"), F.col("k"))).collect()))
+
+
+def test_adaptive_errors_come_down_to_the_better_baseline(spark):
+    """Settled, on a small network: exact without loss, and near the better one of tree and multipath with loss."""
+    net = small(spark)
+    runs, heard, _ = experiments.four_schemes(spark, net, (0.0, 0.3), lambda e: F.col("p"), 100)
+    errors = {(r.scheme, r.p): r for r in experiments._errors(spark, experiments.count_answers(spark, net, runs, heard), net.m).collect()}
+    assert errors["uniform", 0.0].rms == errors["targeted", 0.0].rms == errors["tree", 0.0].rms == 0 < errors["multipath", 0.0].rms
+    assert errors["uniform", 0.3].rms <= errors["uniform", 0.3].best_of_two + 0.1 and errors["uniform", 0.3].rms < 0.6 * errors["tree", 0.3].rms
+    assert errors["targeted", 0.3].rms < errors["tree", 0.3].rms
+
+
+def test_multipath_finds_every_frequent_item_where_baselines_of_its_size_do_not(spark):
+    rates, words = experiments.table3(spark, "/root/testdata/sf0.01", 3)
+    got = {r.method: r for r in rates.groupBy("method").agg(F.avg("fp").alias("fp"), F.avg("fn").alias("fn")).collect()}
+    assert 500 < words < 2000 and got["multipath"].fn == got["multipath_cautious"].fn == 0 and got["multipath"].fp < 0.05
+    assert got["counting"].fn > 0 and got["sampling"].fn > 0 and got["sampling"].fp > 0.5 * got["multipath"].fp
+
+
+def test_hybrid_frequent_items_keep_what_the_tree_loses(spark):
+    net = small(spark)
+    runs = spark.createDataFrame([(f"{s} {p}", s, p) for s in ("tree", "multipath") for p in (0.0, 0.3)], "run string, scheme string, p double")
+    items = settle(spark.range(4000).select((F.col("id") % net.m + 1).alias("node"), F.least(F.col("id") % 97, F.lit(20)).alias("item")), "i")
+    local = heavy.local_items(items.join(net.rings.where("node <> 0").select("node"), "node"))
+    modes = runs.join(net.rings.where("node <> 0").select("node")).select("run", "node", F.when(F.col("scheme") == "tree", "T").otherwise("M").alias("mode"))
+    sent = settle(adaptive.link_masks(net, runs, lambda e: F.col("p"), 0, 1), "m").where("mask = 1").select("run", "src", "dst")
+    est, n = heavy.hybrid_heavy(local, net, modes, sent, sent, 0.0005, 0.0005, [0.0005] * 20, 12.0, 0.125, 64, 0.1)
+    got = {(r.run, r.item): r.est for r in est.collect()}
+    truth = {r.item: r.n for r in local.groupBy("item").agg(F.sum("cnt").alias("n")).collect()}
+    assert all(0 <= truth[i] - got.get(("tree 0.0", i), 0) <= 0.0005 * sum(truth.values()) + 1e-6 for i in truth)
+    assert abs(got["multipath 0.0", 20] / truth[20] - 1) < 0.4
+    assert got.get(("tree 0.3", 20), 0) < got["multipath 0.3", 20]
