@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -12,10 +13,57 @@ from meshagg.operators.deploy import ROOT
 from meshagg.store import settle
 
 
+#: Rows up to which a level-by-level walk is done by one task in one job; the answer is the same beyond, by a join a level.
+SMALL = 200_000
+
+
+def _in_one_task(rows: DataFrame, extra: list[str], walk, schema: str) -> DataFrame:
+    """``walk(rows of one run)`` for every run, in a single task."""
+
+    def run(batches):
+        parts = [b for b in batches if len(b)]
+        if parts:
+            every = pd.concat(parts, ignore_index=True)
+            for key, own in every.groupby(extra) if extra else [((), every)]:
+                out = walk(own)
+                for name, value in zip(extra, key if isinstance(key, tuple) else (key,), strict=True):
+                    out.insert(0, name, value)
+                yield out
+
+    kinds = "".join(f"{c} {rows.schema[c].dataType.simpleString()}, " for c in extra)
+    return rows.coalesce(1).mapInPandas(run, kinds + schema)
+
+
+def _walk_rings(links: pd.DataFrame) -> pd.DataFrame:
+    near: dict[int, list[int]] = {}
+    for a, b in zip(links["src"].tolist(), links["dst"].tolist(), strict=True):
+        near.setdefault(a, []).append(b)
+    level, front = {ROOT: 0}, [ROOT] if ROOT in near else []
+    while front:
+        reached = sorted({b for a in front for b in near.get(a, ()) if b not in level})
+        level.update(dict.fromkeys(reached, level[front[0]] + 1))
+        front = reached
+    found = level if ROOT in near else {}
+    return pd.DataFrame({"node": pd.Series(list(found), dtype="int64"), "level": pd.Series(list(found.values()), dtype="int32")})
+
+
+def _walk_up(tree: pd.DataFrame) -> pd.DataFrame:
+    parent = dict(zip(tree["node"].tolist(), tree["parent"].tolist(), strict=True))
+    rows = []
+    for node in parent.keys() | set(parent.values()):
+        at, dist = node, 0
+        while at is not None:
+            rows.append((node, at, dist))
+            at, dist = parent.get(at), dist + 1
+    return pd.DataFrame(rows, columns=["node", "anc", "dist"]).astype({"dist": "int32"})
+
+
 def build_rings(links: DataFrame, extra: tuple[str, ...] = (), most: int = 1000) -> DataFrame:
     """``(node, level)``: hops from the root, by a frontier that is joined to the links once a round; unreached nodes are absent."""
     e = list(extra)
     hops = links.select(*e, "src", "dst")
+    if hops.count() <= SMALL:
+        return settle(_in_one_task(hops, e, _walk_rings, "node long, level int"), "rings")
     front = hops.where(F.col("src") == ROOT).select(*e, F.col("src").alias("node")).distinct().withColumn("level", F.lit(0))
     found = front = settle(front, "ring")
     for level in range(1, most):
@@ -51,6 +99,8 @@ def build_tree(links: DataFrame, rings: DataFrame, rule: str = "ring", seed: str
 def ancestors(tree: DataFrame, extra: tuple[str, ...] = ()) -> DataFrame:
     """``(node, anc, dist)`` for each node and each node above it, itself at 0; distances double from round to round."""
     e = list(extra)
+    if tree.count() <= SMALL:
+        return settle(_in_one_task(tree.select(*e, "node", "parent"), e, _walk_up, "node long, anc long, dist int"), "up")
     nodes = tree.select(*e, "node").union(tree.select(*e, F.col("parent").alias("node"))).distinct()
     known = settle(tree.select(*e, "node", F.col("parent").alias("anc"), F.lit(1).alias("dist")), "up")
     reach = 1

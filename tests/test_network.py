@@ -231,3 +231,13 @@ def test_hybrid_frequent_items_keep_what_the_tree_loses(spark):
     assert all(0 <= truth[i] - got.get(("tree 0.0", i), 0) <= 0.0005 * sum(truth.values()) + 1e-6 for i in truth)
     assert abs(got["multipath 0.0", 20] / truth[20] - 1) < 0.4
     assert got.get(("tree 0.3", 20), 0) < got["multipath 0.3", 20]
+
+
+def test_walks_in_one_task_equal_those_by_joins(spark, monkeypatch):
+    net = small(spark)
+    placed = settle(net.links.withColumn("run", F.explode(F.array(F.lit("a"), F.lit("b")))).where("run = 'a' or src % 3 > 0 and dst % 3 > 0 or src = 0 or dst = 0"), "l")
+    both = []
+    for most in (topology.SMALL, 0):
+        monkeypatch.setattr(topology, "SMALL", most)
+        both.append([sorted(map(tuple, x.collect())) for x in (topology.build_rings(net.links), topology.build_rings(placed, ("run",)).select("run", "node", "level"), topology.ancestors(net.tree).select("node", "anc", "dist"))])
+    assert both[0] == both[1]
