@@ -106,7 +106,7 @@ def held_out(key: str = "doc_id") -> Column:
     return F.crc32(F.col(key).cast("string").cast("binary")) % 4 == 2
 
 
-def _slices(batches, rows: int = 1000, most: int = 1 << 19):
+def _slices(batches, rows: int = 1000, most: int = 1 << 18):
     """Batches of a bounded number of rows and bytes of text (a longer text alone), which bound the counts that a worker holds."""
     for batch in batches:
         size = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_pylist()
