@@ -147,11 +147,12 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     Postings of the trigrams that the rules ask for are written to the shared folder, gathered by document (a document
     has one posting a trigram, so no group is hot) and put through each rule's Boolean query; only candidates are
     matched against the pattern. A rule without a mandatory trigram matches every text. Null and empty texts have no
-    spans; an empty table gives no rows; ``doc_id`` must be unique and not null; further columns are ignored.
+    spans; an empty table gives no rows; rows with one id share their postings, which only adds candidates; rows without
+    an id have no postings and are all candidates; further columns are ignored.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     asked = {r.kind: trigram_query(r) for r in rules}
-    postings = materialise(build_postings(docs, rules), "postings")
+    postings = materialise(build_postings(docs.where("doc_id is not null"), rules), "postings")
     hits = postings.groupBy("doc_id").agg(F.collect_set("gram").alias("grams"))
     flag = {r.kind: F.lit(True) if asked[r.kind] == ALL else _holds(_lower(asked[r.kind]) if r.any_case else asked[r.kind], "i:" if r.any_case else "c:") for r in rules}
     able = [r for r in rules if asked[r.kind] != ALL]
@@ -163,7 +164,7 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     none = F.array().cast("array<struct<start:int,nth:int,end:int,kind:string>>")
     for i, r in enumerate(rules):
         spans = _spans(F.col("text"), r, i)
-        rows = rows.withColumn(f"at_{r.kind}", spans if r not in able else F.when(F.col(f"may_{r.kind}"), spans).otherwise(none))
+        rows = rows.withColumn(f"at_{r.kind}", spans if r not in able else F.when(F.col(f"may_{r.kind}") | F.col("doc_id").isNull(), spans).otherwise(none))
     told = F.array_join(F.transform(F.array_sort(F.concat(*[F.col(f"at_{r.kind}") for r in rules])), lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
     rows = rows.withColumn("spans", told)
     return rows.select("doc_id", *[F.size(f"at_{r.kind}").cast("long").alias(f"n_{r.kind}") for r in rules], F.sha2("spans", 256).alias("base_sha256"), "spans")
