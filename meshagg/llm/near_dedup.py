@@ -207,7 +207,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     its whole word sequence if that is shorter. Documents are linked when 100 * |intersection| >= percent * |union|,
     confirmed on the full sets of 64-bit shingle fingerprints. ``component_id`` is the smallest doc_id reachable,
     ``kept`` marks it, ``n_links`` counts the verified links between different texts that were needed to show it.
-    Null and empty texts have empty sets and link with nothing. ``doc_id`` must be unique and not null; further columns
+    Null and empty texts have empty sets and link with nothing. Rows with one doc_id count as one document that links
+    as any of their texts does; a row without one links as its equals do, and alone has a null component. Further columns
     are ignored. An empty table gives no rows. Four of 128 registers make a band: a pair at 0.85 shares a filled band with
     probability 1 - 5e-11 (0.8: 1 - 5e-8).
     """

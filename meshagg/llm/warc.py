@@ -40,7 +40,8 @@ def write_archive(pages: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z
 
     The payload is the html in UTF-8, null being empty. Of equal payloads (equal SHA-256 and length) the smallest page_id
     is the response, the others are revisits that refer to it. Line ends in a url are dropped, since a header line cannot
-    hold them; a null url leaves the line out. ``page_id`` must be unique and not null; further columns are ignored.
+    hold them; a null url leaves the line out. ``page_id`` must be unique; a row without one has no record id and is left
+    out; further columns are ignored; an empty table gives an empty archive.
     """
     src = pages.select(F.col("page_id").cast("long").alias("page_id"), F.regexp_replace(F.col("url").cast("string"), "[\r\n]", "").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).cast("binary").alias("payload"))
     src = src.withColumn("digest", F.sha2("payload", 256))
