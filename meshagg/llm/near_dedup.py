@@ -3,11 +3,14 @@
 Path: shingle sets -> equal sets collapse onto their smallest document -> 128 registers of 16 bits -> 32 bands of four
 registers -> members of a band are compared with its smallest document -> collision-corrected estimate -> the exact
 Jaccard of the full sets -> components. Bands that still hold several components are then compared block by block,
-so that a band's choice of centre loses no link.
+so that a band's choice of centre loses no link. For bands, though not for estimates, the empty buckets of a small set
+borrow registers of its other buckets, so that a band always stands for four draws and one shingle in common is not enough.
 """
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -52,6 +55,25 @@ def registers(hashes: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out
 
 
+@lru_cache(1)
+def _donors() -> np.ndarray:
+    """(attempt, bucket): the buckets that an empty one asks for a register, all of them in a fixed pseudorandom order."""
+    return np.argsort(mix(np.arange(1, BUCKETS * BUCKETS + 1, dtype=np.uint64)).reshape(BUCKETS, BUCKETS), axis=1).T
+
+
+def densify(regs: np.ndarray) -> np.ndarray:
+    """Registers in which each empty bucket holds that of the first filled bucket it asks; rows without any stay empty. A register of two sets is equal with the chance of their Jaccard, filled or borrowed."""
+    out = regs.copy()
+    row, cell = np.nonzero((regs == EMPTY) & (regs != EMPTY).any(1)[:, None])
+    for donor in _donors():
+        if not len(row):
+            break
+        got = regs[row, donor[cell]]
+        out[row, cell] = got
+        row, cell = row[got == EMPTY], cell[got == EMPTY]
+    return out
+
+
 def band_keys(regs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Keys of the bands with any register filled: (row, key)."""
     words = np.ascontiguousarray(regs).view(np.uint64).reshape(len(regs), BUCKETS // ROWS_A_BAND)
@@ -85,7 +107,7 @@ def _sketcher(shingle: int):
                     for i, salt in enumerate((0x51ED270B, 0xB492B66F)):
                         prints[i, full] = np.add.reduceat(mix(hashes ^ np.uint64(salt)), bounds[:-1][full])
                 regs = registers(hashes, bounds)
-                row, key = band_keys(regs)
+                row, key = band_keys(densify(regs))
                 at = np.searchsorted(row, np.arange(last - first + 1)).astype(np.int32)
                 yield pa.record_batch([batch.column("doc_id").slice(first, last - first).cast(pa.int64()), pa.array(n.astype(np.int64)), pa.array(prints[0].view(np.int64)), pa.array(prints[1].view(np.int64)), _binary(regs), pa.ListArray.from_arrays(pa.array(at), pa.array(key))], names=["doc_id", "n_shingles", "print_a", "print_b", "regs", "bands"])
 
@@ -151,7 +173,7 @@ def _likely(pdf: pd.DataFrame, percent: int, least: float):
     regs = np.frombuffer(b"".join(pdf["regs"]), np.uint16).reshape(-1, BUCKETS)
     nth = int(pdf["band"].iloc[0]) & (BANDS - 1)
     open_ = (pdf["open"].to_numpy()[:, None] >> np.arange(BANDS)) & 1 > 0
-    before = np.ascontiguousarray(np.where(open_, regs.view(np.uint64), 0)[:, :nth].T)  # open bands before this one
+    before = np.ascontiguousarray(np.where(open_, densify(regs).view(np.uint64), 0)[:, :nth].T)  # open bands before this one
     for i in left:
         j = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
         if len(j) and len(own := np.flatnonzero(before[:, i])):
@@ -209,8 +231,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, block:
     ``kept`` marks it, ``n_links`` counts the verified links between different texts that were needed to show it.
     Null and empty texts have empty sets and link with nothing. Rows with one doc_id count as one document that links
     as any of their texts does; a row without one links as its equals do, and alone has a null component. Further columns
-    are ignored. An empty table gives no rows. Four of 128 registers make a band: a pair at 0.85 shares a filled band with
-    probability 1 - 5e-11 (0.8: 1 - 5e-8).
+    are ignored. An empty table gives no rows. Four of 128 registers make a band: a pair at 0.85 shares a band with
+    probability 1 - 5e-11 (0.8: 1 - 5e-8); two short texts with one of about n shingles in common, with 32 / n^4 or so.
     """
     least = percent / 100 - 0.15  # more than four standard deviations of 128 registers
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))

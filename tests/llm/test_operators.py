@@ -103,6 +103,44 @@ def test_near_duplicates_that_share_one_odd_band(spark):
     assert {r.doc_id: r.component_id for r in got} == {0: 0, 1: 1, 2: 1}
 
 
+def test_short_texts_around_one_phrase_share_few_bands(spark):
+    rng = np.random.default_rng(11)
+    rows = []
+    for i in range(240):
+        w = [f"w{x}" for x in rng.integers(0, 5000, 4 + i % 9)]
+        rows.append((len(rows), " ".join([*w, "all", "rights", "are", "reserved"])))
+        if i % 4 == 0:  # a near copy, and one that is just as short and like the first in part only
+            rows.append((len(rows), " ".join([*w, "all", "rights", "are", "reserved", "now"])))
+            rows.append((len(rows), " ".join([*w[:3], "all", "rights", "are", "reserved"])))
+    sets = [{tuple(t.split()[j : j + 3]) for j in range(len(t.split()) - 2)} for _, t in rows]
+    for percent in (85, 80, 60):
+        root = list(range(len(rows)))
+        for a, b in itertools.combinations(range(len(rows)), 2):
+            if root[a] != root[b] and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b]):
+                lo, hi = sorted((root[a], root[b]))
+                root = [lo if r == hi else r for r in root]
+        got = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 3, percent).collect()
+        assert {r.doc_id: r.component_id for r in got} == dict(enumerate(root))
+    _, _, hashes, bounds = next(tokens.shingle_sets(pa.array([t for _, t in rows]), 3))
+    regs = near_dedup.registers(hashes, bounds)
+    plain, dense = (np.unique(near_dedup.band_keys(x)[1], return_counts=True)[1].max() for x in (regs, near_dedup.densify(regs)))
+    assert plain > 200 and dense < 24  # the phrase alone made a band of all texts
+
+
+def test_densified_registers():
+    rng = np.random.default_rng(3)
+    regs = rng.integers(1, 60000, (40, near_dedup.BUCKETS)).astype(np.uint16)
+    for i, keep in enumerate([0, 1, 2, 5, 60, 127, 128]):
+        regs[i, rng.permutation(near_dedup.BUCKETS)[keep:]] = 0
+    got = near_dedup.densify(regs)
+    assert (got[regs != 0] == regs[regs != 0]).all() and not got[0].any() and got[1:].all()
+    assert all(set(got[i]) <= set(regs[i][regs[i] != 0]) for i in range(1, 40))
+    few = np.zeros((1, near_dedup.BUCKETS), np.uint16)
+    few[0, [3, 70, 90]] = 7, 8, 9
+    shares = [(near_dedup.densify(few) == x).mean() for x in (7, 8, 9)]
+    assert min(shares) > 0.2  # donors are spread over the filled buckets
+
+
 def test_register_estimates():
     rng = np.random.default_rng(5)
     common, a, b = (np.sort(rng.integers(0, 2**63, n, dtype=np.uint64) * np.uint64(2)) for n in (8000, 1000, 1000))
