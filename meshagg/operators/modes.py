@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from meshagg.networks import Net
 from meshagg.operators.deploy import ROOT
-from meshagg.plans.sweep import scheme_edges
+from meshagg.plans.sweep import by_epoch, reach, scheme_edges
 
 
 def initial_modes(net: Net, upto_level: int, runs: DataFrame) -> DataFrame:
@@ -56,6 +56,30 @@ def missing_counts(net: Net, modes: DataFrame, masks: DataFrame, epochs: int, re
     return able.join(lost, ["run", "node"], "left").select("run", "node", F.coalesce("missing", F.lit(0.0)).alias("missing"))
 
 
+def missing_extremes(net: Net, modes: DataFrame, masks: DataFrame, missing: DataFrame, first: int, epochs: int) -> DataFrame:
+    """``(run, epoch, most, least)``: the largest and smallest missing count as the root learns them, each epoch, from reports that are carried up the zone.
+
+    A zone node sends on the larger and the smaller of its own count and of those it heard. Both are idempotent, so what the root
+    ends up with is the extreme over the reporters whose message reaches it over any path; what the root itself misses counts too.
+    """
+    live = scheme_edges(net, "hybrid", modes).join(masks, ["run", "src", "dst", "level"])
+    heard = by_epoch(reach(live, net.depth, epochs), first, epochs)
+    every = missing.sparkSession.range(first, first + epochs).select(F.col("id").alias("epoch"))
+    own = missing.where(F.col("node") == ROOT).join(F.broadcast(every)).select("run", "epoch", "missing")  # one row a run and epoch
+    told = missing.join(heard.withColumn("epoch", F.col("epoch").cast("long")), ["run", "node"]).select("run", "epoch", "missing").union(own)
+    return told.groupBy("run", "epoch").agg(F.max("missing").alias("most"), F.min("missing").alias("least"))
+
+
+def switch_invariants(net: Net, modes: DataFrame) -> DataFrame:
+    """``(run, multipath, tree, strangers)``: nodes of either kind that may switch, and tree children of a switchable multipath node that may not. No strangers, and a switchable node in each kind that has any, keep the border movable."""
+    able = switchable(net, modes)
+    m, t = (able.where(F.col("mode") == k).select("run", "node") for k in "MT")
+    kids = net.tree.select("node", "parent").join(m.withColumnRenamed("node", "parent"), "parent").select("run", "node")
+    strange = kids.join(t, ["run", "node"], "left_anti").groupBy("run").agg(F.count("*").alias("strangers"))
+    kinds = able.groupBy("run").agg(F.count_if(F.col("mode") == "M").alias("multipath"), F.count_if(F.col("mode") == "T").alias("tree"))
+    return kinds.join(strange, "run", "left").select("run", "multipath", "tree", F.coalesce("strangers", F.lit(0).cast("long")).alias("strangers"))
+
+
 def decide(signal: DataFrame, threshold: float = 0.9, shrink_margin: float = 0.05) -> DataFrame:
     """``(run, pct)`` -> ``(run, action)``: grow below the threshold, shrink well above it, hold between."""
     return signal.select("run", F.when(F.col("pct") < threshold, "grow").when(F.col("pct") > threshold + shrink_margin, "shrink").otherwise("hold").alias("action"))
@@ -73,17 +97,18 @@ def adapt_uniform(net: Net, modes: DataFrame, action: DataFrame) -> DataFrame:
     return _switch(modes, able.where("(action = 'grow' and mode = 'T') or (action = 'shrink' and mode = 'M')"))
 
 
-def adapt_targeted(net: Net, modes: DataFrame, action: DataFrame, missing: DataFrame, target: str = "half_max", k: int = 10) -> DataFrame:
+def adapt_targeted(net: Net, modes: DataFrame, action: DataFrame, missing: DataFrame, target: str = "half_max", k: int = 10, extremes: DataFrame | None = None) -> DataFrame:
     """Only the worst subtrees join the zone, only the best leave it.
 
     Grow: tree children of the reporters whose missing count is the largest (``max``), at least half of it (``half_max``) or
     among the k largest values (``top_k``); if nothing is missing below the zone, hold. Shrink: switchable multipath nodes
-    with the least missing count; one without tree children misses none.
+    with the least missing count; one without tree children misses none. With ``extremes(run, most, least)`` nodes compare themselves
+    with what the root learned of both (``missing_extremes``) instead of the true ones; ``top_k`` doesn't use them.
     """
     from pyspark.sql import Window
 
     run = Window.partitionBy("run")
-    told = missing.withColumn("most", F.max("missing").over(run))
+    told = missing.withColumn("most", F.max("missing").over(run)) if extremes is None else missing.join(F.broadcast(extremes.select("run", "most")), "run")  # a row a run
     if target == "top_k":
         told = told.withColumn("nth", F.dense_rank().over(run.orderBy(F.desc("missing")))).where(f"nth <= {k} and missing > 0")
     else:
@@ -91,7 +116,8 @@ def adapt_targeted(net: Net, modes: DataFrame, action: DataFrame, missing: DataF
     t = modes.where("mode = 'T'").select("run", "node").join(net.tree.select("node", "parent"), "node")
     grow = t.join(told.select("run", F.col("node").alias("parent")), ["run", "parent"], "left_semi").select("run", "node", F.lit("grow").alias("action"))
     able = switchable(net, modes).where("mode = 'M'").join(missing, ["run", "node"], "left").withColumn("missing", F.coalesce("missing", F.lit(0.0)))
-    shrink = able.withColumn("least", F.min("missing").over(run)).where("missing = least").select("run", "node", F.lit("shrink").alias("action"))
+    able = able.withColumn("least", F.min("missing").over(run)) if extremes is None else able.join(F.broadcast(extremes.select("run", "least")), "run")
+    shrink = able.where("missing <= least").select("run", "node", F.lit("shrink").alias("action"))
     return _switch(modes, grow.union(shrink).join(F.broadcast(action), ["run", "action"], "left_semi"))
 
 

@@ -38,13 +38,14 @@ def estimated_share(net: Net, got: DataFrame, first: int, epochs: int) -> DataFr
     return count.groupBy("run").agg((F.sum("answer") / (net.m * epochs)).alias("pct"))
 
 
-def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, period: int = 10, threshold: float = 0.9, shrink_margin: float = 0.05, start: int = 1, target: str = "half_max", reporters: str = "frontier", damper: bool = False, first: int = 0, signal: str = "exact") -> tuple[DataFrame, DataFrame]:
+def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, period: int = 10, threshold: float = 0.9, shrink_margin: float = 0.05, start: int = 1, target: str = "half_max", reporters: str = "frontier", damper: bool = False, first: int = 0, signal: str = "exact", carried: bool = False) -> tuple[DataFrame, DataFrame]:
     """``runs(run, strategy, ...)`` -> (``(run, epoch, node, sketched, border)`` of every contribution, ``(run, block, node, mode)``).
 
     After each period the mean contributing share of the block is compared with the threshold and ``uniform`` or
     ``targeted`` runs take one step; ``fixed`` runs keep their zone. With ``damper`` a run that would turn from growing to
     shrinking or back holds once instead. The share is that of the nodes which contributed, or with ``signal="estimate"``
-    the one that the root reads off a Count which rides along.
+    the one that the root reads off a Count which rides along. With ``carried`` the targeted strategy compares missing counts
+    with the extremes that reached the root in the block, not with the true ones.
     """
     modes = settle(zones.initial_modes(net, start, runs.select("run")), "modes")
     heard, labels, before = None, None, None
@@ -68,7 +69,10 @@ def run_adaptive(net: Net, runs: DataFrame, loss: Loss, epochs: int = 100, perio
                 action = settle(action.join(last, "run").select("run", F.when((F.col("action") != "hold") & (F.col("last") != "hold") & (F.col("action") != F.col("last")), "hold").otherwise(F.col("action")).alias("action")), "action")
             before = action
         by = lambda s, a=action: a.join(runs.where(F.col("strategy") == s).select("run"), "run", "left_semi")
-        lost = zones.missing_counts(net, modes, masks, period, reporters)
+        lost, learned = zones.missing_counts(net, modes, masks, period, reporters), None
+        if carried:
+            lost = settle(lost, "missing")
+            learned = zones.missing_extremes(net, modes, masks, lost, at, period).groupBy("run").agg(F.max("most").alias("most"), F.min("least").alias("least"))
         part = lambda s: modes.join(runs.where(F.col("strategy") == s).select("run"), "run", "left_semi")
-        modes = settle(zones.adapt_uniform(net, part("uniform"), by("uniform")).union(zones.adapt_targeted(net, part("targeted"), by("targeted"), lost, target)).union(part("fixed")), "modes")
+        modes = settle(zones.adapt_uniform(net, part("uniform"), by("uniform")).union(zones.adapt_targeted(net, part("targeted"), by("targeted"), lost, target, extremes=learned)).union(part("fixed")), "modes")
     return heard, labels

@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meshagg import networks
@@ -229,7 +231,8 @@ def _loads(spark, local, net, eps):
 
 @query("exp_load_lab")
 def exp_load_lab(spark, d):
-    return _loads(spark, buckets(spark, d), networks.lab54(spark, d), 0.05).union(_loads(spark, buckets(spark, d), networks.lab54(spark, d), 0.01))
+    local, net = buckets(spark, d), networks.lab54(spark, d)
+    return reduce(DataFrame.union, (_loads(spark, local, net, eps) for eps in (0.05, 0.01, 0.001)))
 
 
 @query("exp_load_disjoint")

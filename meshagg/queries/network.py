@@ -185,11 +185,12 @@ for _what, _from in (("expand", "T"), ("shrink", "M")):
 
     query(f"mode_uniform_{_what}", network() + zone() + f"SELECT m.node, CASE WHEN a.node IS NULL THEN m.mode WHEN m.mode = 'T' THEN 'M' ELSE 'T' END AS mode FROM modes m LEFT JOIN able a ON a.node = m.node AND a.mode = '{_from}'")(_uniform)
 
-_LOST = network() + zone() + edges("tree") + heard(str(LOSS), EPOCHS) + f""", links_t AS (SELECT u.node, u.dist, t.parent, a.anc FROM (SELECT node, anc, dist FROM up) u JOIN modes m ON m.node = u.anc AND m.mode = 'T' JOIN tree t ON t.node = u.anc, LATERAL (SELECT u.anc AS anc) a),
+_LOST_OF = f""", links_t AS (SELECT u.node, u.dist, t.parent, a.anc FROM (SELECT node, anc, dist FROM up) u JOIN modes m ON m.node = u.anc AND m.mode = 'T' JOIN tree t ON t.node = u.anc, LATERAL (SELECT u.anc AS anc) a),
 full_ AS (SELECT l.node, e.epoch, count(*) AS need, count(d.src) AS got FROM links_t l CROSS JOIN (SELECT range::BIGINT AS epoch FROM range({EPOCHS})) e LEFT JOIN delivered d ON d.src = l.anc AND d.dst = l.parent AND d.epoch = e.epoch GROUP BY 1, 2),
 top_ AS (SELECT node, arg_max(parent, dist) AS reporter FROM links_t GROUP BY node),
 missing AS (SELECT reporter AS node, sum(CASE WHEN got < need THEN 1 ELSE 0 END) / {EPOCHS}.0 AS missing FROM full_ JOIN top_ USING (node) GROUP BY reporter)
 """
+_LOST = network() + zone() + edges("tree") + heard(str(LOSS), EPOCHS) + _LOST_OF
 
 
 def _missing(spark, d, reporters="frontier"):
@@ -203,6 +204,21 @@ def mode_missing(spark, d):
     return _missing(spark, d)[2].select("node", F.round("missing", 6).alias("missing"))
 
 
+@query("mode_extremes", network() + zone() + edges("hybrid") + heard(str(LOSS), EPOCHS) + _LOST_OF + "SELECT epoch, round(max(missing), 6) AS most, round(min(missing), 6) AS least FROM alive JOIN missing USING (node) GROUP BY epoch")
+def mode_extremes(spark, d):
+    """Largest and smallest missing count as reports carried up the zone tell the root, each epoch."""
+    net, m = _zone(spark, d)
+    masks = settle(adaptive.link_masks(net, spark.createDataFrame([("a",)], "run string"), lambda e: F.lit(LOSS), 0, EPOCHS), "masks")
+    told = zones.missing_extremes(net, m, masks, settle(zones.missing_counts(net, m, masks, EPOCHS), "missing"), 0, EPOCHS)
+    return told.select("epoch", F.round("most", 6).alias("most"), F.round("least", 6).alias("least"))
+
+
+@query("mode_switch_invariants", network() + zone() + "SELECT count(*) FILTER (mode = 'M') AS multipath, count(*) FILTER (mode = 'T') AS tree, (SELECT count(*) FROM tree t JOIN able a ON a.node = t.parent AND a.mode = 'M' WHERE t.node NOT IN (SELECT node FROM able WHERE mode = 'T')) AS strangers FROM able")
+def mode_switch_invariants(spark, d):
+    """Nodes that may switch, and children of a switchable multipath node that may not (none)."""
+    return zones.switch_invariants(*_zone(spark, d)).drop("run")
+
+
 def _targeted(what, target):
     def run(spark, d):
         net, m, lost = _missing(spark, d)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import functions as F
 
+from meshagg import networks
 from meshagg.functions import synopsis
 from meshagg.registry import query
 from meshagg.streaming import streams as s
@@ -56,7 +57,9 @@ def str_summary_state(spark, d):
 
 @query("str_controller")
 def str_controller(spark, d):
-    return s.controller(spark, s.event_stream(spark, d))
+    """Share heard, decision and size of the zone in each block of ten epochs."""
+    told, modes = s.controller(spark, s.event_stream(spark, d), networks.lab54(spark, d))
+    return told.join(modes.groupBy("block").agg(F.count_if(F.col("mode") == "M").alias("zone")), "block")
 
 
 @query("src_sensors", "SELECT node::BIGINT AS node, epoch::BIGINT AS epoch, round(('0x' || substr(md5(concat_ws('|', 'r', node, epoch)), 1, 8))::BIGINT / 4294967296.0 * 100, 6) AS value FROM range(1, 55) a(node), range(0, 10) b(epoch)")

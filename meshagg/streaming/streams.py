@@ -5,12 +5,16 @@ from __future__ import annotations
 import uuid
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from meshagg.functions import synopsis
+from meshagg.networks import Net
+from meshagg.operators import modes as zones
+from meshagg.plans import adaptive
 from meshagg.sources.io import SCHEMAS
-from meshagg.store import folder
+from meshagg.store import folder, settle
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -75,15 +79,39 @@ def summary_state(events: DataFrame, eps: float = 0.05) -> DataFrame:
     return rows.groupBy("event_type").applyInPandasWithState(step, out, "n bigint, cut double, held string", "append", "NoTimeout")
 
 
-def controller(spark: SparkSession, events: DataFrame, nodes: int = 54, threshold: float = 0.9) -> DataFrame:
-    """After each micro-batch the share of nodes heard decides whether the multipath zone grows: ``(batch, pct, level)``."""
-    path = f"{folder(spark)}/control-{uuid.uuid4().hex}"
-    level = [0]
-
-    def decide(batch: DataFrame, at: int) -> None:
-        pct = batch.select((F.col("event_id") % nodes).alias("node")).distinct().count() / nodes
-        level[0] = min(level[0] + 1, 10) if pct < threshold else level[0]
-        spark.createDataFrame([(at, pct, level[0])], "batch long, pct double, level int").write.mode("append").parquet(path)
-
-    events.writeStream.foreachBatch(decide).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.parquet(path)
+def controller(spark: SparkSession, events: DataFrame, net: Net, loss: float = 0.2, strategy: str = "uniform", period: int = 10, threshold: float = 0.9, seconds: int = 21_600, place: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """The zone under control of a stream: (``(block, pct, action)``, ``(block, node, mode)``), a version of the modes for each block of ``period`` epochs.
+
+    Epochs are windows of event time. For each block that a micro-batch has events of, messages are sent under the block's
+    modes, the share heard at the root decides, and the next block's modes are written as a new version. A block without
+    events keeps the last version. Draws depend on links and epochs alone and versions are replaced as a whole, so a batch that
+    runs again, or a block spread over batches, writes the same; a stream restarted with its ``place`` goes on from there.
+    """
+    place, runs = place or f"{folder(spark)}/control-{uuid.uuid4().hex}", spark.createDataFrame([("a",)], "run string")
+    kinds = {"modes": "node long, mode string, block int", "decisions": "pct double, action string, block int"}
+    read = lambda kind: spark.read.schema(kinds[kind]).parquet(f"{place}/{kind}")
+
+    def step(block: int) -> None:
+        try:
+            last = read("modes").where(F.col("block") <= block).agg(F.max("block")).first()[0]
+        except AnalysisException:  # the first block of a new place
+            last = None
+        now = zones.initial_modes(net, 1, runs) if last is None else runs.join(read("modes").where(F.col("block") == last).select("node", "mode"))
+        now = settle(now, "modes")
+        if last != block:
+            now.select("node", "mode").write.mode("overwrite").parquet(f"{place}/modes/block={block}")
+        masks = settle(adaptive.link_masks(net, runs, lambda e: F.lit(loss), block * period, period), "masks")
+        share = adaptive.hybrid_block(net, now, masks, block * period, period).groupBy("run").agg((F.sum(F.bit_count("mask")) / (net.m * period)).alias("pct"))
+        share = runs.join(share, "run", "left").select("run", F.coalesce("pct", F.lit(0.0)).alias("pct"))
+        told = settle(share.join(zones.decide(share, threshold), "run"), "decision")
+        told.select("pct", "action").write.mode("overwrite").parquet(f"{place}/decisions/block={block}")
+        action = told.select("run", "action")
+        then = zones.adapt_uniform(net, now, action) if strategy == "uniform" else zones.adapt_targeted(net, now, action, zones.missing_counts(net, now, masks, period))
+        then.select("node", "mode").write.mode("overwrite").parquet(f"{place}/modes/block={block + 1}")
+
+    def decide(batch: DataFrame, _: int) -> None:
+        for row in batch.select(F.floor(F.unix_timestamp("ts") / (seconds * period)).alias("block")).distinct().sort("block").collect():  # one a block of epochs
+            step(row.block)
+
+    events.writeStream.foreachBatch(decide).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start().awaitTermination()
+    return read("decisions").select("block", "pct", "action"), read("modes").select("block", "node", "mode")

@@ -8,7 +8,10 @@ from meshagg.operators import deploy, heavy, topology
 from meshagg.operators import modes as zones
 from meshagg.plans import adaptive, sweep
 from meshagg.queries import experiments
-from meshagg.store import settle
+from meshagg.store import folder, settle
+
+
+SF = "/root/testdata/sf0.001"
 
 
 def small(spark, m=40, side=6.0, radius=2.0):
@@ -241,3 +244,40 @@ def test_walks_in_one_task_equal_those_by_joins(spark, monkeypatch):
         monkeypatch.setattr(topology, "SMALL", most)
         both.append([sorted(map(tuple, x.collect())) for x in (topology.build_rings(net.links), topology.build_rings(placed, ("run",)).select("run", "node", "level"), topology.ancestors(net.tree).select("node", "anc", "dist"))])
     assert both[0] == both[1]
+
+
+def test_the_stream_controller_writes_a_version_of_the_modes_for_each_block(spark):
+    from meshagg.streaming import streams
+
+    net, place = networks.lab54(spark, SF), f"{folder(spark)}/controlled"
+    told, modes = streams.controller(spark, streams.event_stream(spark, SF), net, 0.3, place=place)
+    told, rows = {r.block: r for r in told.collect()}, modes.collect()
+    zone = {}
+    for r in rows:
+        zone.setdefault(r.block, {})[r.node] = r.mode
+    assert len(told) >= 10 and all(len(z) == net.m for z in zone.values())
+    size = {b: sum(k == "M" for k in z.values()) for b, z in zone.items()}
+    for b, r in told.items():
+        assert r.action == ("grow" if r.pct < 0.9 else "shrink" if r.pct > 0.95 else "hold")
+        assert {"grow": size[b + 1] >= size[b], "shrink": size[b + 1] <= size[b], "hold": zone[b + 1] == zone[b]}[r.action]
+    first = min(told)
+    assert size[first + 3] > size[first] and told[first].pct < told[max(told)].pct
+    # a stream restarted on the same place has nothing left to do and keeps every version
+    again, kept = streams.controller(spark, streams.event_stream(spark, SF), net, 0.3, place=place)
+    assert again.count() == len(told) and kept.count() == len(rows)
+
+
+def test_targeted_steps_on_the_extremes_that_reach_the_root(spark):
+    net = networks.grid600(spark, SF)
+    runs = spark.createDataFrame([("a", "targeted")], "run string, strategy string")
+    modes = zones.initial_modes(net, 1, runs.select("run"))
+    masks = settle(adaptive.link_masks(net, runs.select("run"), lambda e: F.lit(0.2), 0, 10), "masks")
+    lost = settle(zones.missing_counts(net, modes, masks, 10), "lost")
+    told = {r.epoch: (r.most, r.least) for r in zones.missing_extremes(net, modes, masks, lost, 0, 10).collect()}
+    counts = [r.missing for r in lost.collect()]
+    assert all(min(counts) <= least <= most <= max(counts) for most, least in told.values())
+    whole = zones.missing_extremes(net, modes, settle(adaptive.link_masks(net, runs.select("run"), lambda e: F.lit(0.0), 0, 10), "masks"), lost, 0, 10)
+    assert {(r.most, r.least) for r in whole.collect()} == {(max(counts), min(counts))}
+    _, labels = adaptive.run_adaptive(net, runs, lambda e: F.lit(0.2), 40, carried=True)
+    size = {r.block: r.n for r in labels.where("mode = 'M'").groupBy("block").agg(F.count("*").alias("n")).collect()}
+    assert size[3] > size[0]
