@@ -113,6 +113,15 @@ def _holds(query: Query, case: str) -> Column:
     return out
 
 
+def _bind(value: Column, body) -> Column:
+    """``body`` of a value that is computed once, however often the body uses it."""
+    return F.transform(F.array(value), body)[0]
+
+
+#: Matches a block: arrays that grow by one span at a time stay this short, so a text full of matches takes linear time.
+BLOCK = 256
+
+
 def _spans(text: Column, rule: Rule, order: int) -> Column:
     """Array of (start, kind order, end, kind) of the matches of a rule, in code points."""
     rx = ("(?i)" if rule.any_case else "") + rule.pattern
@@ -128,7 +137,19 @@ def _spans(text: Column, rule: Rule, order: int) -> Column:
         span = F.struct(start.alias("start"), F.lit(order).alias("nth"), end.alias("end"), F.lit(rule.kind).alias("kind"))
         return F.struct(end.alias("at"), F.when(x["kept"] >= rule.least, F.concat(acc["out"], F.array(span))).otherwise(acc["out"]).alias("out"))
 
-    found = F.aggregate(F.filter(rows, lambda x: x["size"].isNotNull()), F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda acc: acc["out"])
+    def blocks(r):
+        last = F.greatest(F.floor((F.size(r) - 1) / BLOCK), F.lit(0)).cast("int")
+        return F.transform(F.sequence(F.lit(0), last), lambda i: F.slice(r, i * BLOCK + 1, BLOCK))
+
+    def starts(parts):
+        width = lambda part: F.aggregate(part, F.lit(0), lambda acc, x: acc + x["gap"] + x["size"])
+        return F.slice(F.aggregate(parts, F.array(F.lit(0)), lambda acc, part: F.concat(acc, F.array(F.element_at(acc, -1) + width(part)))), 1, F.size(parts))
+
+    def located(part, at):
+        return F.aggregate(part, F.struct(at.alias("at"), none.alias("out")), step, lambda acc: acc["out"])
+
+    held_once = F.filter(rows, lambda x: x["size"].isNotNull())
+    found = _bind(held_once, lambda r: _bind(blocks(r), lambda parts: F.flatten(F.zip_with(parts, starts(parts), located))))
     return F.when(F.regexp_like(text, F.lit(rx)), found).otherwise(none)
 
 

@@ -317,6 +317,17 @@ def test_secrets(spark, nothing):
     assert secrets.find_secrets(nothing).count() == 0
 
 
+def test_secrets_of_texts_full_of_matches(spark):
+    rng = np.random.default_rng(8)
+    full = " ".join("".join(rng.choice(list("0123456789abcdef"), 32 + int(n))) + ("é" if n else " token=abcd1234-") for n in rng.integers(0, 3, 30_000))
+    texts = [full, "x", full[: 40 * 256], "a b" * 300, None, ""]
+    got = {r.doc_id: r for r in secrets.find_secrets(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    for i, t in enumerate(texts):
+        kept = [m.span() for m in re.finditer("[0-9a-f]+", t or "") if len(m.group()) >= 32]
+        told = [tuple(map(int, x.split(":")[1:])) for x in got[i].spans.split(",") if x.startswith("hex:")]
+        assert told == kept and got[i].n_hex == len(kept)
+
+
 def test_mixing(spark, docs, nothing, texts):
     out, _ = mixing.mix_sources(docs, block=16)
     rows = {r.doc_id: r for r in out.collect()}
