@@ -281,3 +281,9 @@ def test_targeted_steps_on_the_extremes_that_reach_the_root(spark):
     _, labels = adaptive.run_adaptive(net, runs, lambda e: F.lit(0.2), 40, carried=True)
     size = {r.block: r.n for r in labels.where("mode = 'M'").groupBy("block").agg(F.count("*").alias("n")).collect()}
     assert size[3] > size[0]
+
+
+def test_average_loads_of_the_gradients_are_those_surveyed(spark):
+    local, net = experiments.buckets(spark, "/root/testdata/sf0.01"), networks.lab54(spark, "/root/testdata/sf0.01")
+    got = {r.method: (round(r.average, 1), r.largest) for r in experiments._loads(spark, local, net, 0.05).where("method <> 'quantile'").collect()}
+    assert got == {"total": (30.4, 41), "blend": (36.1, 49), "maxlink": (42.7, 59)}
