@@ -63,18 +63,18 @@ def write_archive(pages: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z
         F.lit(CRLF),
     )
     buckets = int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    headers = role.withColumn("http", http).select("first_id", "page_id", "digest", "revisit", F.concat(head, "http").cast("binary").alias("header"))
-    payloads = src.join(first.select("first_id"), F.col("page_id") == F.col("first_id"), "left_semi").select(F.col("page_id").alias("first_id"), "digest", "payload")
+    headers = role.repartition("page_id", "digest").withColumn("http", http).select("page_id", "digest", "revisit", F.concat(head, "http").cast("binary").alias("header"))
+    payloads = src.join(first.select(F.col("first_id").alias("page_id"), "digest"), ["page_id", "digest"], "left_semi").select("page_id", "digest", "payload")
     for part, rows in (("headers", headers), ("payloads", payloads)):
-        # Bucketed by the response's page, so that records are rebuilt without moving payloads again.
-        rows.write.option("path", f"{path}/{part}").option("compression", "zstd").bucketBy(buckets, "first_id").saveAsTable(_name(path, part))
+        # Bucketed by all keys of the join that rebuilds records, else Spark moves payloads again; rows are dealt alike before, so a bucket is one file.
+        rows.write.option("path", f"{path}/{part}").option("compression", "zstd").bucketBy(buckets, "page_id", "digest").saveAsTable(_name(path, part))
 
 
 def read_records(spark: SparkSession, path: str) -> DataFrame:
     """``(page_id, record)``: the bytes of every WARC record of an archive, a revisit without payload, as such records are."""
     headers, payloads = _parts(spark, path)
     end = F.lit(CRLF + CRLF).cast("binary")
-    full = headers.where("not revisit").join(payloads.hint("merge"), ["first_id", "digest"]).select("page_id", F.concat("header", "payload", end).alias("record"))
+    full = headers.where("not revisit").join(payloads.hint("merge"), ["page_id", "digest"]).select("page_id", F.concat("header", "payload", end).alias("record"))
     return full.union(headers.where("revisit").select("page_id", F.concat("header", end).alias("record")))
 
 

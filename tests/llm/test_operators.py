@@ -509,6 +509,14 @@ def test_archive(spark, tmp_path):
         assert int(re.search(rb"\r\nContent-Length: (\d+)", head)[1]) == len(rest) - 4
 
 
+def test_archive_is_read_without_moving_payloads(spark, tmp_path):
+    pages = spark.createDataFrame([(i, "u", f"<p>{i % 7}</p>") for i in range(40)], "page_id long, url string, html string")
+    warc.write_archive(pages, str(tmp_path / "a"))
+    records = warc.read_records(spark, str(tmp_path / "a"))
+    assert records.count() == 40 and "Exchange" not in records._jdf.queryExecution().executedPlan().toString()
+    assert len(list((tmp_path / "a").rglob("*.parquet"))) <= 2 * 4
+
+
 ODD = "doc_id long, text string, grams string, regs string, held_out string, score string, may_assign string"
 
 
