@@ -395,12 +395,16 @@ def exp_cost_matrix(spark, d):
     return out.select("scheme", F.lit(metrics.message_count(net.m)).alias("messages"), "count_words", "items_words", packets("count_words").alias("count_packets"), packets("items_words").alias("items_packets"), F.lit(metrics.latency_slots(net.depth)).alias("latency"), "communication_error", "approximation_error", "items_lost", "items_missed", "items_wrong")
 
 
+def _event_blocks(spark, d):
+    """Synopses of all events, in blocks of a hundred ids, beside how many events a block has."""
+    e = table(spark, d, "events").where("event_id is not null").select(F.expr("event_id div 100").alias("block"), *synopsis.fm_count(F.col("event_id")))
+    return e.groupBy("block").agg(F.count("*").alias("truth"), *synopsis.fm_fuse())
+
+
 @query("abl_combine")
 def abl_combine(spark, d):
-    """The two ways to combine 40 maps: averaged exponents, and averaged estimates."""
-    nodes = spark.range(300).select(F.col("id").alias("epoch")).withColumn("node", F.explode(F.sequence(F.lit(1), F.lit(100))))
-    bits = nodes.select("epoch", *synopsis.fm_count(F.col("epoch"), F.col("node"))).groupBy("epoch").agg(*synopsis.fm_fuse())
-    rows = bits.select(*[F.pow(synopsis.fm_estimate(c) / 100 - 1, F.lit(2)).alias(c) for c in ("mean_exponent", "mean_estimate")])
+    """Relative error of a count of about 100 events by the two ways to combine 40 maps: averaged exponents, and averaged estimates."""
+    rows = _event_blocks(spark, d).select(*[F.pow(synopsis.fm_estimate(c) / F.col("truth") - 1, F.lit(2)).alias(c) for c in ("mean_exponent", "mean_estimate")])
     return rows.agg(*[F.sqrt(F.avg(c)).alias(c) for c in ("mean_exponent", "mean_estimate")])
 
 
