@@ -423,11 +423,9 @@ def abl_target(spark, d):
 
 @query("abl_maps")
 def abl_maps(spark, d):
-    """Relative error of a count of 100 by how many of the 40 maps are used."""
-    nodes = spark.range(300).select(F.col("id").alias("epoch")).withColumn("node", F.explode(F.sequence(F.lit(1), F.lit(100))))
-    bits = nodes.select("epoch", *synopsis.fm_count(F.col("epoch"), F.col("node"))).groupBy("epoch").agg(*synopsis.fm_fuse())
-    tried = bits.withColumn("maps", F.explode(F.array(*[F.lit(x) for x in (5, 10, 20, 40)])))
-    return tried.groupBy("maps").agg(F.sqrt(F.avg(F.pow(synopsis.fm_estimate_of(F.col("maps")) / 100 - 1, F.lit(2)))).alias("rms"))
+    """Relative error of a count of about 100 events by how many of the 40 maps are used."""
+    tried = _event_blocks(spark, d).withColumn("maps", F.explode(F.array(*[F.lit(x) for x in (5, 10, 20, 40)])))
+    return tried.groupBy("maps").agg(F.sqrt(F.avg(F.pow(synopsis.fm_estimate_of(F.col("maps")) / F.col("truth") - 1, F.lit(2)))).alias("rms"))
 
 
 @query("abl_eta")

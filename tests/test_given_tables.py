@@ -8,6 +8,7 @@ from meshagg.catalogue import QUERIES
 #: Queries that once made their rows up.
 MOVED = [
     "abl_combine",
+    "abl_maps",
 ]
 
 
@@ -43,3 +44,8 @@ def replayed(maps, combine):
 def test_combined_maps_of_event_blocks(spark, events):
     got = QUERIES["abl_combine"](spark, events).first()
     assert tuple(got) == pytest.approx((replayed(40, "mean_exponent"), replayed(40, "mean_estimate")))
+
+
+def test_fewer_maps_of_event_blocks(spark, events):
+    got = {r.maps: r.rms for r in QUERIES["abl_maps"](spark, events).collect()}
+    assert got == pytest.approx({m: replayed(m, "mean_exponent") for m in (5, 10, 20, 40)})
