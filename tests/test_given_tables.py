@@ -3,12 +3,15 @@ import math
 
 import pytest
 
+from meshagg import networks
 from meshagg.catalogue import QUERIES
+from meshagg.functions import gradients as g
 
 #: Queries that once made their rows up.
 MOVED = [
     "abl_combine",
     "abl_maps",
+    "grad_total",
 ]
 
 
@@ -49,3 +52,39 @@ def test_combined_maps_of_event_blocks(spark, events):
 def test_fewer_maps_of_event_blocks(spark, events):
     got = {r.maps: r.rms for r in QUERIES["abl_maps"](spark, events).collect()}
     assert got == pytest.approx({m: replayed(m, "mean_exponent") for m in (5, 10, 20, 40)})
+
+
+@pytest.fixture
+def trade(spark, tmp_path):
+    """Two regions, one without nations; a nation without customers, a customer without orders, an order without lines, and rows whose key above is not there."""
+    tables = {
+        "region": ("r_regionkey int", [(0,), (1,)]),
+        "nation": ("n_nationkey int, n_regionkey int", [(0, 0), (1, 0), (2, 9)]),
+        "customer": ("c_custkey long, c_nationkey int", [(0, 0), (1, 0), (2, 2), (3, None)]),
+        "orders": ("o_orderkey long, o_custkey long", [(0, 0), (1, 0), (2, 2), (3, 8)]),
+        "lineitem": ("l_orderkey long", [(0,)] * 12 + [(2,), (3,), (7,), (None,)]),
+    }
+    for name, (kind, rows) in tables.items():
+        spark.createDataFrame(rows, kind).write.parquet(str(tmp_path / f"{name}.parquet"))
+    return str(tmp_path)
+
+
+#: 12 lines and a region, a nation, a customer and an order without anything below; then one of each height.
+PROFILE = {1: 16, 2: 1, 3: 1, 4: 1, 5: 1, 6: 1}
+
+
+def test_profile_of_the_tree_in_the_tables(spark, trade):
+    rows = networks.trade_profile(spark, trade).collect()
+    assert {r.height: r.n for r in rows} == PROFILE
+    assert {r.height: r.share for r in rows} == pytest.approx({h: sum(PROFILE[i] for i in range(1, h + 1)) / 21 for h in PROFILE})
+
+
+def factor():
+    return max(k / 20 for k in range(21, 1201) if all(sum(PROFILE[i] for i in range(1, h + 1)) / 21 >= 1 - (k / 20) ** -h for h in PROFILE))
+
+
+@pytest.mark.parametrize("name", [n for n in ("grad_total", "grad_maxlink", "grad_blend") if n in MOVED])
+def test_gradients_of_the_tree_in_the_tables(spark, trade, name):
+    total, link = g.grad_total(0.05, factor(), 6), g.grad_maxlink(0.05, 6)
+    want = {"grad_total": total, "grad_maxlink": link, "grad_blend": g.grad_blend(total, link)}[name]
+    assert {r.height: r.eps for r in QUERIES[name](spark, trade).collect()} == pytest.approx(dict(enumerate(want, 1)), abs=1e-9)
