@@ -12,6 +12,7 @@ MOVED = [
     "abl_combine",
     "abl_maps",
     "grad_total",
+    "grad_maxlink",
 ]
 
 
