@@ -13,6 +13,7 @@ MOVED = [
     "abl_maps",
     "grad_total",
     "grad_maxlink",
+    "grad_blend",
 ]
 
 
