@@ -14,6 +14,7 @@ MOVED = [
     "grad_total",
     "grad_maxlink",
     "grad_blend",
+    "grad_bounds",
 ]
 
 
@@ -90,3 +91,10 @@ def test_gradients_of_the_tree_in_the_tables(spark, trade, name):
     total, link = g.grad_total(0.05, factor(), 6), g.grad_maxlink(0.05, 6)
     want = {"grad_total": total, "grad_maxlink": link, "grad_blend": g.grad_blend(total, link)}[name]
     assert {r.height: r.eps for r in QUERIES[name](spark, trade).collect()} == pytest.approx(dict(enumerate(want, 1)), abs=1e-9)
+
+
+def test_bounds_are_those_of_the_tree_in_the_tables(spark, trade, monkeypatch):
+    seen = []
+    monkeypatch.setattr(g, "bound_total", lambda profile, gradient, f=g.bound_total: seen.append(profile) or f(profile, gradient))
+    assert {tuple(r) for r in QUERIES["grad_bounds"](spark, trade).collect()} == {("lemma", True), ("blend_total", True), ("blend_link", True)}
+    assert seen == [PROFILE] * 3
