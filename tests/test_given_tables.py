@@ -15,6 +15,7 @@ MOVED = [
     "grad_maxlink",
     "grad_blend",
     "grad_bounds",
+    "grad_observations",
 ]
 
 
@@ -98,3 +99,10 @@ def test_bounds_are_those_of_the_tree_in_the_tables(spark, trade, monkeypatch):
     monkeypatch.setattr(g, "bound_total", lambda profile, gradient, f=g.bound_total: seen.append(profile) or f(profile, gradient))
     assert {tuple(r) for r in QUERIES["grad_bounds"](spark, trade).collect()} == {("lemma", True), ("blend_total", True), ("blend_link", True)}
     assert seen == [PROFILE] * 3
+
+
+def test_observations_are_those_of_the_tree_in_the_tables(spark, trade, monkeypatch):
+    seen = []
+    monkeypatch.setattr(g, "bound_total", lambda profile, gradient, f=g.bound_total: seen.append(profile) or f(profile, gradient))
+    assert {tuple(r) for r in QUERIES["grad_observations"](spark, trade).collect()} == {("scaling", True), ("late_raise", True)}
+    assert seen and all(p == PROFILE for p in seen)
