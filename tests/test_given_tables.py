@@ -16,6 +16,7 @@ MOVED = [
     "grad_blend",
     "grad_bounds",
     "grad_observations",
+    "src_sensors",
 ]
 
 
@@ -106,3 +107,8 @@ def test_observations_are_those_of_the_tree_in_the_tables(spark, trade, monkeypa
     monkeypatch.setattr(g, "bound_total", lambda profile, gradient, f=g.bound_total: seen.append(profile) or f(profile, gradient))
     assert {tuple(r) for r in QUERIES["grad_observations"](spark, trade).collect()} == {("scaling", True), ("late_raise", True)}
     assert seen and all(p == PROFILE for p in seen)
+
+
+def test_readings_of_all_events(spark, events):
+    got = sorted(map(tuple, QUERIES["src_sensors"](spark, events).collect()))
+    assert got == sorted((i % 54 + 1, 19723 * 4 + i // 216 - 78888, i / 4) for i in range(250))
