@@ -17,6 +17,7 @@ MOVED = [
     "grad_bounds",
     "grad_observations",
     "src_sensors",
+    "metric_latency",
 ]
 
 
@@ -112,3 +113,7 @@ def test_observations_are_those_of_the_tree_in_the_tables(spark, trade, monkeypa
 def test_readings_of_all_events(spark, events):
     got = sorted(map(tuple, QUERIES["src_sensors"](spark, events).collect()))
     assert got == sorted((i % 54 + 1, 19723 * 4 + i // 216 - 78888, i / 4) for i in range(250))
+
+
+def test_latency_of_the_tree_in_the_tables(spark, trade):
+    assert tuple(QUERIES["metric_latency"](spark, trade).first()) == (5, 15)
