@@ -18,6 +18,7 @@ MOVED = [
     "grad_observations",
     "src_sensors",
     "metric_latency",
+    "metric_messages",
 ]
 
 
@@ -117,3 +118,7 @@ def test_readings_of_all_events(spark, events):
 
 def test_latency_of_the_tree_in_the_tables(spark, trade):
     assert tuple(QUERIES["metric_latency"](spark, trade).first()) == (5, 15)
+
+
+def test_messages_of_the_tree_in_the_tables(spark, trade):
+    assert tuple(QUERIES["metric_messages"](spark, trade).first()) == (20, 60)
