@@ -19,6 +19,7 @@ MOVED = [
     "src_sensors",
     "metric_latency",
     "metric_messages",
+    "topo_domination",
 ]
 
 
@@ -122,3 +123,7 @@ def test_latency_of_the_tree_in_the_tables(spark, trade):
 
 def test_messages_of_the_tree_in_the_tables(spark, trade):
     assert tuple(QUERIES["metric_messages"](spark, trade).first()) == (20, 60)
+
+
+def test_domination_of_the_tree_in_the_tables(spark, trade):
+    assert QUERIES["topo_domination"](spark, trade).first().factor == pytest.approx(factor())
